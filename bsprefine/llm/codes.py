@@ -14,43 +14,84 @@ import re
 import numpy as np
 
 
-class WordCodes(dict):
-    """Part of a text -> its ids as little-endian unsigned 32-bit bytes. Emptied when it reaches ``most`` parts."""
+#: Letters, then signs: two separate matches of the pre-tokenizer, each a word of its own to the vocabulary.
+_LETTERS_AND_SIGNS = re.compile(r"([^\W\d_]+)([^\w\s']+)")
 
-    #: Longer parts are encoded without being remembered.
-    LONGEST = 64
 
-    def __init__(self, path: str, most: int = 400_000):
+def _plain(word: str) -> bool:
+    """Letters only, none of which normalisation changes but for its case."""
+    return word.isalpha() and max(word) < "\u0130"
+
+
+class WordCodes:
+    """Part of a text -> its ids as little-endian unsigned 32-bit bytes. Emptied when it holds over ``most`` parts."""
+
+    #: Longer parts are forgotten soon.
+    LONGEST = 256
+    #: Texts whose new parts are learned together, and words given to the library at once.
+    TEXTS, WORDS = 64, 2000
+
+    def __init__(self, path: str, most: int = 700_000):
         from tokenizers import Tokenizer
 
-        super().__init__()
+        self.codes = {"": b""}
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         self.most = most
         self.size = self.tokenizer.get_vocab_size()
+        self.ends = np.zeros(self.size, bool)
+        for token, k in self.tokenizer.get_vocab().items():
+            self.ends[k] = token.endswith("</w>")
 
     def _encode(self, part: str) -> bytes:
         return np.array(self.tokenizer.encode(part, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def __missing__(self, part: str) -> bytes:
-        if not part:
-            return b""
-        if len(part) > self.LONGEST:
-            return self._encode(part)
-        # Lower case and a stop at the end of a word are separate to this vocabulary, so fewer parts need the library.
-        if part.isascii() and part != (low := part.lower()):
-            ids = self[low]
-        elif part[-1] in ".," and part[:-1].isalpha() and part.isascii():
-            ids = self[part[:-1]] + self[part[-1]]
-        else:
-            ids = self._encode(part)
-        if len(self) >= self.most:
-            self.clear()
-        self[part] = ids
-        return ids
-
-    def encode(self, text: str) -> bytes:
-        return b"".join(map(self.__getitem__, text.replace("\n", " ").split(" ")))
+    def learn(self, parts) -> None:
+        """Words of letters go to the library many at a time; a token that ends a word tells where each ends."""
+        codes = self.codes
+        cased: dict[str, str] = {}
+        split: dict[str, tuple[str, str]] = {}
+        for part in parts:
+            if _plain(part):
+                cased[part] = part.lower()
+            elif (m := _LETTERS_AND_SIGNS.fullmatch(part)) and _plain(m[1]):
+                split[part] = word, signs = m[1], m[2]
+                if word not in codes:
+                    cased[word] = word.lower()
+                if signs not in codes:
+                    codes[signs] = self._encode(signs)
+            else:
+                codes[part] = self._encode(part)
+        new = [w for w in dict.fromkeys(cased.values()) if w not in codes]
+        for at in range(0, len(new), self.WORDS):
+            words = new[at : at + self.WORDS]
+            ids = np.array(self.tokenizer.encode(" ".join(words), add_special_tokens=False).ids, "<u4")
+            cuts = np.flatnonzero(self.ends[ids]) + 1
+            if len(cuts) != len(words):  # not a vocabulary with word ends
+                codes.update((w, self._encode(w)) for w in words)
+                continue
+            raw, first = ids.tobytes(), 0
+            for word, cut in zip(words, (cuts * 4).tolist()):
+                codes[word] = raw[first:cut]
+                first = cut
+        codes.update((part, codes[word]) for part, word in cased.items())
+        codes.update((part, codes[word] + codes[signs]) for part, (word, signs) in split.items())
+
+    def encode_many(self, texts):
+        """The ids of each text, as bytes."""
+        texts = list(texts)
+        for at in range(0, len(texts), self.TEXTS):
+            split = [t.replace("\n", " ").split(" ") for t in texts[at : at + self.TEXTS]]
+            if len(self.codes) > self.most:
+                self.codes = {"": b""}
+            codes = self.codes
+            new = [w for w in set().union(*split) if w not in codes]
+            self.learn(new)
+            for parts in split:
+                yield b"".join(map(codes.__getitem__, parts))
+            for part in new:
+                if len(part) > self.LONGEST:
+                    del codes[part]
 
 
 @functools.lru_cache(maxsize=2)

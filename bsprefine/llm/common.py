@@ -71,3 +71,13 @@ def words(text: Column) -> Column:
 
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+#: Rows of a side that may be broadcast: at under 100 bytes a row, tens of MB.
+BROADCAST_ROWS = 400_000
+
+
+def small(side: DataFrame, narrow_source: DataFrame) -> DataFrame:
+    """``side`` with a broadcast hint if ``narrow_source``, a kept table with at least as many rows, has few enough;
+    otherwise as it is, for a shuffled join."""
+    return F.broadcast(side) if narrow_source.count() <= BROADCAST_ROWS else side

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .codes import word_codes
-from .common import Scratch, pick
+from .common import Scratch, pick, small
 
 
 def spread(histogram: dict[int, int], limit: int) -> list[tuple[tuple[int, ...], int]]:
@@ -161,8 +161,8 @@ def pack(docs: DataFrame, vocabulary: str, limit: int = 2048, end_id: int = 1, l
         part, seen, blocks = TaskContext.get().partitionId(), defaultdict(int), 0
         for batch in batches:
             rows = []
-            for doc_id, text in zip(batch.doc_id.array, batch.text):
-                ids = codes.encode(text) + end
+            for doc_id, ids in zip(batch.doc_id.array, codes.encode_many(batch.text)):
+                ids += end
                 n = len(ids) // 4
                 rest = n % limit
                 rows.append((doc_id, n, np.frombuffer(ids, "<u4").astype("<u2").tobytes() if narrow else ids, 2 if narrow else 4, part, rest, seen[rest], blocks))
@@ -174,23 +174,21 @@ def pack(docs: DataFrame, vocabulary: str, limit: int = 2048, end_id: int = 1, l
     counts = scratch.keep(encoded.groupBy("part", "rest").agg(F.count("*").alias("docs"), F.sum(F.expr(f"n div {limit}")).alias("whole")), "counts")
     histogram = {r.rest: r.docs for r in counts.where("rest > 0").groupBy("rest").agg(F.sum("docs").alias("docs")).collect()}  # limit - 1 rows at most
     layout = Layout(histogram, limit, least_gap)
-    ahead = counts.select("part", "rest", F.coalesce(F.sum("docs").over(Window.partitionBy("rest").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("first"))
-    ahead = ahead.groupBy("part").agg(F.sort_array(F.collect_list(F.struct("rest", "first"))).alias("ahead"))
-    tasks = counts.groupBy("part").agg(F.sum("whole").alias("whole"))
-    tasks = tasks.select("part", F.coalesce(F.sum("whole").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("blocks_before"))  # one row for each task
-    ready = encoded.join(ahead.join(tasks, "part"), "part")
+    preceding = lambda w: w.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    first = counts.select("part", "rest", F.coalesce(F.sum("docs").over(preceding(Window.partitionBy("rest"))), F.lit(0)).alias("first"))
+    tasks = counts.groupBy("part").agg(F.sum("whole").alias("whole"))  # one row for each task
+    tasks = tasks.select("part", F.coalesce(F.sum("whole").over(preceding(Window)), F.lit(0)).alias("blocks_before"))
+    ready = encoded.join(small(first.join(tasks, "part"), counts), ["part", "rest"])
+    ready = ready.select("doc_id", "n", "ids", "width", "rest", (F.col("first") + F.col("nth")).alias("rank"), (F.col("blocks_before") + F.col("blocks")).alias("block"))
 
     def place(batches):
-        part, firsts = None, {}
         for batch in batches:
             out = []
-            for doc_id, n, raw, width, own, rest, nth, blocks, ahead, blocks_before in zip(batch.doc_id.array, batch.n, batch.ids, batch.width, batch.part, batch.rest, batch.nth, batch.blocks, batch.ahead, batch.blocks_before):
-                if own != part:
-                    part, firsts = own, {int(x["rest"]): int(x["first"]) for x in ahead}
+            for doc_id, n, raw, width, rest, rank, block in zip(batch.doc_id.array, batch.n, batch.ids, batch.width, batch.rest, batch["rank"], batch.block):
                 ids = np.frombuffer(raw, "<u2").astype("<u4") if width == 2 else np.frombuffer(raw, "<u4")
-                pieces = [(k * limit, limit, layout.sequences + blocks_before + blocks + k, 0) for k in range(n // limit)]
+                pieces = [(k * limit, limit, layout.sequences + block + k, 0) for k in range(n // limit)]
                 if rest:
-                    pieces += layout.pieces(rest, firsts[rest] + nth, n - rest)
+                    pieces += layout.pieces(rest, rank, n - rest)
                 for start, length, sequence, offset in pieces:
                     own_ids = ids[start : start + length]
                     out.append((doc_id, start, length, zlib.crc32(own_ids.tobytes()), n, sequence, offset) + ((own_ids.tolist(),) if with_ids else ()))
