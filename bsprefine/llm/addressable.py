@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .codes import word_codes
-from .common import Scratch, pick, shuffle_partitions
+from .common import Scratch, pick, shuffle_partitions, small
 
 BLOCK_BITS = 512
 
@@ -103,8 +103,8 @@ def write(docs: DataFrame, path: str, vocabulary: str, end_id: int = 2, block_id
             return pd.DataFrame([(shard, nth, doc_ids, ends, n, *build(ids))], columns=["shard", "block", "doc_ids", "ends", "n_ids", "levels", "bitmaps", "ranks"])
 
         for batch in batches:
-            for doc_id, text in zip(batch.doc_id.array, batch.text):
-                part = codes.encode(text) + end
+            for doc_id, part in zip(batch.doc_id.array, codes.encode_many(batch.text)):
+                part += end
                 parts.append(part)
                 n += len(part) // 4
                 doc_ids.append(None if pd.isna(doc_id) else int(doc_id))
@@ -142,7 +142,7 @@ def read(blocks: DataFrame, with_ids: bool = False) -> DataFrame:
                     start = int(end)
             yield pd.DataFrame(out, columns=["doc_id", "start", "n_tokens", "ids_crc32"] + ["ids"] * with_ids).astype({"doc_id": "Int64"})
 
-    return blocks.join(firsts, ["shard", "block"]).mapInPandas(decode, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<long>" * with_ids)
+    return blocks.join(small(firsts, blocks), ["shard", "block"]).mapInPandas(decode, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<long>" * with_ids)
 
 
 def write_and_read(docs: DataFrame, vocabulary: str, end_id: int = 2, path: str | None = None) -> DataFrame:
