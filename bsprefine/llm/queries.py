@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .common import documents
 
@@ -41,11 +42,26 @@ def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_by_section(documents(spark, sf_dir), _vocabulary("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
-QUERIES = {
-    "op1_packing": op1_packing,
-    "op2_addressable_codes": op2_addressable_codes,
-    "op3_byte_bpe": op3_byte_bpe,
-    "op4_token_counts": op4_token_counts,
-}
+def op6_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .neardup import classes
+
+    return classes(documents(spark, sf_dir))
+
+
+def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import judge
+
+    fields = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "failed_rules")
+    judged = judge(documents(spark, sf_dir).select("doc_id", "text"))
+    return judged.select("doc_id", *[f"_q.{x}" for x in fields[:-1]], F.array_join("_q.failed_rules", ",").alias("failed_rules"))
+
+
+def op9_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .substrings import deduplicate
+
+    return deduplicate(documents(spark, sf_dir))
+
+
+QUERIES = {f.__name__: f for f in (op1_packing, op2_addressable_codes, op3_byte_bpe, op4_token_counts, op6_minhash, op7_quality, op9_substrings)}
 
 SQL: dict[str, str] = {}
