@@ -42,6 +42,14 @@ def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_by_section(documents(spark, sf_dir), _vocabulary("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op5_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .pii import KINDS, find, listed
+
+    found = find(documents(spark, sf_dir))
+    count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+    return found.select("doc_id", *map(count, KINDS), F.sha2(listed(F.col("base")), 256).alias("base_sha256"), listed(F.col("spans")).alias("spans"))
+
+
 def op6_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .neardup import classes
 
@@ -56,12 +64,18 @@ def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("doc_id", *[f"_q.{x}" for x in fields[:-1]], F.array_join("_q.failed_rules", ",").alias("failed_rules"))
 
 
+def op8_syncmers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .syncmers import fingerprints
+
+    return fingerprints(documents(spark, sf_dir))
+
+
 def op9_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .substrings import deduplicate
 
     return deduplicate(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_packing, op2_addressable_codes, op3_byte_bpe, op4_token_counts, op6_minhash, op7_quality, op9_substrings)}
+QUERIES = {f.__name__: f for f in (op1_packing, op2_addressable_codes, op3_byte_bpe, op4_token_counts, op5_personal_data, op6_minhash, op7_quality, op8_syncmers, op9_substrings)}
 
 SQL: dict[str, str] = {}
