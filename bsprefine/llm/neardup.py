@@ -15,10 +15,10 @@ import hashlib
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, pick
+from .common import Scratch, pick, small
 
 BANDS, ROWS = 32, 4
 #: Shingles that are hashed at once: one block of the signature matrix stays in the processor's cache.
@@ -204,3 +204,19 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, hub_rounds: in
     out = signed.select("doc_id", F.col("n").alias("n_shingles")).join(labels.select(F.col("v").alias("doc_id"), "component"), "doc_id", "left")
     component = F.coalesce("component", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+
+
+def keep_one(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one document of each component, that of the least id; all columns stay.
+
+    Of several rows of one id, the row of the least text stays. Rows with a null id all stay.
+    """
+    scratch = Scratch(docs.sparkSession, "keepone")
+    found = classes(docs, shingle, percent, id_col=id_col, text_col=text_col)
+    gone = scratch.keep(found.where("not kept").select(F.col("doc_id").alias("_gone")).distinct(), "gone")
+    left = docs.join(small(gone, gone), F.col(id_col).cast("long") == F.col("_gone"), "left_anti")
+    again = scratch.keep(docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("_id")).agg(F.count("*").alias("_n")).where("_n > 1"), "again")
+    if again.isEmpty():
+        return left
+    once = Window.partitionBy(id_col).orderBy(F.coalesce(F.col(text_col), F.lit("")))
+    return left.withColumn("_nth", F.row_number().over(once)).where(F.col(id_col).isNull() | (F.col("_nth") == 1)).select(*docs.columns)

@@ -76,6 +76,12 @@ def op9_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return deduplicate(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_packing, op2_addressable_codes, op3_byte_bpe, op4_token_counts, op5_personal_data, op6_minhash, op7_quality, op8_syncmers, op9_substrings)}
+def op10_brown_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .brown import score
+
+    return score(documents(spark, sf_dir))
+
+
+QUERIES = {f.__name__: f for f in (op1_packing, op2_addressable_codes, op3_byte_bpe, op4_token_counts, op5_personal_data, op6_minhash, op7_quality, op8_syncmers, op9_substrings, op10_brown_scoring)}
 
 SQL: dict[str, str] = {}

@@ -1,8 +1,71 @@
-"""Stages from raw documents to packed sequences. Filled in as the stages' operators are."""
+"""From raw documents to packed sequences in five stages.
 
-STAGES: list = []
+Each stage takes (spark, docs, sf_dir) and works on all rows of docs; all but the last give back the columns of docs.
+"""
+
+from __future__ import annotations
+
+from bsprefine import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from bsprefine.llm.common import Scratch, documents
+from bsprefine.llm.neardup import keep_one
+from bsprefine.llm.packing import pack
+from bsprefine.llm.pii import redact
+from bsprefine.llm.quality import judge
+from bsprefine.llm.substrings import clean
+
+
+def _sized(docs: DataFrame) -> DataFrame:
+    """n_chars follows the text."""
+    if "n_chars" not in docs.columns or "text" not in docs.columns:
+        return docs
+    return docs.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that a rule rejects go."""
+    return judge(docs).where("_q.kept").select(*docs.columns)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near copies stays: that of the least id."""
+    return keep_one(docs, shingle=5, percent=80)
+
+
+def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Passages of 50 words or more that stand in several places go from all of them."""
+    return _sized(clean(docs, window=50))
+
+
+def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Personal data give way to the name of their kind."""
+    return _sized(redact(docs))
+
+
+def packed_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of all documents in sequences of 2048 tokens."""
+    return pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+STAGES = [
+    ("quality rules", quality_rules),
+    ("MinHash near-dedup", near_duplicates),
+    ("substring dedup", repeated_passages),
+    ("PII", personal_data),
+    ("packing", packed_sequences),
+]
+
+#: SQL has no tokenizer; the stages are tested against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scratch = Scratch(spark, "pipeline")
+    docs = documents(spark, sf_dir)
+    for k, (_, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if k < len(STAGES) - 1:
+            docs = scratch.keep(docs, f"stage-{k}")
+    return docs
