@@ -5,8 +5,9 @@ the second, shifted circularly by k, gives coordinate k. With 32 bands of 4 coor
 0.8 shares no band with a probability of 5e-8.
 
 Documents with equal shingle sets form a class; one of each stands for it. In a bucket, every document is compared with
-one hub, never all with all. Buckets whose documents are then still in several components get other hubs, and whatever
-is left is compared pair by pair, across components only. Every link is confirmed on full sets.
+one hub, never all with all. Only documents that are then outside their hub's component meet the others of the hub's
+group, in blocks of bounded size that give links across components and no other pairs. Every link is confirmed on full
+sets.
 """
 
 from __future__ import annotations
@@ -115,7 +116,52 @@ def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
             return labels
 
 
-def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, hub_rounds: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+#: Documents of one side of a block of comparisons.
+BLOCK = 1024
+
+
+def block_links(rows: list[tuple], percent: int):
+    """Links across components between the first side (role 0) and the second side (role 1) of a block.
+
+    rows: (role, id, component, shingles). Intersections are one product of two incidence matrices over the shingles
+    that at least two documents of the block have.
+    """
+    docs: dict[int, tuple] = {}
+    for _, doc, component, own in rows:
+        docs[doc] = component, own
+    ids = np.array(list(docs))
+    if len(ids) < 2:
+        return
+    place = {d: k for k, d in enumerate(docs)}
+    sets = [own for _, own in docs.values()]
+    sizes = np.array([len(x) for x in sets])
+    owner = np.repeat(np.arange(len(sets)), sizes)
+    values, column, df = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    shared = df > 1
+    number = np.cumsum(shared) - 1
+    keep = shared[column]
+    owner, column = owner[keep], number[column[keep]]
+    first = np.unique([place[r[1]] for r in rows if r[0] == 0])
+    second = np.unique([place[r[1]] for r in rows if r[0] == 1])
+    if not len(first) or not len(second):
+        return
+    both = np.zeros((len(first), len(second)), np.float32)
+    order = np.argsort(column, kind="stable")
+    owner, column = owner[order], column[order]
+    width = max(256, 16_000_000 // len(sets))
+    for at in range(0, int(shared.sum()), width):
+        lo, hi = np.searchsorted(column, [at, at + width])
+        part = np.zeros((len(sets), width), np.float32)
+        part[owner[lo:hi], column[lo:hi] - at] = 1
+        both += part[first] @ part[second].T
+    total = sizes[first][:, None] + sizes[second][None, :]
+    components = np.array([c for c, _ in docs.values()])
+    ok = (100 * both >= percent * (total - both)) & (components[first][:, None] != components[second][None, :])
+    for i, j in zip(*np.nonzero(ok)):
+        yield int(ids[first[i]]), int(ids[second[j]])
+
+
+def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id, kept for each row.
 
     A null text is empty; a document without words is linked with nothing. Rows of one doc_id are one vertex: they
@@ -138,69 +184,75 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, hub_rounds: in
     full = signed.where("digest is not null")
     reps = full.groupBy("digest").agg(F.min("doc_id").alias("rep"))
     members = scratch.keep(full.select("doc_id", "digest").join(reps, "digest").select("doc_id", "rep").distinct(), "members")
-    own = full.join(reps.select("digest", F.col("rep").alias("doc_id")), ["digest", "doc_id"])
-    rows = scratch.keep(own.select(F.explode("bands").alias("key"), F.col("doc_id").alias("rep"), "n"), "rows", "lz4")
-    shared = rows.groupBy("key").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi"), F.count("*").alias("size")).where("lo != hi")
-    rows = scratch.keep(rows.join(shared.select("key", "size", "lo"), "key"), "shared", "lz4")
-    scratch.free("rows")
-
-    def verify(pairs: DataFrame, name: str) -> DataFrame:
-        """The pairs (a, b) that are links, by their full sets."""
-        pairs = scratch.keep(pairs.where(F.col("a") != F.col("b")).distinct(), f"{name}-pairs")
-        ids = pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct()
-
-        def sets(batches):
-            for batch in batches:
-                yield pd.DataFrame({"doc_id": batch.doc_id, "own": [shingle_set(t, shingle).tobytes() for t in batch.text]})
-
-        wanted = texts.join(ids, "doc_id", "left_semi").mapInPandas(sets, "doc_id long, own binary")
-        wanted = scratch.keep(wanted.dropDuplicates(["doc_id"]), f"{name}-sets", "lz4")
-
-        def compare(batches):
-            for batch in batches:
-                ok = []
-                for x, y in zip(batch.x, batch.y):
-                    p, q = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                    both = len(np.intersect1d(p, q, assume_unique=True))
-                    ok.append(100 * both >= percent * (len(p) + len(q) - both))
-                yield batch.loc[ok, ["a", "b"]]
-
-        sized = wanted.select("doc_id", "own", (F.length("own") / 8).alias("n"))
-        joined = pairs.join(sized.select(F.col("doc_id").alias("a"), F.col("own").alias("x"), F.col("n").alias("na")), "a").join(sized.select(F.col("doc_id").alias("b"), F.col("own").alias("y"), F.col("n").alias("nb")), "b")
-        joined = joined.where(100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")).select("a", "b", "x", "y")
-        links = scratch.keep(joined.mapInPandas(compare, "a long, b long"), f"{name}-links")
-        scratch.free(f"{name}-sets")
-        return links
-
-    links = members.where("doc_id != rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
-    found = verify(rows.select(F.col("lo").alias("a"), F.col("rep").alias("b")), "star-0")
-    links = links.unionByName(found)
-    labels = components(links, scratch, "cc-0")
-    # buckets whose documents are in several components; a bucket of two is settled by its one comparison
-    rows = rows.where("size > 2")
-    for turn in range(1, hub_rounds + 1):
-        placed = rows.join(labels.select(F.col("v").alias("rep"), "component"), "rep", "left").select("key", "rep", "n", F.coalesce("component", "rep").alias("c"))
-        placed = scratch.keep(placed, f"placed-{turn}", "lz4")
-        torn = placed.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.min(F.struct(F.xxhash64("rep", F.lit(turn)).alias("h"), F.col("rep").alias("hub"), F.col("c").alias("hub_c"))).alias("x")).where("c0 != c1")
-        left = scratch.keep(placed.join(torn.select("key", "x.hub", "x.hub_c"), "key"), f"left-{turn}", "lz4")
-        if left.isEmpty():
-            left = None
-            break
-        if turn == hub_rounds:
-            break
-        pairs = left.where("c != hub_c").select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b"))
-        found = verify(pairs, f"star-{turn}")
-        rows = left.select("key", "rep", "n")
-        if not found.isEmpty():
-            links = links.unionByName(found)
-            labels = components(links, scratch, f"cc-{turn}")
-    if left is not None:
-        other = left.select("key", F.col("rep").alias("rep2"), F.col("c").alias("c2"), F.col("n").alias("n2"))
-        near = left.join(other, "key").where((F.col("c") < F.col("c2")) & (100 * F.least("n", "n2") >= percent * F.greatest("n", "n2")))
-        found = verify(near.select(F.least("rep", "rep2").alias("a"), F.greatest("rep", "rep2").alias("b")), "rest")
-        if not found.isEmpty():
-            links = links.unionByName(found)
-            labels = components(links, scratch, "cc-rest")
+    own = full.join(members.where("doc_id = rep").select("doc_id").distinct(), "doc_id", "left_semi")
+    rows = own.select(F.explode("bands").alias("key"), F.col("doc_id").alias("rep")).distinct()
+    sizes = rows.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
+    rows = scratch.keep(rows.join(sizes, "key"), "buckets", "lz4")
+
+    # the hub of a bucket is its document that meets most others in all of its buckets: near the middle of its group
+    fame = rows.groupBy("rep").agg(F.sum("size").alias("fame"))
+    rows = rows.join(fame, "rep")
+    hubs = rows.groupBy("key").agg(F.max(F.struct("fame", (-F.col("rep")).alias("minus"))).alias("x")).select("key", (-F.col("x.minus")).alias("hub"))
+    stars = scratch.keep(rows.select("key", "rep").join(hubs, "key").where("rep != hub").select("hub", "rep").distinct(), "stars", "lz4")
+    scratch.free("buckets")
+
+    def sets(batches):
+        for batch in batches:
+            yield pd.DataFrame({"doc_id": batch.doc_id, "own": [shingle_set(t, shingle).tobytes() for t in batch.text]})
+
+    ids = stars.select(F.explode(F.array("hub", "rep")).alias("doc_id")).distinct()
+    wanted = texts.join(ids, "doc_id", "left_semi").mapInPandas(sets, "doc_id long, own binary")
+    wanted = scratch.keep(wanted.dropDuplicates(["doc_id"]), "sets", "lz4")
+
+    def compare(batches):
+        for batch in batches:
+            ok = []
+            for x, y in zip(batch.x, batch.y):
+                p, q = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                both = len(np.intersect1d(p, q, assume_unique=True))
+                ok.append(100 * both >= percent * (len(p) + len(q) - both))
+            yield batch.loc[ok, ["a", "b"]]
+
+    n = F.length("own")
+    sized = wanted.select("doc_id", n.alias("n"))
+    near = stars.join(sized.select(F.col("doc_id").alias("hub"), F.col("n").alias("nh")), "hub").join(sized.select(F.col("doc_id").alias("rep"), "n"), "rep").where(100 * F.least("n", "nh") >= percent * F.greatest("n", "nh")).select("hub", "rep")
+    pairs = near.join(wanted.select(F.col("doc_id").alias("hub"), F.col("own").alias("x")), "hub").join(wanted.select(F.col("doc_id").alias("rep"), F.col("own").alias("y")), "rep")
+    links = scratch.keep(pairs.select(F.col("hub").alias("a"), F.col("rep").alias("b"), "x", "y").mapInPandas(compare, "a long, b long"), "links")
+    links = links.unionByName(members.where("doc_id != rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b")))
+    labels = components(links, scratch, "cc")
+
+    # Groups of a hub that are in several components: documents outside the hub's component meet all of the group
+    place = lambda v: labels.select(F.col("v").alias(v), F.col("component").alias(f"c_{v}"))
+    placed = stars.join(place("rep"), "rep", "left").join(place("hub"), "hub", "left")
+    placed = scratch.keep(placed.select("hub", "rep", F.coalesce("c_rep", "rep").alias("c"), (F.coalesce("c_rep", "rep") != F.coalesce("c_hub", "hub")).alias("apart")), "placed", "lz4")
+    torn = placed.groupBy("hub").agg(F.count_if("apart").alias("outside"), F.count("*").alias("all")).where("outside > 0 and all > 1")
+    torn = torn.select("hub", F.ceil(F.col("outside") / BLOCK).cast("int").alias("firsts"), F.ceil(F.col("all") / BLOCK).cast("int").alias("seconds"))
+    left = placed.join(torn, "hub")
+    mine = lambda n: F.pmod(F.xxhash64("rep"), F.col(n)).cast("int")
+    each = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
+    first = left.where("apart").select("hub", mine("firsts").alias("i"), F.explode(each("seconds")).alias("j"), F.lit(0).alias("role"), "rep", "c")
+    second = left.select("hub", F.explode(each("firsts")).alias("i"), mine("seconds").alias("j"), F.lit(1).alias("role"), "rep", "c")
+    blocks = first.unionByName(second).join(wanted.select(F.col("doc_id").alias("rep"), "own"), "rep")
+
+    def across(batches):
+        """Rows arrive sorted by block."""
+        block, held = None, []
+        for batch in batches:
+            out: list[tuple] = []
+            for hub, i, j, role, rep, c, raw in zip(batch.hub.to_numpy(), batch.i.to_numpy(), batch.j.to_numpy(), batch.role.to_numpy(), batch.rep.to_numpy(), batch.c.to_numpy(), batch.own):
+                if (hub, i, j) != block:
+                    out += block_links(held, percent)
+                    block, held = (hub, i, j), []
+                held.append((role, rep, c, np.frombuffer(raw, np.uint64)))
+            if out:
+                yield pd.DataFrame(out, columns=["a", "b"])
+        if out := list(block_links(held, percent)):
+            yield pd.DataFrame(out, columns=["a", "b"])
+
+    more = scratch.keep(blocks.repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j").mapInPandas(across, "a long, b long"), "across")
+    scratch.free("sets", "placed")
+    if not more.isEmpty():
+        labels = components(links.unionByName(more), scratch, "cc-all")
     out = signed.select("doc_id", F.col("n").alias("n_shingles")).join(labels.select(F.col("v").alias("doc_id"), "component"), "doc_id", "left")
     component = F.coalesce("component", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
