@@ -18,6 +18,20 @@ import numpy as np
 _LETTERS_AND_SIGNS = re.compile(r"([^\W\d_]+)([^\w\s']+)")
 
 
+#: A stop or comma between a letter and a blank: a match of its own, so that a space before it changes no id.
+_LONE_SIGN = re.compile(r"[,.](?<=[^\W\d_][,.])(?=[ \n])")
+
+
+def _parts(text: str) -> list[str]:
+    """The text's parts between spaces, in lower case where the vocabulary's normalisation does no more than that."""
+    try:
+        text.encode("latin-1")
+        text = text.lower()
+    except UnicodeEncodeError:
+        pass
+    return _LONE_SIGN.sub(r" \g<0>", text).replace("\n", " ").split(" ")
+
+
 def _plain(word: str) -> bool:
     """Letters only, none of which normalisation changes but for its case."""
     return word.isalpha() and max(word) < "\u0130"
@@ -31,7 +45,7 @@ class WordCodes:
     #: Texts whose new parts are learned together, and words given to the library at once.
     TEXTS, WORDS = 64, 2000
 
-    def __init__(self, path: str, most: int = 700_000):
+    def __init__(self, path: str, most: int = 1_500_000):
         from tokenizers import Tokenizer
 
         self.codes = {"": b""}
@@ -43,6 +57,22 @@ class WordCodes:
         for token, k in self.tokenizer.get_vocab().items():
             self.ends[k] = token.endswith("</w>")
 
+        self.plain = self._for_plain_words()
+
+    def _for_plain_words(self):
+        """The same merges without the normalisation and matching that words of lower-case letters don't need."""
+        import json
+
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        own = json.loads(self.tokenizer.to_str())
+        steps = [x["type"] for x in (own["pre_tokenizer"] or {}).get("pretokenizers", [])]
+        if steps != ["Split", "ByteLevel"] or not self.ends.any():
+            return self.tokenizer
+        plain = Tokenizer(self.tokenizer.model)
+        plain.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        return plain
+
     def _encode(self, part: str) -> bytes:
         return np.array(self.tokenizer.encode(part, add_special_tokens=False).ids, "<u4").tobytes()
 
@@ -65,7 +95,8 @@ class WordCodes:
         new = [w for w in dict.fromkeys(cased.values()) if w not in codes]
         for at in range(0, len(new), self.WORDS):
             words = new[at : at + self.WORDS]
-            ids = np.array(self.tokenizer.encode(" ".join(words), add_special_tokens=False).ids, "<u4")
+            few = [" ".join(words[k : k + 200]) for k in range(0, len(words), 200)]
+            ids = np.array([k for x in self.plain.encode_batch_fast(few, add_special_tokens=False) for k in x.ids], "<u4")
             cuts = np.flatnonzero(self.ends[ids]) + 1
             if len(cuts) != len(words):  # not a vocabulary with word ends
                 codes.update((w, self._encode(w)) for w in words)
@@ -81,7 +112,7 @@ class WordCodes:
         """The ids of each text, as bytes."""
         texts = list(texts)
         for at in range(0, len(texts), self.TEXTS):
-            split = [t.replace("\n", " ").split(" ") for t in texts[at : at + self.TEXTS]]
+            split = list(map(_parts, texts[at : at + self.TEXTS]))
             if len(self.codes) > self.most:
                 self.codes = {"": b""}
             codes = self.codes
