@@ -8,21 +8,22 @@ it are a segment; the segments of an anchor form a shard. A shard's distinct seg
 occurrence counts; the segments are streamed through it for matching statistics (longest suffix that occurs twice or
 more), and every stretch of at least ``window`` words is marked.
 
-An anchor with more than ``hot`` occurrences would make a large shard. Its windows are counted by their own hashes
-instead, which Spark combines before it shuffles: the exact way for passages that a large part of the corpus shares.
+Equal segments are one before they reach a shard, so copies of a document add to a count and not to a shard. An anchor
+with more than ``hot`` different segments would still make a large shard. The windows of its segments are counted by
+their own hashes instead, combined before they are shuffled: the exact way for passages that a large part of the corpus
+shares.
 """
 
 from __future__ import annotations
 
 import hashlib
-from collections import defaultdict
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, pick
+from .common import Scratch, pick, small
 from .neardup import rolling, word_hashes
 
 GRAM = 5
@@ -143,80 +144,81 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
     keyed = docs.select(*_key(), "text")
     chosen = scratch.keep(keyed.mapInPandas(choose, "anchor long, k1 long, k2 long"), "anchors", "lz4")
     often = chosen.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1")
-    of_text = chosen.join(often, "anchor").groupBy("k1", "k2").agg(F.collect_set("anchor").alias("cool"), F.collect_set(F.when(F.col("n") > hot, F.col("anchor"))).alias("hot"))
+    of_text = chosen.join(often, "anchor").groupBy("k1", "k2").agg(F.collect_set("anchor").alias("own"))
     of_text = scratch.keep(of_text, "of_text", "lz4")
     scratch.free("anchors")
 
     def cut(batches):
-        """Segments of the anchors that occur again: text of the segment, or for hot ones the windows' digests."""
+        """Segments of the anchors that occur again."""
         for batch in batches:
             out = []
-            for a, b, text, cool, hots in zip(batch.k1, batch.k2, batch.text, batch.cool, batch.hot):
+            for a, b, text, again in zip(batch.k1, batch.k2, batch.text, batch.own):
                 own, _, first, last = anchors(word_hashes(text, lower=False), window)
                 own = own.view(np.int64)
                 parts = text.encode("utf-8", "surrogatepass").split()
-                hot_set = set(np.asarray(hots, np.int64).tolist())
-                for k in np.flatnonzero(np.isin(own, np.asarray(cool, np.int64))).tolist():
-                    anchor, lo, hi = int(own[k]), int(first[k]), int(last[k])
-                    if anchor in hot_set:
-                        for s in range(lo, hi + 1):
-                            out.append((a, b, s, None, None, hashlib.blake2b(b" ".join(parts[s : s + window]), digest_size=16).digest()))
-                    else:
-                        out.append((a, b, lo, anchor, b" ".join(parts[lo : hi + window]), None))
-            yield pd.DataFrame(out, columns=["k1", "k2", "start", "anchor", "segment", "digest"]).astype({"anchor": "Int64"})
-
-    pieces = keyed.join(of_text, ["k1", "k2"]).mapInPandas(cut, "k1 long, k2 long, start int, anchor long, segment binary, digest binary")
-    pieces = scratch.keep(pieces, "pieces", "lz4")
+                for k in np.flatnonzero(np.isin(own, np.asarray(again, np.int64))).tolist():
+                    out.append((a, b, int(first[k]), int(own[k]), b" ".join(parts[int(first[k]) : int(last[k]) + window])))
+            yield pd.DataFrame(out, columns=["k1", "k2", "start", "anchor", "segment"])
+
+    pieces = keyed.join(of_text, ["k1", "k2"]).mapInPandas(cut, "k1 long, k2 long, start int, anchor long, segment binary")
+    pieces = scratch.keep(pieces.withColumn("seg", F.xxhash64("segment")), "pieces", "lz4")
     scratch.free("of_text")
+    distinct = scratch.keep(pieces.groupBy("anchor", "seg", "segment").agg(F.count("*").alias("times")), "distinct", "lz4")
+    large = scratch.keep(distinct.groupBy("anchor").agg(F.count("*").alias("n")).where(F.col("n") > hot).select("anchor"), "large")
 
     def stream(batches):
         """Rows arrive sorted by anchor; one shard after the other."""
         shard, rows = None, []
         for batch in batches:
             out: list[tuple] = []
-            for anchor, segment, a, b, start in zip(batch.anchor.to_numpy(), batch.segment, batch.k1.to_numpy(), batch.k2.to_numpy(), batch.start.to_numpy()):
+            for anchor, seg, segment, times in zip(batch.anchor.to_numpy(), batch.seg.to_numpy(), batch.segment, batch.times.to_numpy()):
                 if anchor != shard:
-                    out += _shard(rows, window)
+                    out += _shard(shard, rows, window)
                     shard, rows = anchor, []
-                rows.append((segment, a, b, start))
+                rows.append((seg, segment, times))
             if out:
-                yield pd.DataFrame(out, columns=["k1", "k2", "first", "end"])
-        if out := list(_shard(rows, window)):
-            yield pd.DataFrame(out, columns=["k1", "k2", "first", "end"])
-
-    cool = pieces.where("anchor is not null").select("anchor", "segment", "k1", "k2", "start")
-    spans = cool.repartition("anchor").sortWithinPartitions("anchor").mapInPandas(stream, "k1 long, k2 long, first int, end int")
-    windows = pieces.where("digest is not null").select("digest", "k1", "k2", "start")
-    twice = windows.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1").select("digest")
-    hot_spans = windows.join(twice, "digest").select("k1", "k2", F.col("start").alias("first"), (F.col("start") + window).alias("end"))
-    spans = spans.unionByName(hot_spans).groupBy("k1", "k2").agg(F.sort_array(F.collect_set(F.struct("first", "end"))).alias("spans"))
+                yield pd.DataFrame(out, columns=["anchor", "seg", "first", "end"])
+        if out := list(_shard(shard, rows, window)):
+            yield pd.DataFrame(out, columns=["anchor", "seg", "first", "end"])
+
+    def windows(batches):
+        for batch in batches:
+            out = []
+            for anchor, seg, segment, times in zip(batch.anchor.to_numpy(), batch.seg.to_numpy(), batch.segment, batch.times.to_numpy()):
+                parts = segment.split()
+                out += [(anchor, seg, s, times, hashlib.blake2b(b" ".join(parts[s : s + window]), digest_size=16).digest()) for s in range(len(parts) - window + 1)]
+            yield pd.DataFrame(out, columns=["anchor", "seg", "first", "times", "digest"])
+
+    cool = distinct.join(small(large, large), "anchor", "left_anti")
+    found = cool.repartition("anchor").sortWithinPartitions("anchor").mapInPandas(stream, "anchor long, seg long, first int, end int")
+    split = scratch.keep(distinct.join(small(large, large), "anchor", "left_semi").mapInPandas(windows, "anchor long, seg long, first int, times long, digest binary"), "windows", "lz4")
+    twice = split.groupBy("digest").agg(F.sum("times").alias("n")).where("n > 1").select("digest")
+    found = found.unionByName(split.join(twice, "digest").select("anchor", "seg", "first", (F.col("first") + window).alias("end")))
+    found = found.groupBy("anchor", "seg").agg(F.collect_set(F.struct("first", "end")).alias("found"))
+    spans = pieces.select("k1", "k2", "start", "anchor", "seg").join(found, ["anchor", "seg"])
+    moved = F.transform("found", lambda x: F.struct((x["first"] + F.col("start")).alias("first"), (x["end"] + F.col("start")).alias("end")))
+    spans = spans.select("k1", "k2", moved.alias("moved")).groupBy("k1", "k2").agg(F.sort_array(F.array_distinct(F.flatten(F.collect_list("moved")))).alias("spans"))
     spans = scratch.keep(spans, "spans", "lz4")
-    scratch.free("pieces")
+    scratch.free("pieces", "distinct", "windows", "large")
     return spans
 
 
-def _shard(rows: list[tuple], window: int):
-    """Spans of one shard's segments: (segment, k1, k2, start in the text)."""
-    if len(rows) < 2:
+def _shard(anchor, rows: list[tuple], window: int):
+    """Spans within the segments of one shard. rows: hash, segment and its number of occurrences."""
+    if len(rows) == 1 and rows[0][2] < 2:
         return
-    where: dict[bytes, list] = defaultdict(list)
-    for segment, a, b, start in rows:
-        where[segment].append((a, b, start))
-    split = {segment: segment.split() for segment in where}
-    if len(split) > 1:
+    split = [segment.split() for _, segment, _ in rows]
+    if len(rows) > 1:
         automaton = SuffixAutomaton()
-        for segment, parts in split.items():
-            automaton.add(parts, len(where[segment]))
+        for parts, (_, _, times) in zip(split, rows):
+            automaton.add(parts, int(times))
         automaton.finish()
-    for segment, parts in split.items():
-        places = where[segment]
-        found = [(0, len(parts))] if len(places) > 1 else automaton.repeats(parts, window) if len(split) > 1 else ()
-        for first, end in found:
-            for a, b, start in places:
-                yield a, b, start + first, start + end
+    for parts, (seg, _, times) in zip(split, rows):
+        for first, end in [(0, len(parts))] if times > 1 else automaton.repeats(parts, window):
+            yield anchor, seg, first, end
 
 
-def deduplicate(docs: DataFrame, window: int = 35, hot: int = 2000, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
+def deduplicate(docs: DataFrame, window: int = 35, hot: int = 5000, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
     """One row for each row of ``docs``: doc_id, n_words, n_removed, kept_sha256 (and ``kept_text``).
 
     A null text has no words. Every occurrence of a repeated window goes, within one document too; equal rows are
@@ -269,7 +271,7 @@ def cut_text(text: str, spans) -> str:
     return "".join(out)
 
 
-def clean(docs: DataFrame, window: int = 50, hot: int = 2000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def clean(docs: DataFrame, window: int = 50, hot: int = 5000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with the repeated passages cut from their texts; all columns and rows stay."""
     scratch = Scratch(docs.sparkSession, "substrings")
     spans = repeated_spans(pick(docs, id_col, text_col), scratch, window, hot)
