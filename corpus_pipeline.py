@@ -26,7 +26,8 @@ def _sized(docs: DataFrame) -> DataFrame:
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that a rule rejects go."""
-    return judge(docs).where("_q.kept").select(*docs.columns)
+    # the row number keeps the filter above the projection: moved below, it would evaluate every measure again
+    return judge(docs).withColumn("_nth", F.monotonically_increasing_id()).where("_q.kept").select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
