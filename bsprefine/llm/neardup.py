@@ -148,8 +148,9 @@ def block_links(rows: list[tuple], percent: int):
     both = np.zeros((len(first), len(second)), np.float32)
     order = np.argsort(column, kind="stable")
     owner, column = owner[order], column[order]
-    width = max(256, 16_000_000 // len(sets))
-    for at in range(0, int(shared.sum()), width):
+    columns = int(shared.sum())
+    width = min(columns, max(256, 16_000_000 // len(sets)))
+    for at in range(0, columns, max(1, width)):
         lo, hi = np.searchsorted(column, [at, at + width])
         part = np.zeros((len(sets), width), np.float32)
         part[owner[lo:hi], column[lo:hi] - at] = 1
@@ -200,8 +201,8 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
         for batch in batches:
             yield pd.DataFrame({"doc_id": batch.doc_id, "own": [shingle_set(t, shingle).tobytes() for t in batch.text]})
 
-    ids = stars.select(F.explode(F.array("hub", "rep")).alias("doc_id")).distinct()
-    wanted = texts.join(ids, "doc_id", "left_semi").mapInPandas(sets, "doc_id long, own binary")
+    ids = scratch.keep(stars.select(F.explode(F.array("hub", "rep")).alias("doc_id")).distinct(), "ids")
+    wanted = texts.join(small(ids, ids), "doc_id", "left_semi").mapInPandas(sets, "doc_id long, own binary")
     wanted = scratch.keep(wanted.dropDuplicates(["doc_id"]), "sets", "lz4")
 
     def compare(batches):
