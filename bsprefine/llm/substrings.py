@@ -133,18 +133,19 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
 
     def choose(batches):
         for batch in batches:
-            k1, k2, key = [], [], []
+            parts: list[tuple] = []
             for a, b, text in zip(batch.k1, batch.k2, batch.text):
-                own = anchors(word_hashes(text, lower=False), window)[0]
-                k1.append(np.full(len(own), a))
-                k2.append(np.full(len(own), b))
-                key.append(own.view(np.int64))
-            yield pd.DataFrame({"anchor": np.concatenate(key), "k1": np.concatenate(k1), "k2": np.concatenate(k2)}) if key else pd.DataFrame({"anchor": [], "k1": [], "k2": []}, dtype="int64")
+                own, _, first, last = anchors(word_hashes(text, lower=False), window)
+                if len(own):
+                    parts.append((own.view(np.int64), np.full(len(own), a), np.full(len(own), b), first.astype(np.int32), (last + window).astype(np.int32)))
+            if parts:
+                yield pd.DataFrame(dict(zip(("anchor", "k1", "k2", "first", "end"), map(np.concatenate, zip(*parts)))))
 
     keyed = docs.select(*_key(), "text")
-    chosen = scratch.keep(keyed.mapInPandas(choose, "anchor long, k1 long, k2 long"), "anchors", "lz4")
+    chosen = scratch.keep(keyed.mapInPandas(choose, "anchor long, k1 long, k2 long, first int, end int"), "anchors", "lz4")
     often = chosen.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1")
-    of_text = chosen.join(often, "anchor").groupBy("k1", "k2").agg(F.collect_set("anchor").alias("own"))
+    of_text = chosen.join(often, "anchor").groupBy("k1", "k2").agg(F.collect_set(F.struct("anchor", "first", "end")).alias("own"))
+    of_text = of_text.select("k1", "k2", F.col("own.anchor").alias("anchor"), F.col("own.first").alias("first"), F.col("own.end").alias("end"))
     of_text = scratch.keep(of_text, "of_text", "lz4")
     scratch.free("anchors")
 
@@ -152,12 +153,9 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
         """Segments of the anchors that occur again."""
         for batch in batches:
             out = []
-            for a, b, text, again in zip(batch.k1, batch.k2, batch.text, batch.own):
-                own, _, first, last = anchors(word_hashes(text, lower=False), window)
-                own = own.view(np.int64)
+            for a, b, text, own, first, end in zip(batch.k1, batch.k2, batch.text, batch.anchor, batch["first"], batch.end):
                 parts = text.encode("utf-8", "surrogatepass").split()
-                for k in np.flatnonzero(np.isin(own, np.asarray(again, np.int64))).tolist():
-                    out.append((a, b, int(first[k]), int(own[k]), b" ".join(parts[int(first[k]) : int(last[k]) + window])))
+                out += [(a, b, lo, anchor, b" ".join(parts[lo:hi])) for anchor, lo, hi in zip(own.tolist(), first.tolist(), end.tolist())]
             yield pd.DataFrame(out, columns=["k1", "k2", "start", "anchor", "segment"])
 
     pieces = keyed.join(of_text, ["k1", "k2"]).mapInPandas(cut, "k1 long, k2 long, start int, anchor long, segment binary")
