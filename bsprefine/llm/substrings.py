@@ -195,7 +195,7 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
     found = found.groupBy("anchor", "seg").agg(F.collect_set(F.struct("first", "end")).alias("found"))
     spans = pieces.select("k1", "k2", "start", "anchor", "seg").join(found, ["anchor", "seg"])
     moved = F.transform("found", lambda x: F.struct((x["first"] + F.col("start")).alias("first"), (x["end"] + F.col("start")).alias("end")))
-    spans = spans.select("k1", "k2", moved.alias("moved")).groupBy("k1", "k2").agg(F.sort_array(F.array_distinct(F.flatten(F.collect_list("moved")))).alias("spans"))
+    spans = spans.select("k1", "k2", moved.alias("moved")).groupBy("k1", "k2").agg(F.sort_array(F.flatten(F.collect_set("moved"))).alias("spans"))
     spans = scratch.keep(spans, "spans", "lz4")
     scratch.free("pieces", "distinct", "windows", "large")
     return spans
