@@ -135,9 +135,9 @@ def read(blocks: DataFrame, with_ids: bool = False) -> DataFrame:
         for batch in batches:
             out = []
             for first, doc_ids, ends, levels, bitmaps, ranks in zip(batch["first"], batch.doc_ids, batch.ends, batch.levels, batch.bitmaps, batch.ranks):
-                codes, start = Codes(levels, bitmaps, ranks), 0
+                whole, start = Codes(levels, bitmaps, ranks).slice(0, int(ends[-1])), 0
                 for doc_id, end in zip(doc_ids, ends):
-                    ids = codes.slice(start, int(end))
+                    ids = whole[start : int(end)]
                     out.append((None if doc_id is None or doc_id != doc_id else int(doc_id), first + start, len(ids), zlib.crc32(ids.astype("<u4").tobytes())) + ((ids.tolist(),) if with_ids else ()))
                     start = int(end)
             yield pd.DataFrame(out, columns=["doc_id", "start", "n_tokens", "ids_crc32"] + ["ids"] * with_ids).astype({"doc_id": "Int64"})

@@ -14,8 +14,8 @@ import re
 import numpy as np
 
 
-#: Letters, then signs: two separate matches of the pre-tokenizer, each a word of its own to the vocabulary.
-_LETTERS_AND_SIGNS = re.compile(r"([^\W\d_]+)([^\w\s']+)")
+#: Letters, then ASCII signs other than an apostrophe: two separate matches of the pre-tokenizer, each a word of its own to the vocabulary.
+_LETTERS_AND_SIGNS = re.compile(r"([^\W\d_]+)([!-&(-/:-@\[-`{-~]+)")
 
 
 #: A stop or comma between a letter and a blank: a match of its own, so that a space before it changes no id.
