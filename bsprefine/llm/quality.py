@@ -104,5 +104,15 @@ def judge(docs: DataFrame, rules=RULES, least_words: int = 50, most_repeated: in
     return step.select(*docs.columns, F.struct(F.col("_m.*"), *verdict).alias("_q"))
 
 
+def keep(docs: DataFrame, rules=RULES, text_col: str = "text", **options) -> DataFrame:
+    """The rows of ``docs`` that no rule rejects, with their own columns.
+
+    The row number that the filter also names keeps it above the projection: moved below, it would evaluate every
+    measure once for each mention, inside loops too.
+    """
+    judged = judge(docs, rules, text_col=text_col, **options).withColumn("_nth", F.monotonically_increasing_id())
+    return judged.where(F.col("_q.kept") & (F.col("_nth") >= 0)).select(*docs.columns)
+
+
 def _under(rule: Rule, struct: str) -> Rule:
     return Rule(f"{struct}.{rule.measure}", rule.least, rule.most)

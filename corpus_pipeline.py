@@ -13,7 +13,7 @@ from bsprefine.llm.common import Scratch, documents
 from bsprefine.llm.neardup import keep_one
 from bsprefine.llm.packing import pack
 from bsprefine.llm.pii import redact
-from bsprefine.llm.quality import judge
+from bsprefine.llm.quality import keep
 from bsprefine.llm.substrings import clean
 
 
@@ -26,8 +26,7 @@ def _sized(docs: DataFrame) -> DataFrame:
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that a rule rejects go."""
-    # the row number keeps the filter above the projection: moved below, it would evaluate every measure again
-    return judge(docs).withColumn("_nth", F.monotonically_increasing_id()).where("_q.kept").select(*docs.columns)
+    return keep(docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
