@@ -14,7 +14,7 @@ Built-in functions only; the rounds run on the graph, which holds tokens and con
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import BLANKS, Scratch, pick, words
@@ -86,13 +86,18 @@ def occurrences(docs: DataFrame) -> DataFrame:
     """Tokens that may be identifiers: k1, k2, start, end, value, context (the two words before), kind (of a base span
     that it overlaps, or null). docs: k1, k2, text, _base."""
     step = docs.select("k1", "k2", "text", "_base").withColumn("_found", F.regexp_extract_all("text", F.lit(TOKEN), F.lit(0))).where(F.size("_found") > 0)
-    step = step.withColumn("_gaps", F.split("text", TOKEN, -1))
-    step = step.withColumn("_at", _places("_found", "_gaps", F.lit(""))).select("k1", "k2", "_base", "_gaps", F.posexplode("_at").alias("_i", "_t"))
-    before = F.slice(words(F.lower(F.concat(F.lit("^ ^ "), F.get("_gaps", F.col("_i"))))), -2, 2)
+    step = step.withColumn("_gaps", F.split("text", TOKEN, -1)).withColumn("_row", F.monotonically_increasing_id())
+    before = lambda gap: F.array_join(F.slice(words(F.lower(F.concat(F.lit("^ ^ "), gap))), -2, 2), " ")
+    token = lambda i: F.struct(F.length(F.get("_gaps", i)).alias("gap"), before(F.get("_gaps", i)).alias("context"), F.get("_found", i).alias("value"))
+    step = step.select("k1", "k2", "_base", "_row", F.posexplode(F.transform(F.sequence(F.lit(0), F.size("_found") - 1), token)).alias("_i", "_t"))
+    # running sums of lengths: a text may hold any number of tokens
+    so_far = Window.partitionBy("_row").orderBy("_i")
+    end = F.sum(F.col("_t.gap") + F.length("_t.value")).over(so_far.rowsBetween(Window.unboundedPreceding, 0)).cast("int")
+    step = step.select("k1", "k2", "_base", F.col("_t.context").alias("context"), F.col("_t.value").alias("raw"), end.alias("raw_end"))
     # signs around the token aren't part of it
-    head = F.length("_t.value") - F.length(F.regexp_replace("_t.value", r"^[^\p{L}\p{N}+]+", ""))
-    tail = F.length("_t.value") - F.length(F.regexp_replace("_t.value", r"[^\p{L}\p{N}]+$", ""))
-    step = step.select("k1", "k2", "_base", F.array_join(before, " ").alias("context"), (F.col("_t.start") + head).alias("start"), (F.col("_t.end") - tail).alias("end"), F.col("_t.value").alias("raw"), head.alias("head"))
+    head = F.length("raw") - F.length(F.regexp_replace("raw", r"^[^\p{L}\p{N}+]+", ""))
+    tail = F.length("raw") - F.length(F.regexp_replace("raw", r"[^\p{L}\p{N}]+$", ""))
+    step = step.select("k1", "k2", "_base", "context", (F.col("raw_end") - F.length("raw") + head).alias("start"), (F.col("raw_end") - tail).alias("end"), "raw", head.alias("head"))
     step = step.where("end > start").withColumn("value", F.expr("substring(raw, head + 1, end - start)"))
     over = F.filter("_base", lambda b: (b["start"] < F.col("end")) & (b["end"] > F.col("start")))
     return step.select("k1", "k2", "start", "end", "value", "context", F.get(over, F.lit(0))["kind"].alias("kind"))

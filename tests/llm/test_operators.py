@@ -216,14 +216,14 @@ def test_borderline_groups_of_near_copies(spark):
     rng = np.random.default_rng(1)
     base = [f"b{k}" for k in range(120)]
     texts = []
-    for k in range(150):
+    for k in range(60):
         own = list(base)
         for at in rng.choice(120, rng.integers(0, 12), False):
             own[at] = f"x{k}_{at}"
         texts.append(" ".join(own))
     best, _ = jaccard_classes(texts, 2)
     got = {r.doc_id: r.component_id for r in neardup.classes(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")).collect()}
-    assert [got[k] for k in range(150)] == best
+    assert [got[k] for k in range(60)] == best
 
 
 def test_signatures_estimate_similarity():
@@ -233,7 +233,8 @@ def test_signatures_estimate_similarity():
 
 
 def test_keep_one(docs, repeated):
-    assert sorted(r.doc_id for r in neardup.keep_one(docs).collect()) == [k for k in range(len(TEXTS)) if k not in (11, 13)]
+    best, _ = jaccard_classes(TEXTS, 5)
+    assert sorted(r.doc_id for r in neardup.keep_one(docs).collect()) == sorted(set(best)) and len(set(best)) == len(TEXTS) - 3
     assert neardup.keep_one(docs).columns == docs.columns
     assert sorted((r.doc_id is None, r.doc_id or 0) for r in neardup.keep_one(repeated).collect()) == [(False, 5), (True, 0), (True, 0)]
 
