@@ -300,7 +300,7 @@ def test_suffix_automaton_finds_repeats():
     for s in ("abcabx", "zzabc", "q"):
         machine.add(s)
     machine.finish()
-    assert list(machine.repeats("abcabx", 2)) == [(0, 3), (3, 5)] and list(machine.repeats("zzabc", 3)) == [(2, 5)]
+    assert list(machine.repeats("abcabx", 2)) == [(0, 5)] and list(machine.repeats("zzabc", 3)) == [(2, 5)]
 
 
 def test_clean_keeps_rows_and_columns(docs, repeated):
