@@ -13,6 +13,8 @@ import re
 
 import numpy as np
 
+from .common import enter, remember
+
 
 #: Letters, then ASCII signs other than an apostrophe: two separate matches of the pre-tokenizer, each a word of its own to the vocabulary.
 _LETTERS_AND_SIGNS = re.compile(r"([^\W\d_]+)([!-&(-/:-@\[-`{-~]+)")
@@ -126,11 +128,19 @@ class WordCodes:
 
 
 @functools.lru_cache(maxsize=2)
-def word_codes(path: str) -> WordCodes:
-    """One per Python worker."""
+def _word_codes(path: str) -> WordCodes:
     return WordCodes(path)
 
 
+remember("codes", _word_codes.cache_clear)
+
+
+def word_codes(path: str) -> WordCodes:
+    """One per Python worker, kept until a task of another kind comes."""
+    enter("codes")
+    return _word_codes(path)
+
+
 @functools.lru_cache(maxsize=2)
 def byte_codes(path: str, pattern: str):
     """A tiktoken encoding of a local rank file, without special tokens."""

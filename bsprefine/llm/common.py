@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import shutil
 import tempfile
 import uuid
@@ -29,6 +30,34 @@ def shared_folder(spark: SparkSession) -> str:
     return f"file://{_own_folder}"
 
 
+#: What Python workers remember between tasks, by kind; workers are reused by whatever operator comes next.
+_memories: dict = {}
+
+
+def remember(kind: str, forget) -> None:
+    _memories[kind] = forget
+
+
+def enter(kind: str) -> None:
+    """Called where a task of one kind begins: a worker forgets what operators of other kinds have left in it."""
+    for other, forget in _memories.items():
+        if other != kind:
+            forget()
+
+
+@contextlib.contextmanager
+def batches_of(spark: SparkSession, rows: int | None):
+    """At most so many rows in an Arrow batch of the jobs inside; the session's own setting comes back after."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    own = spark.conf.get(key)
+    try:
+        if rows is not None:
+            spark.conf.set(key, str(rows))
+        yield
+    finally:
+        spark.conf.set(key, own)
+
+
 class Scratch:
     """Tables that cut lineage: written to the shared folder under a name of their own and read back."""
 
@@ -39,8 +68,10 @@ class Scratch:
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def keep(self, df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
-        df.write.mode("overwrite").option("compression", compression).parquet(self.path(name))
+    def keep(self, df: DataFrame, name: str, compression: str = "zstd", batch_rows: int | None = None) -> DataFrame:
+        """``batch_rows``: rows of a Python batch while this table is written, where rows are large."""
+        with batches_of(self.spark, batch_rows):
+            df.write.mode("overwrite").option("compression", compression).parquet(self.path(name))
         return self.read(name, df)
 
     def read(self, name: str, like: DataFrame) -> DataFrame:

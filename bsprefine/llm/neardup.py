@@ -19,7 +19,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, pick, small
+from .common import Scratch, enter, pick, remember, small
 
 BANDS, ROWS = 32, 4
 #: Shingles that are hashed at once: one block of the signature matrix stays in the processor's cache.
@@ -29,13 +29,14 @@ _BLOCK = 2048
 class _WordHashes(dict):
     def __missing__(self, word: bytes) -> int:
         value = int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little")
-        if len(self) >= 500_000:
+        if len(self) >= 300_000:
             self.clear()
         self[word] = value
         return value
 
 
 _hashes = _WordHashes()
+remember("hashes", _hashes.clear)
 
 
 def word_hashes(text: str, lower: bool) -> np.ndarray:
@@ -149,7 +150,7 @@ def block_links(rows: list[tuple], percent: int):
     order = np.argsort(column, kind="stable")
     owner, column = owner[order], column[order]
     columns = int(shared.sum())
-    width = min(columns, max(256, 16_000_000 // len(sets)))
+    width = min(columns, max(256, 8_000_000 // len(sets)))
     for at in range(0, columns, max(1, width)):
         lo, hi = np.searchsorted(column, [at, at + width])
         part = np.zeros((len(sets), width), np.float32)
@@ -173,6 +174,7 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
     texts = pick(docs, id_col, text_col)
 
     def sign(batches):
+        enter("hashes")
         for batch in batches:
             out = []
             for doc_id, text in zip(batch.doc_id.array, batch.text):
@@ -181,7 +183,7 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
                 out.append((doc_id, len(own), hashlib.blake2b(own.tobytes(), digest_size=16).digest() if full else None, band_keys(signature(own)) if full else None))
             yield pd.DataFrame(out, columns=["doc_id", "n", "digest", "bands"]).astype({"doc_id": "Int64"})
 
-    signed = scratch.keep(texts.mapInPandas(sign, "doc_id long, n long, digest binary, bands array<long>"), "signed")
+    signed = scratch.keep(texts.mapInPandas(sign, "doc_id long, n long, digest binary, bands array<long>"), "signed", batch_rows=1000)
     full = signed.where("digest is not null")
     reps = full.groupBy("digest").agg(F.min("doc_id").alias("rep"))
     members = scratch.keep(full.select("doc_id", "digest").join(reps, "digest").select("doc_id", "rep").distinct(), "members")
@@ -198,14 +200,16 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
     scratch.free("buckets")
 
     def sets(batches):
+        enter("hashes")
         for batch in batches:
             yield pd.DataFrame({"doc_id": batch.doc_id, "own": [shingle_set(t, shingle).tobytes() for t in batch.text]})
 
     ids = scratch.keep(stars.select(F.explode(F.array("hub", "rep")).alias("doc_id")).distinct(), "ids")
     wanted = texts.join(small(ids, ids), "doc_id", "left_semi").mapInPandas(sets, "doc_id long, own binary")
-    wanted = scratch.keep(wanted.dropDuplicates(["doc_id"]), "sets", "lz4")
+    wanted = scratch.keep(wanted.dropDuplicates(["doc_id"]), "sets", "lz4", batch_rows=500)
 
     def compare(batches):
+        enter("compare")
         for batch in batches:
             ok = []
             for x, y in zip(batch.x, batch.y):
@@ -218,7 +222,7 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
     sized = wanted.select("doc_id", n.alias("n"))
     near = stars.join(sized.select(F.col("doc_id").alias("hub"), F.col("n").alias("nh")), "hub").join(sized.select(F.col("doc_id").alias("rep"), "n"), "rep").where(100 * F.least("n", "nh") >= percent * F.greatest("n", "nh")).select("hub", "rep")
     pairs = near.join(wanted.select(F.col("doc_id").alias("hub"), F.col("own").alias("x")), "hub").join(wanted.select(F.col("doc_id").alias("rep"), F.col("own").alias("y")), "rep")
-    links = scratch.keep(pairs.select(F.col("hub").alias("a"), F.col("rep").alias("b"), "x", "y").mapInPandas(compare, "a long, b long"), "links")
+    links = scratch.keep(pairs.select(F.col("hub").alias("a"), F.col("rep").alias("b"), "x", "y").mapInPandas(compare, "a long, b long"), "links", batch_rows=200)
     links = links.unionByName(members.where("doc_id != rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b")))
     labels = components(links, scratch, "cc")
 
@@ -237,6 +241,7 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
 
     def across(batches):
         """Rows arrive sorted by block."""
+        enter("compare")
         block, held = None, []
         for batch in batches:
             out: list[tuple] = []
@@ -250,7 +255,7 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
         if out := list(block_links(held, percent)):
             yield pd.DataFrame(out, columns=["a", "b"])
 
-    more = scratch.keep(blocks.repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j").mapInPandas(across, "a long, b long"), "across")
+    more = scratch.keep(blocks.repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j").mapInPandas(across, "a long, b long"), "across", batch_rows=500)
     scratch.free("sets", "placed")
     if not more.isEmpty():
         labels = components(links.unionByName(more), scratch, "cc-all")

@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, pick, small
+from .common import Scratch, enter, pick, small
 from .neardup import rolling, word_hashes
 
 GRAM = 5
@@ -132,6 +132,7 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
     """(k1, k2, spans): word ranges to remove of each text that has any; docs: doc_id, text. Key: id and text hash."""
 
     def choose(batches):
+        enter("hashes")
         for batch in batches:
             parts: list[tuple] = []
             for a, b, text in zip(batch.k1, batch.k2, batch.text):
@@ -142,7 +143,7 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
                 yield pd.DataFrame(dict(zip(("anchor", "k1", "k2", "first", "end"), map(np.concatenate, zip(*parts)))))
 
     keyed = docs.select(*_key(), "text")
-    chosen = scratch.keep(keyed.mapInPandas(choose, "anchor long, k1 long, k2 long, first int, end int"), "anchors", "lz4")
+    chosen = scratch.keep(keyed.mapInPandas(choose, "anchor long, k1 long, k2 long, first int, end int"), "anchors", "lz4", batch_rows=1000)
     often = chosen.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1")
     of_text = chosen.join(often, "anchor").groupBy("k1", "k2").agg(F.collect_set(F.struct("anchor", "first", "end")).alias("own"))
     of_text = of_text.select("k1", "k2", F.col("own.anchor").alias("anchor"), F.col("own.first").alias("first"), F.col("own.end").alias("end"))
@@ -151,6 +152,7 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
 
     def cut(batches):
         """Segments of the anchors that occur again."""
+        enter("segments")
         for batch in batches:
             out = []
             for a, b, text, own, first, end in zip(batch.k1, batch.k2, batch.text, batch.anchor, batch["first"], batch.end):
@@ -159,13 +161,14 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
             yield pd.DataFrame(out, columns=["k1", "k2", "start", "anchor", "segment"])
 
     pieces = keyed.join(of_text, ["k1", "k2"]).mapInPandas(cut, "k1 long, k2 long, start int, anchor long, segment binary")
-    pieces = scratch.keep(pieces.withColumn("seg", F.xxhash64("segment")), "pieces", "lz4")
+    pieces = scratch.keep(pieces.withColumn("seg", F.xxhash64("segment")), "pieces", "lz4", batch_rows=1000)
     scratch.free("of_text")
     distinct = scratch.keep(pieces.groupBy("anchor", "seg", "segment").agg(F.count("*").alias("times")), "distinct", "lz4")
     large = scratch.keep(distinct.groupBy("anchor").agg(F.count("*").alias("n")).where(F.col("n") > hot).select("anchor"), "large")
 
     def stream(batches):
         """Rows arrive sorted by anchor; one shard after the other."""
+        enter("segments")
         shard, rows = None, []
         for batch in batches:
             out: list[tuple] = []
