@@ -1,19 +1,23 @@
 """Class-based n-gram scoring: classes by exchange clustering, smoothed with word frequencies.
 
-Words are counted over all training texts. The most frequent ``clustered`` words get classes by exchange: the first few
-open a class each, then every word moves to the class that raises the likelihood of the class bigrams most, all words of
-a round at once against the counts of the round before (after the first round, halves by turns, so that words of like
-contexts don't chase each other). All other words share one class, and the end of a text has its own. Each round is one
-pass over the training texts that sums a table of fixed size.
-
-A token's probability mixes class transition times word emission with the add-one word frequency. Counts of up to
-``frequent`` words travel with the tasks: a bounded table. Counts of all other words, of which there may be any number,
-are joined by a shuffle of each text's different rare words.
+Words are counted over all training texts, and every one of them gets a class by exchange: the most frequent words open
+a class each, then every word moves to the class that raises the likelihood of the class bigrams most, all words of a
+round at once against the counts of the round before (after the first round, halves by turns, so that words of like
+contexts don't chase each other), until both halves together no longer raise the likelihood by ``tolerance``. The number
+of classes grows with the cube root of the number of different words. The end of a text has its own class, and so have
+words that no training text has.
+
+Classes of up to ``frequent`` words travel with the tasks: a bounded table that only saves shuffles. Pairs of such words
+are read from the texts' kept indices in each round. All other words, of which there may be any number, have their
+counts, neighbours and classes in tables, which are joined. Counts of (word, neighbour class) are a table too.
+
+A token's probability mixes class transition times word emission with the add-one word frequency.
 """
 
 from __future__ import annotations
 
 import math
+from types import SimpleNamespace
 import zlib
 from collections import Counter
 
@@ -25,12 +29,12 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, pick
 
-#: Classes that aren't clustered: the end token's and the one of all words outside the clustered.
+#: Classes that aren't clustered: the end token's and that of unknown words (and of words left out by ``clustered``).
 END, OTHER, FIRST = 0, 1, 2
 #: No word is empty.
 END_TOKEN = b""
-#: Texts whose tokens are counted at once.
-CHUNK = 256
+#: Tokens that are counted at once, and context counts that are weighed at once.
+CHUNK, WEIGHED = 1_000_000, 16_384
 
 
 def tokens(text: str) -> list[bytes]:
@@ -65,12 +69,13 @@ def word_counts(docs: DataFrame, most: int = 300_000) -> DataFrame:
 
 
 class Model:
-    """What the tasks need; its size depends on ``frequent``, ``clustered`` and the number of classes alone."""
+    """What the tasks need: words, counts and classes of ``frequent`` words, and tables of classes."""
 
-    def __init__(self, words: list[bytes], counts: np.ndarray, clustered: int, n_classes: int, n: int, v: int, weight: float):
+    def __init__(self, words: list[bytes], counts: np.ndarray, clustered: int | None, n_classes: int, n: int, v: int, weight: float):
         self.words, self.counts, self.n, self.v, self.weight, self.n_classes = words, counts, n, v, weight, n_classes
         self.index = {w: k for k, w in enumerate(words)}
-        self.size = min(clustered, len(words))
+        self.whole = clustered is None
+        self.size = len(words) if self.whole else min(clustered, len(words))
         self.of = np.full(len(words), OTHER)
         seeds = min(n_classes - FIRST, self.size)
         self.of[:seeds] = FIRST + np.arange(seeds)
@@ -88,91 +93,173 @@ class Model:
 
     def classes(self, ids: np.ndarray) -> np.ndarray:
         own = np.full(len(ids), OTHER)
-        there = ids >= 0
+        there = (ids >= 0) & (ids < len(self.of))
         own[there] = self.of[ids[there]]
         return own
 
-    def exchange(self, before: np.ndarray, after: np.ndarray, pairs: np.ndarray, turn: int) -> None:
-        given = np.log((pairs + 0.1) / (pairs.sum(1, keepdims=True) + 0.1 * len(pairs)))
-        gain = before @ given + after @ given.T - self.counts[: self.size, None] * np.log(pairs.sum(0) + 1)[None, :]
-        gain[:, [END, OTHER]] = -np.inf
-        move = (np.arange(self.size) + turn) % 2 == 0 if turn else np.ones(self.size, bool)
-        self.of[: self.size] = np.where(move, gain.argmax(1), self.of[: self.size])
+    def move(self, ids: np.ndarray, to: np.ndarray) -> None:
+        self.of[ids] = to
         self._end()
 
     def settle(self, pairs: np.ndarray) -> None:
         """Transition and emission probabilities from the last pass."""
         self.transitions = (pairs + 0.1) / (pairs.sum(1, keepdims=True) + 0.1 * self.n_classes)
 
-    def prepare(self) -> None:
+    def prepare(self, rare: np.ndarray, rare_types: int) -> None:
+        """``rare``: tokens of each class that have no index; ``rare_types``: how many words these are."""
         own = self.of != OTHER
-        mass = np.bincount(self.of[own], self.counts[own], self.n_classes)
-        self.emission = np.where(own, self.counts / np.maximum(mass[self.of], 1), 0.0)
-        other_tokens, other_types = self.n - int(self.counts[own].sum()), self.v - int(own.sum())
+        self.mass = np.bincount(self.of[own], self.counts[own], self.n_classes) + rare
+        self.emission = np.where(own, self.counts / np.maximum(self.mass[self.of], 1), 0.0)
+        other_tokens, other_types = self.n - int(self.mass.sum()), self.v - int(own.sum()) - rare_types
         self.other = 1 / (other_tokens + other_types + 1)
         self.unit = 1 / (self.n + self.v + 1)
 
-    def score(self, ids: np.ndarray) -> tuple[float, float]:
-        """Log10 sums over the tokens with a count: of the model without what rare words still lack, and of count + 1
-        over all tokens with an index."""
-        own = self.classes(ids)
-        step = self.weight * self.transitions[np.concatenate(([END], own[:-1])), own]
-        there = ids >= 0
-        plus = np.ones(len(ids))
-        plus[there] += self.counts[ids[there]]
-        inside = own != OTHER
-        emission = np.full(len(ids), self.other) * plus
-        emission[inside] = self.emission[ids[inside]]
-        return float(np.log10(step * emission + (1 - self.weight) * self.unit * plus).sum()), float(np.log10(plus).sum())
-
-
-def contexts(docs: DataFrame, model: Model) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Over the training texts: counts of (clustered word, class before), (clustered word, class after) and (class,
-    class)."""
-    k, size = model.n_classes, model.size
+    def log_chances(self, before: np.ndarray, own: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Log10 of the probabilities, times n + v + 1, of tokens of class ``own`` after tokens of class ``before``."""
+        emission = np.where(own == OTHER, self.other * (counts + 1), counts / np.maximum(self.mass[own], 1))
+        return np.log10(self.weight * self.transitions[before, own] * emission / self.unit + (1 - self.weight) * (counts + 1))
 
-    def count(batches):
-        before, after, pairs = np.zeros(size * k, np.int64), np.zeros(size * k, np.int64), np.zeros(k * k, np.int64)
-        parts: list[bytes] = []
 
-        def flush():
-            ids = model.ids(parts)
-            own = model.classes(ids)
-            previous = np.concatenate(([END], own[:-1]))
-            clustered = (ids >= 0) & (ids < size)
-            nonlocal before, after, pairs
-            pairs += np.bincount(previous * k + own, minlength=k * k)
-            before += np.bincount(ids[clustered] * k + previous[clustered], minlength=size * k)
-            clustered &= own != END  # nothing follows the end
-            at = np.flatnonzero(clustered)
-            after += np.bincount(ids[at] * k + own[at + 1], minlength=size * k)
-            parts.clear()
-
-        n = 0
+def _least_id(model: Model) -> int:
+    """Ids from here on are those of words without an index; -1 is an unknown word."""
+    return len(model.words)
+
+
+def encode(texts: DataFrame, model: Model, scratch: Scratch) -> DataFrame:
+    """Each text's tokens as indices (-1: none), and its different pairs of neighbours of which one or both have none."""
+
+    def run(batches):
+        part, nth = TaskContext.get().partitionId(), 0
         for batch in batches:
+            out = []
             for doc_id, text in zip(batch.doc_id.array, batch.text):
-                if not held_out(doc_id):
-                    parts += tokens(text)
-                    n += 1
-                    if n % CHUNK == 0:
-                        flush()
-        if parts:
-            flush()
-        b, a = before.reshape(size, k), after.reshape(size, k)
-        seen = np.flatnonzero(b.any(1))
-        rows = [(int(w), np.concatenate((b[w], a[w]))) for w in seen]
-        rows += [(-1 - c, np.concatenate((pairs[c * k : c * k + k], np.zeros(k, np.int64)))) for c in range(k)]
-        yield pd.DataFrame(rows, columns=["row", "n"])
-
-    counted = docs.mapInPandas(count, "row int, n array<long>")
-    summed = counted.groupBy("row").agg(*[F.sum(F.get("n", F.lit(i))).alias(f"n{i}") for i in range(2 * k)])
-    before, after, pairs = np.zeros((size, k)), np.zeros((size, k)), np.zeros((k, k))
-    for row in summed.collect():  # clustered words and classes at most
-        if row[0] >= 0:
-            before[row[0]], after[row[0]] = row[1 : k + 1], row[k + 1 :]
-        else:
-            pairs[-1 - row[0]] = row[1 : k + 1]
-    return before, after, pairs
+                parts = tokens(text)
+                ids = model.ids(parts)
+                rare = ids < 0
+                at = np.flatnonzero(rare | np.concatenate(([False], rare[:-1]))).tolist()
+                pairs = Counter((parts[i - 1] if i else END_TOKEN, parts[i]) for i in at)
+                get = model.index.get
+                a, b = [get(x, -1) for x, _ in pairs], [get(y, -1) for _, y in pairs]
+                out.append((part, nth, doc_id, held_out(doc_id), len(parts), ids.astype(np.int32), a, [None if k >= 0 else x for k, (x, _) in zip(a, pairs)], b, [None if k >= 0 else y for k, (_, y) in zip(b, pairs)], list(pairs.values())))
+                nth += 1
+            yield pd.DataFrame(out, columns=["part", "nth", "doc_id", "held_out", "n_tokens", "ids", "a", "aw", "b", "bw", "n"]).astype({"doc_id": "Int64"})
+
+    return scratch.keep(texts.mapInPandas(run, "part int, nth long, doc_id long, held_out boolean, n_tokens long, ids array<int>, a array<int>, aw array<binary>, b array<int>, bw array<binary>, n array<long>"), "encoded")
+
+
+def linked(encoded: DataFrame, vocabulary: DataFrame, scratch: Scratch) -> DataFrame:
+    """(part, nth, held_out, a, b, n): the pairs with words that have no index, by ids; -1 if no training text has it."""
+    pairs = encoded.select("part", "nth", "held_out", F.explode(F.arrays_zip("a", "aw", "b", "bw", "n")).alias("x")).select("part", "nth", "held_out", "x.*")
+    # no word has a blank: words with an index meet none, and don't meet in one task
+    none = lambda w, other: F.coalesce(w, F.concat(F.lit(b" "), other))
+    keyed = pairs.withColumn("ka", none("aw", "bw")).withColumn("kb", none("bw", "aw")).drop("aw", "bw")
+    keyed = keyed.join(vocabulary.select(F.col("word").alias("ka"), F.col("id").alias("ia")), "ka", "left").drop("ka")
+    keyed = keyed.join(vocabulary.select(F.col("word").alias("kb"), F.col("id").alias("ib")), "kb", "left").drop("kb")
+    own = lambda k, i: F.when(F.col(k) >= 0, F.col(k).cast("long")).otherwise(F.coalesce(i, F.lit(-1).cast("long"))).alias(k)
+    return scratch.keep(keyed.select("part", "nth", "held_out", own("a", "ia"), own("b", "ib"), "n"), "links")
+
+
+def with_classes(links: DataFrame, assigned: DataFrame, model: Model) -> DataFrame:
+    """``links`` with class and count (ca, cb, na, nb) of words without an index; null for all others."""
+    least = _least_id(model)
+    for k, other in (("a", "b"), ("b", "a")):
+        key = F.when(F.col(k) >= least, F.col(k)).otherwise(-2 - F.col(other))
+        side = assigned.select(F.col("id").alias("key"), F.col("class").alias(f"c{k}"), F.col("c").alias(f"n{k}"))
+        links = links.withColumn("key", key).join(side, "key", "left").drop("key")
+    return links
+
+
+def _filled(batch: pd.DataFrame, model: Model, k: str) -> np.ndarray:
+    """Class of each word of column ``k``."""
+    ids = batch[k].to_numpy(np.int64)
+    return np.where(ids < _least_id(model), model.classes(ids), batch[f"c{k}"].fillna(OTHER).to_numpy(np.int64))
+
+
+def contexts(encoded: DataFrame, links: DataFrame, assigned: DataFrame, model: Model) -> DataFrame:
+    """(word, key, n) over the training texts: how often a word follows class ``key`` or is followed by class ``key`` -
+    n_classes; for word -1 - c, how often class ``key`` follows class c."""
+    k = model.n_classes
+
+    def rows(word, key, n):
+        return pd.DataFrame({"word": word, "key": key.astype(np.int32), "n": n})
+
+    def count_indexed(batches):
+        pairs, kept, size = np.zeros(k * k, np.int64), [], 0
+        end = model.index.get(END_TOKEN, -1)
+
+        def flush():
+            ids = np.concatenate(kept).astype(np.int64)
+            kept.clear()
+            previous = np.concatenate(([end], ids[:-1]))
+            there = (ids >= 0) & (previous >= 0)
+            ids, previous = ids[there], previous[there]
+            own, before = model.of[ids], model.of[previous]
+            nonlocal pairs
+            pairs += np.bincount(before * k + own, minlength=k * k)
+            inside = previous != end  # nothing follows the end
+            keys, n = np.unique(np.concatenate((ids * (2 * k) + before, previous[inside] * (2 * k) + k + own[inside])), return_counts=True)
+            return rows(keys // (2 * k), keys % (2 * k), n)
+
+        for batch in batches:
+            for ids in batch.ids:
+                kept.append(ids)
+                size += len(ids)
+                if size >= CHUNK:
+                    yield flush()
+                    size = 0
+        if kept:
+            yield flush()
+        at = np.flatnonzero(pairs)
+        yield rows(-1 - at // k, at % k, pairs[at])
+
+    def count_linked(batches):
+        for batch in batches:
+            a, b, n = (batch[x].to_numpy(np.int64) for x in ("a", "b", "n"))
+            ca, cb = _filled(batch, model, "a"), _filled(batch, model, "b")
+            inside = ca != END
+            yield rows(np.concatenate((b, a[inside], -1 - ca)), np.concatenate((ca, cb[inside] + k, cb)), np.concatenate((n, n[inside], n)))
+
+    schema = "word long, key int, n long"
+    found = encoded.where("not held_out").select("ids").mapInPandas(count_indexed, schema)
+    found = found.unionByName(with_classes(links.where("not held_out").select("a", "b", "n"), assigned, model).select("a", "b", "n", "ca", "cb").mapInPandas(count_linked, schema))
+    return found.groupBy("word", "key").agg(F.sum("n").alias("n"))
+
+
+def moves(counted: DataFrame, model: Model, pairs: np.ndarray, turn: int) -> DataFrame:
+    """(id, to): the best class of each word whose turn it is."""
+    k = model.n_classes
+    given = np.log((pairs + 0.1) / (pairs.sum(1, keepdims=True) + 0.1 * k))
+    table = np.concatenate((given, given.T)).astype(np.float32)
+    price = np.log(pairs.sum(0) + 1)
+
+    def best(batches):
+        for batch in batches:
+            sizes = batch["keys"].map(len).to_numpy()
+            ends = np.cumsum(sizes)
+            keys, n, to, first = np.concatenate(batch["keys"].to_numpy()), np.concatenate(batch["times"].to_numpy()), [], 0
+            while first < len(sizes):
+                low = ends[first] - sizes[first]
+                last = max(first + 1, int(np.searchsorted(ends, low + WEIGHED, "right")))
+                part = slice(low, ends[last - 1])
+                starts = ends[first:last] - sizes[first:last] - low
+                total = np.add.reduceat(np.where(keys[part] < k, n[part], 0), starts)
+                gain = np.add.reduceat(table[keys[part]] * n[part, None].astype(np.float32), starts, axis=0) - total[:, None] * price[None, :]
+                gain[:, [END, OTHER]] = -np.inf
+                to.append(gain.argmax(1))
+                first = last
+            yield pd.DataFrame({"id": batch.word, "to": np.concatenate(to).astype(np.int32)})
+
+    due = counted.where("word >= 0" + (f" and (word + {turn}) % 2 = 0" if turn else ""))
+    if not model.whole:
+        due = due.where(F.col("word") < model.size)
+    grouped = due.groupBy("word").agg(F.collect_list("key").alias("keys"), F.collect_list("n").alias("times"))
+    return grouped.mapInPandas(best, "id long, to int")
+
+
+def likelihood(pairs: np.ndarray) -> float:
+    """Of the class bigrams, without the part that classes don't change."""
+    part = lambda x: float((x[x > 0] * np.log(x[x > 0])).sum())
+    return part(pairs) - part(pairs.sum(0)) - part(pairs.sum(1))
 
 
 def most_frequent(counts: DataFrame, most: int) -> list[tuple[bytes, int]]:
@@ -189,17 +276,62 @@ def most_frequent(counts: DataFrame, most: int) -> list[tuple[bytes, int]]:
     return sorted(((bytes(r.word), r.c) for r in counts.where(step >= least).collect()), key=lambda x: (-x[1], x[0]))
 
 
-def train(docs: DataFrame, counts: DataFrame, frequent: int = 200_000, clustered: int = 4096, n_classes: int = 32, rounds: int = 2, weight: float = 0.7) -> Model:
-    """The model of the training texts of ``docs`` (doc_id, text), whose word counts are ``counts``."""
-    sums = counts.agg(F.sum("c").alias("n"), F.count("*").alias("v")).head()
+def exchange(model: Model, encoded: DataFrame, links: DataFrame, assigned: DataFrame, scratch: Scratch, tolerance: float) -> DataFrame:
+    """Classes of the words with an index go into ``model``, the others' are returned (id, c, class). Every word chooses
+    at least twice; ends once a turn of both halves gains less than ``tolerance`` a token."""
+    k, least, turn, gained, best = model.n_classes, _least_id(model), 0, [], None
+    while True:
+        counted = scratch.keep(contexts(encoded, links, assigned, model), f"contexts-{turn}")
+        pairs = np.zeros((k, k))
+        for r in counted.where("word < 0").collect():  # one row for each pair of classes
+            pairs[-1 - r.word, r.key] = r.n
+        gained.append(likelihood(pairs))
+        if turn <= 1 or gained[-1] >= best[0]:  # at turn 0, words have no classes yet
+            best = gained[-1], model.of.copy(), assigned, pairs
+        if not model.size or turn >= 3 and gained[-1] - gained[-3] < tolerance * model.n:
+            break
+        to = scratch.keep(moves(counted, model, pairs, turn), f"moves-{turn}")
+        indexed = to.where(F.col("id") < least).toPandas()  # at most ``frequent`` rows
+        model.move(indexed["id"].to_numpy(np.int64), indexed["to"].to_numpy(np.int64))
+        if model.whole:
+            assigned = scratch.keep(assigned.join(to.where(F.col("id") >= least), "id", "left").select("id", "c", F.coalesce("to", "class").alias("class")), f"assigned-{turn}")
+        scratch.free(f"contexts-{turn}", f"moves-{turn}")
+        turn += 1
+    _, model.of, assigned, pairs = best
+    model.turns, model.likelihoods = turn, gained
+    model.settle(pairs)
+    return assigned
+
+
+def _train(docs: DataFrame, counts: DataFrame, scratch: Scratch, frequent: int = 200_000, clustered: int | None = None, n_classes: int | None = None, tolerance: float = 0.01, weight: float = 0.7) -> SimpleNamespace:
+    sums = counts.agg(F.sum("c").alias("n"), F.count("*").alias("v"), F.max(F.when(F.col("word") == F.lit(END_TOKEN), F.col("c"))).alias("ends")).head()
+    v = int(sums.v)
     top = most_frequent(counts, frequent)
-    model = Model([w for w, _ in top], np.array([c for _, c in top], np.int64), clustered, n_classes, int(sums.n or 0), int(sums.v), weight)
-    if model.size:
-        for turn in range(rounds):
-            model.exchange(*contexts(docs, model), turn)
-        model.settle(contexts(docs, model)[2])
-    model.prepare()
-    return model
+    if sums.ends and all(w != END_TOKEN for w, _ in top):
+        top.append((END_TOKEN, sums.ends))
+    n_classes = n_classes or max(32, round(v ** (1 / 3)))
+    model = Model([w for w, _ in top], np.array([c for _, c in top], np.int64), clustered, n_classes, int(sums.n or 0), v, weight)
+    least = min((c for w, c in top if w != END_TOKEN), default=None)
+    # whole steps of counts have an index, so that the count tells which words have none
+    rare = counts.where(F.col("word") != F.lit(END_TOKEN))
+    rare = rare if least is None else rare.where(F.col("c") < least)
+    vocabulary = scratch.keep(rare.select("word", "c", (F.monotonically_increasing_id() + _least_id(model)).alias("id")), "vocabulary")
+    encoded = encode(docs, model, scratch)
+    links = linked(encoded, vocabulary, scratch)
+    assigned = exchange(model, encoded, links, vocabulary.select("id", "c", F.lit(OTHER).alias("class")), scratch, tolerance)
+    mass, types = np.zeros(n_classes), 0
+    for r in assigned.where(F.col("class") != OTHER).groupBy("class").agg(F.sum("c").alias("c"), F.count("*").alias("words")).collect():
+        mass[r["class"]], types = r.c, types + r.words
+    model.prepare(mass, types)
+    return SimpleNamespace(model=model, encoded=encoded, links=links, assigned=assigned)
+
+
+def train(docs: DataFrame, counts: DataFrame, **options) -> Model:
+    """The model of the training texts of ``docs`` (doc_id, text), whose word counts are ``counts``.
+
+    ``clustered`` leaves all but so many of the most frequent words in one class; by default, none is left.
+    """
+    return _train(docs, counts, Scratch(docs.sparkSession, "brown"), **options).model
 
 
 def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
@@ -208,38 +340,48 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **opt
     A null text counts as empty and is one end token; a null id is for training; rows count and score one by one, so
     equal rows get equal scores. Without training texts, every token has the probability of an unknown one.
     """
-    spark = docs.sparkSession
-    scratch = Scratch(spark, "brown")
+    scratch = Scratch(docs.sparkSession, "brown")
     texts = pick(docs, id_col, text_col)
     counts = scratch.keep(word_counts(texts), "counts")
-    model = train(texts, counts, **options)
+    trained = _train(texts, counts, scratch, **options)
+    model = trained.model
 
-    def run(batches):
-        part, nth = TaskContext.get().partitionId(), 0
+    def indexed(batches):
         for batch in batches:
-            out = []
-            for doc_id, text in zip(batch.doc_id.array, batch.text):
-                parts = tokens(text)
-                ids = model.ids(parts)
-                rare = Counter(w for w, k in zip(parts, ids.tolist()) if k < 0)
-                total, plus = model.score(ids)
-                out.append((part, nth, doc_id, held_out(doc_id), len(parts), int((ids >= 0).sum()), plus, total, list(rare), list(rare.values())))
-                nth += 1
-            yield pd.DataFrame(out, columns=["part", "nth", "doc_id", "held_out", "n_tokens", "known", "plus", "total", "words", "times"]).astype({"doc_id": "Int64"})
-
-    scored = scratch.keep(texts.mapInPandas(run, "part int, nth long, doc_id long, held_out boolean, n_tokens long, known long, plus double, total double, words array<binary>, times array<long>"), "scored")
-    rare = scored.select("part", "nth", F.explode(F.arrays_zip("words", "times")).alias("x")).select("part", "nth", F.col("x.words").alias("word"), F.col("x.times").alias("times"))
-    # a rare word's count enters both sums as one more factor, count + 1
-    joined = rare.join(counts, "word").groupBy("part", "nth").agg(F.sum("times").alias("more_known"), F.sum(F.col("times") * F.log10(F.col("c") + 1)).alias("more"))
-    all_rows = scored.drop("words", "times").join(joined, ["part", "nth"], "left")
-    more = F.coalesce("more", F.lit(0.0))
+            known, plus, total = [], [], []
+            for ids in batch.ids:
+                there = ids >= 0
+                n = np.where(there, model.counts[ids], 0) if len(model.counts) else np.zeros(len(ids))
+                own = model.classes(ids)
+                before = np.concatenate(([END], own[:-1]))
+                both = there & np.concatenate(([True], there[:-1]))
+                known.append(int(there.sum()))
+                plus.append(float(np.log10(n + 1).sum()))
+                total.append(float(model.log_chances(before[both], own[both], n[both]).sum()))
+            yield batch.drop(columns="ids").assign(known=known, plus=plus, total=total).astype({"doc_id": "Int64"})
+
+    def linked_words(batches):
+        for batch in batches:
+            b, n = batch.b.to_numpy(np.int64), batch.n.to_numpy(np.int64)
+            rare = (b < 0) | (b >= _least_id(model))
+            c = batch.nb.fillna(0).to_numpy(np.int64)
+            if len(model.counts):
+                c = np.where(rare, c, model.counts[np.where(rare, 0, b)])
+            total = n * model.log_chances(_filled(batch, model, "a"), _filled(batch, model, "b"), c)
+            yield pd.DataFrame({"part": batch["part"], "nth": batch["nth"], "known": np.where(rare & (b >= 0), n, 0), "plus": np.where(rare, n * np.log10(c + 1), 0.0), "total": total})
+
+    scored = trained.encoded.select("part", "nth", "doc_id", "held_out", "n_tokens", "ids").mapInPandas(indexed, "part int, nth long, doc_id long, held_out boolean, n_tokens long, known long, plus double, total double")
+    more = with_classes(trained.links, trained.assigned, model).select("part", "nth", "a", "b", "n", "ca", "cb", "nb").mapInPandas(linked_words, "part int, nth long, known long, plus double, total double")
+    more = more.groupBy("part", "nth").agg(*[F.sum(x).alias(f"more_{x}") for x in ("known", "plus", "total")])
+    all_rows = scored.join(more, ["part", "nth"], "left")
+    both = lambda x: F.col(x) + F.coalesce(f"more_{x}", F.lit(0))
     denominator = math.log10(model.n + model.v + 1)
     return all_rows.select(
         "doc_id",
         "held_out",
         "n_tokens",
-        (F.col("known") + F.coalesce("more_known", F.lit(0))).alias("n_known"),
+        both("known").alias("n_known"),
         F.lit(model.n).cast("long").alias("train_tokens"),
-        (F.col("plus") + more - F.col("n_tokens") * F.lit(denominator)).alias("base_score"),
-        (F.col("total") + more).alias("score"),
+        (both("plus") - F.col("n_tokens") * F.lit(denominator)).alias("base_score"),
+        (both("total") - F.col("n_tokens") * F.lit(denominator)).alias("score"),
     )

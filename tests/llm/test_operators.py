@@ -346,6 +346,26 @@ def test_model_beats_word_frequencies_on_held_out_texts(spark):
     assert sum(r.score for r in rows) > sum(r.base_score for r in rows)
 
 
+def test_every_training_word_gets_a_class_of_its_context(spark):
+    """Rare words too, of which only few have an index; classes and context tables grow with the words."""
+    rows = [(k, " ".join(f"{'ab'[side]}{(7 * k + j + side) % 400} {'xy'[side]}{(k + j) % 5}" for j in range(20) for side in (j % 2,))) for k in range(150)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    counts = brown.word_counts(docs).cache()
+    made = brown._train(docs, counts, brown.Scratch(spark, "test"), frequent=12, n_classes=6)
+    classes = made.assigned.collect()
+    assert len(made.model.words) <= 13 and len(classes) + len(made.model.words) == counts.count() > 200
+    assert brown.OTHER not in {r["class"] for r in classes} | set(made.model.of.tolist())
+    assert made.model.mass.sum() == made.model.n and made.model.other == 1.0
+    # scores are those of one model in memory that has an index for every word, given the same classes
+    whole = brown.score(docs, frequent=10**6, n_classes=6).collect()
+    few = brown.score(docs, frequent=12, n_classes=6).collect()
+    close = lambda x, y: abs(x - y) < 1e-6 * abs(y)
+    base = {r.doc_id: r for r in whole}
+    assert all(close(r.base_score, base[r.doc_id].base_score) and r.n_known == base[r.doc_id].n_known and close(r.score, base[r.doc_id].score) for r in few)
+    many = spark.createDataFrame([(None, " ".join(f"w{k}" for k in range(64_000)))], "doc_id bigint, text string")
+    assert brown.train(many, brown.word_counts(many).cache(), tolerance=10.0).n_classes == 40
+
+
 RUNS = {
     "op1": lambda d: packing.pack(d, WORD),
     "op2": lambda d: addressable.write_and_read(d, WORD),
