@@ -34,8 +34,9 @@ def run_full(graph: Graph, program: VertexProgram, iterations: int = 10, start:
         work.append(counted(fresh, i + 1))
         if converged is not None:
             move = with_values(state, program, i + first, value="a_").select("id", *[f"a_{v}" for v in program.values]).join(with_values(fresh, program, 1, value="b_"), "id")
-            far = move.agg(*[F.max(F.abs(F.col(f"a_{v}") - F.col(f"b_{v}"))).alias(v) for v in program.values]).head()
-            if all(x is not None and x <= converged for x in far):
+            # a vertex that gets its first value, or loses its value, has moved too
+            far = move.agg(*[F.max(F.when(F.isnull(f"a_{v}") != F.isnull(f"b_{v}"), F.lit(float("inf"))).otherwise(F.coalesce(F.abs(F.col(f"a_{v}") - F.col(f"b_{v}")), F.lit(0)).cast("double"))).alias(v) for v in program.values]).head()
+            if all(x is None or x <= converged for x in far):
                 kept.append(fresh)
                 break
         state = fresh
@@ -44,6 +45,11 @@ def run_full(graph: Graph, program: VertexProgram, iterations: int = 10, start:
     return Run(graph, program, len(kept) - 1, [lambda x=x: x for x in slim], store, work)
 
 
+def run_settled(graph: Graph, program: VertexProgram, start: DataFrame | None = None) -> Run:
+    """Minima and maxima until no value changes; as many iterations as there are vertices are enough for any of them."""
+    return run_full(graph, program, graph.vertices.count() + 1, start, converged=0)
+
+
 def push_changes(before: DataFrame, now: DataFrame, i: int, graph: Graph, program: VertexProgram, store: Store, name: str) -> DataFrame:
     """Iteration i + 1 from iterations i - 1 and i on one graph: differences along the edges of changed vertices."""
     old = with_values(before, program, i - 1, value="o_").select("id", *[f"o_{v}" for v in program.values])

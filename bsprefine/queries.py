@@ -16,7 +16,7 @@ from .graph import Batch, Graph, expand, symmetrise
 from .history import History, dependency_edges
 from .metrics import changed_by_iteration, history_rows
 from .operators import baselines, pull, triangles
-from .operators.full import run_delta, run_full, run_threshold
+from .operators.full import run_delta, run_full, run_settled, run_threshold
 from .operators.refine import diff_collections, hybrid, refine
 from .store import Store
 
@@ -202,6 +202,35 @@ register("q_sssp_multiset", O.path(O.TRADE, O.mutated(), _FIRST, 8))(_paths(pull
 register("q_bfs_refine", O.path(O.TRADE, O.mutated(), _FIRST, 6, unit=True))(_paths(lambda r, b: pull.refine_pull(r, b, shortcut=True), A.bfs, 6))
 
 
+def _settled(engine, program, prepare):
+    """Before and after the batch until nothing changes: refinement of the settled run, then more rounds where the batch
+    made paths longer. Without SQL: rounds over the whole graph up to a fixed point have no bound but its size."""
+
+    def query(spark, d):
+        edges = prepare(spark, d)
+        graph, batch = W.graph_and_batch(edges)
+        new = engine(run_settled(graph, program(_source(edges))), batch)
+        return run_settled(new.graph, new.program, new.state(new.iterations).select("id", *new.program.slots)).values()
+
+    return query
+
+
+_trade = lambda spark, d: _edges(spark, d, "trade")
+
+
+@register("q_sssp_full_settled")
+def sssp_full_settled(spark, d):
+    edges = _trade(spark, d)
+    graph, batch = W.graph_and_batch(edges)
+    return run_settled(graph.apply(batch), A.sssp(_source(edges))).values()
+
+
+register("q_sssp_refine_pull_settled")(_settled(pull.refine_pull, A.sssp, _trade))
+register("q_sssp_shortcut_settled")(_settled(lambda r, b: pull.refine_pull(r, b, shortcut=True), A.sssp, _trade))
+register("q_sssp_multiset_settled")(_settled(pull.refine_multiset, A.sssp, _trade))
+register("q_bfs_refine_settled")(_settled(lambda r, b: pull.refine_pull(r, b, shortcut=True), A.bfs, _trade))
+
+
 @register("q_sssp_monotone", O.path(O.TRADE, O.mutated(), _FIRST, 40))
 def sssp_monotone(spark, d):
     edges = _edges(spark, d, "trade")
@@ -233,6 +262,8 @@ def _symmetric(engine, program, t: int):
 _BOTH = f"SELECT src, dst, max(w) AS w FROM (SELECT src, dst, w FROM ({O.VISIT}) UNION ALL SELECT dst, src, w FROM ({O.VISIT})) GROUP BY ALL"
 register("q_components_refine", O.extreme(_BOTH, O.mutated(), 4, "min", "low"))(_symmetric(lambda r, b: pull.refine_pull(r, b, shortcut=True), A.components(), 4))
 register("q_maxreach_refine", O.extreme(_BOTH, O.mutated(), 3, "max", "high"))(_symmetric(pull.refine_multiset, A.maxreach(), 3))
+register("q_components_refine_settled")(_settled(lambda r, b: pull.refine_pull(r, b, shortcut=True), lambda _: A.components(), lambda spark, d: Store(spark, "sym").keep(symmetrise(_edges(spark, d, "visit")), "edges")))
+register("q_maxreach_refine_settled")(_settled(pull.refine_multiset, lambda _: A.maxreach(), lambda spark, d: Store(spark, "sym").keep(symmetrise(_edges(spark, d, "visit")), "edges")))
 
 
 # ---- triangles ------------------------------------------------------------------------------------------------------

@@ -216,3 +216,18 @@ def test_chooser(spark, graph):
 def test_engine_plans_have_no_product(spark, graph):
     plan = refine(run_full(graph, A.rank(), 2), batch(spark, [(1, 2, 3)])).values()._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+
+
+def test_paths_run_until_nothing_changes(spark):
+    """A vertex reached late has moved; a path that a batch makes longer needs more rounds than the first run had."""
+    from bsprefine.operators.full import run_settled
+
+    line = [(k, k + 1, 1) for k in range(4)] + [(0, 20, 1), (20, 21, 1), (21, 22, 1)]
+    g = Graph.of(literal(spark, line).cache())
+    change = Batch(literal(spark, [(22, 1, 1)]), literal(spark, [(0, 1, 1)]))
+    first = run_settled(g, A.bfs(0))
+    assert {r[0]: r[1] for r in first.values().collect()}[4] == 4
+    new = pull.refine_pull(first, change, shortcut=True)
+    last = run_settled(new.graph, new.program, new.state(new.iterations).select("id", *new.program.slots))
+    found = {r[0]: r[1] for r in last.values().collect()}
+    assert [found[k] for k in (0, 20, 22, 1, 4)] == [0, 1, 3, 4, 7]
