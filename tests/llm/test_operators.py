@@ -281,6 +281,17 @@ def test_syncmers_don_t_depend_on_context(spark):
     assert len(a & b) / len(a | b) > 0.9
 
 
+def test_syncmers_match_all_anchors_in_order(spark):
+    """Every anchor with its position, and swapped halves are not the same text."""
+    words = [f"o{k * k % 997}x{k}" for k in range(2000)]
+    one, swapped, inserted = " ".join(words), " ".join(words[1000:] + words[:1000]), " ".join(words[:700] + [f"new{k}" for k in range(50)] + words[700:])
+    rows = syncmers.fingerprints(spark.createDataFrame([(0, one), (1, swapped), (2, one), (3, inserted)], "doc_id bigint, text string")).orderBy("doc_id").collect()
+    assert 0.3 < rows[0].near_next < 0.4 and 0.9 < rows[2].near_next < 0.999
+    listed = rows[0].fingerprint.split("|")[0].split()
+    at = [int(x.split(":")[0]) for x in listed]
+    assert len(at) > 500 and at == sorted(set(at))
+
+
 @pytest.mark.parametrize("hot", [5000, 1])
 def test_substrings(docs, hot):
     split = [WORDS.findall(t or "") for t in TEXTS]
