@@ -292,6 +292,13 @@ def test_syncmers_match_all_anchors_in_order(spark):
     assert len(at) > 500 and at == sorted(set(at))
 
 
+def test_syncmers_compare_texts_on_both_sides_of_the_unit_switch(spark):
+    base = " ".join(f"w{k * 37 % 89}" for k in range(60))
+    rows = syncmers.fingerprints(spark.createDataFrame([(0, base[:149]), (1, base[:151]), (2, "")], "doc_id bigint, text string")).orderBy("doc_id").collect()
+    assert rows[0].near_next > 0.8 and rows[1].near_edited > 0.5 and rows[1].near_next == 0
+    assert set(rows[0].fingerprint.split("|")[1].split()) & set(rows[1].fingerprint.split("|")[1].split())
+
+
 @pytest.mark.parametrize("hot", [5000, 1])
 def test_substrings(docs, hot):
     split = [WORDS.findall(t or "") for t in TEXTS]
