@@ -384,6 +384,14 @@ def test_every_training_word_gets_a_class_of_its_context(spark):
     assert brown.train(many, brown.word_counts(many).cache(), tolerance=10.0).n_classes == 40
 
 
+def test_exchange_goes_on_until_both_halves_gain_little(spark):
+    texts = spark.createDataFrame([(None, " ".join(f"a{(k * j) % 17} b{(k + j) % 13}" for j in range(20))) for k in range(40)], "doc_id bigint, text string")
+    model = brown.train(texts, brown.word_counts(texts).cache(), n_classes=6)
+    assert model.turns >= 3 and len(model.likelihoods) == model.turns + 1
+    assert model.likelihoods[-1] - model.likelihoods[-3] < 0.01 * model.n
+    assert all(b - a >= 0.01 * model.n for a, b in zip(model.likelihoods[1:-3], model.likelihoods[3:-1]))
+
+
 RUNS = {
     "op1": lambda d: packing.pack(d, WORD),
     "op2": lambda d: addressable.write_and_read(d, WORD),
