@@ -20,17 +20,20 @@ from .common import enter, remember
 _LETTERS_AND_SIGNS = re.compile(r"([^\W\d_]+)([!-&(-/:-@\[-`{-~]+)")
 
 
-#: A stop or comma between a letter and a blank: a match of its own, so that a space before it changes no id.
-_LONE_SIGN = re.compile(r"[,.](?<=[^\W\d_][,.])(?=[ \n])")
-
-
-def _parts(text: str) -> list[str]:
-    """The text's parts between spaces, in lower case where the vocabulary's normalisation does no more than that."""
-    try:
-        text.encode("latin-1")
-        text = text.lower()
-    except UnicodeEncodeError:
-        pass
+#: A stop or comma between a letter and a blank: a match of its own, so that a space before it changes no id. Other
+#: letters than these may end in a mark once they are normalised, and the mark is one match with the sign.
+_LONE_SIGN = re.compile(r"[,.](?<=[A-Za-zÀ-ÖØ-öø-ÿ][,.])(?=[ \n])")
+
+
+def _parts(text: str, marks: tuple[str, ...]) -> list[str]:
+    """The text's parts between spaces, in lower case where the vocabulary's normalisation does no more than that and
+    no special token could come out of it."""
+    if not any(mark in text for mark in marks):
+        try:
+            text.encode("latin-1")
+            text = text.lower()
+        except UnicodeEncodeError:
+            pass
     return _LONE_SIGN.sub(r" \g<0>", text).replace("\n", " ").split(" ")
 
 
@@ -52,7 +55,11 @@ class WordCodes:
 
         self.codes = {"": b""}
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
+        added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        if any(" " in x or "\n" in x for x in added):
+            raise ValueError("a special token with white space inside")
+        #: How special tokens begin; the library finds them in any place of a text.
+        self.marks = tuple({x[:2] for x in added})
         self.most = most
         self.size = self.tokenizer.get_vocab_size()
         self.ends = np.zeros(self.size, bool)
@@ -114,7 +121,7 @@ class WordCodes:
         """The ids of each text, as bytes."""
         texts = list(texts)
         for at in range(0, len(texts), self.TEXTS):
-            split = list(map(_parts, texts[at : at + self.TEXTS]))
+            split = [_parts(text, self.marks) for text in texts[at : at + self.TEXTS]]
             if len(self.codes) > self.most:
                 self.codes = {"": b""}
             codes = self.codes
