@@ -28,38 +28,40 @@ from .common import Scratch, pick, small
 
 
 def spread(histogram: dict[int, int], limit: int) -> list[tuple[tuple[int, ...], int]]:
-    """Patterns (lengths in one pack, longest first) with the number of packs of each, shortest pack first."""
+    """Patterns (lengths in one pack, longest first) with the number of packs of each.
+
+    Longest lengths first, each into the packs that are shortest at that moment; a grown pack is open again at once. A
+    new pack is opened only when none has room; it is then the shortest that has, and takes what fits of that length.
+    """
     open_packs: dict[int, list[list]] = defaultdict(list)  # tokens in a pack -> [pattern, number of packs]
     fills: list[int] = []  # the keys of open_packs, ascending
+
+    def put(fill: int, pattern: tuple, count: int) -> None:
+        if fill not in open_packs:
+            bisect.insort(fills, fill)
+        open_packs[fill].append([pattern, count])
+
     for length in sorted(histogram, reverse=True):
         left = histogram[length]
-        grown: list[list] = []
         while left:
             if fills and fills[0] + length <= limit:
                 fill = fills[0]
-                pattern, count = open_packs[fill].pop()
-                if not open_packs[fill]:
-                    del open_packs[fill]
-                    fills.pop(0)
+                pattern, count = open_packs[fill][-1]
                 times = min(count, left)
-                if count > times:
-                    if fill not in open_packs:
-                        bisect.insort(fills, fill)
-                    open_packs[fill].append([pattern, count - times])
-                grown.append([pattern + (length,), times])
+                if times < count:
+                    open_packs[fill][-1][1] -= times
+                else:
+                    open_packs[fill].pop()
+                    if not open_packs[fill]:
+                        del open_packs[fill]
+                        fills.pop(0)
+                put(fill + length, pattern + (length,), times)
+                left -= times
             else:
-                # nothing has room: as many of this length as fit share a pack
-                each = max(1, min(limit // length, left))
+                each = min(limit // length, left)
                 times = left // each
-                grown.append([(length,) * each, times])
+                put(each * length, (length,) * each, times)
                 left -= times * each
-                continue
-            left -= times
-        for pattern, count in grown:
-            fill = sum(pattern)
-            if fill not in open_packs:
-                bisect.insort(fills, fill)
-            open_packs[fill].append([pattern, count])
     merged: dict[tuple[int, ...], int] = defaultdict(int)
     for packs in open_packs.values():
         for pattern, count in packs:
