@@ -8,6 +8,8 @@ import shutil
 import tempfile
 import uuid
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -90,8 +92,9 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def pick(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Only the id and the text (null: empty), whatever other columns there are."""
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    """Only the id, a whole number (an id that isn't one counts as null), and the text (null: empty), whatever other
+    columns there are."""
+    return docs.select(column(id_col).try_cast("long").alias("doc_id"), F.coalesce(column(text_col), F.lit("")).alias("text"))
 
 
 def words(text: Column) -> Column:
@@ -112,3 +115,90 @@ def small(side: DataFrame, narrow_source: DataFrame) -> DataFrame:
     """``side`` with a broadcast hint if ``narrow_source``, a kept table with at least as many rows, has few enough;
     otherwise as it is, for a shuffled join."""
     return F.broadcast(side) if narrow_source.count() <= BROADCAST_ROWS else side
+
+
+#: A key of more rows than this is joined by broadcasting its one row; there are at most HOT_KEYS such keys, since a
+#: key also needs the HOT_KEYS-th part of all rows.
+HOT_ROWS, HOT_KEYS = 2_000, 100_000
+
+
+def skew_join(big: DataFrame, side: DataFrame, keys: list[str], weight: str) -> DataFrame:
+    """Inner join with ``side``, a kept table with one row for each key and the number of rows that ``big`` has of it
+    (column ``weight``, not in the result). Rows of hot keys stay where they are; all others are shuffled."""
+    least = max(HOT_ROWS, (side.agg(F.sum(weight)).head()[0] or 0) // HOT_KEYS)
+    hot = side.where(F.col(weight) > least).drop(weight)
+    if hot.isEmpty():
+        return big.join(side.drop(weight), keys)
+    cold = big.join(F.broadcast(hot.select(*keys)), keys, "left_anti").join(side.where(F.col(weight) <= least).drop(weight), keys)
+    return big.join(F.broadcast(hot), keys).unionByName(cold)
+
+
+#: Most bits of a bitmap that tasks get: 32 MB.
+MOST_BITS = 1 << 28
+
+
+class Bitmap:
+    """Bits of 64-bit keys: what isn't in it is not among the keys; what is may be. Of bounded size for any number of
+    keys: with very many of them, it only lets more pass."""
+
+    def __init__(self, keys: DataFrame, column: str):
+        """``keys``: a kept table with different values in a long column."""
+        n = keys.count()
+        self.bits = min(MOST_BITS, max(1 << 16, 1 << (16 * n).bit_length()))
+        self.n = n
+        slot = F.col(column).bitwiseAND(F.lit(self.bits - 1)) + 1  # bucket numbers begin with 1
+        parts = keys.select(F.bitmap_bucket_number(slot).alias("bucket"), F.bitmap_bit_position(slot).alias("bit"))
+        parts = parts.groupBy("bucket").agg(F.bitmap_construct_agg("bit").alias("bits")).collect()  # 4 KB each, bits / 8 bytes in all
+        self.bytes = np.zeros(self.bits // 8, np.uint8)
+        for bucket, bits in parts:
+            own = np.frombuffer(bits, np.uint8)
+            at = (bucket - 1) * 4096
+            self.bytes[at : at + 4096] = own[: len(self.bytes) - at]
+        self.shared = keys.sparkSession.sparkContext.broadcast(self.bytes)
+
+    def tester(self):
+        """A function on arrays of keys, for tasks."""
+        shared, last = self.shared, np.int64(self.bits - 1)
+
+        def test(found: np.ndarray) -> np.ndarray:
+            slot = found.view(np.int64) & last
+            return (shared.value[slot >> 3] >> (slot & 7).astype(np.uint8)) & 1 == 1
+
+        return test
+
+
+def maybe(bitmap: Bitmap, key: Column) -> Column:
+    """Whether a long key may be among the bitmap's."""
+    test = bitmap.tester()
+
+    @F.pandas_udf("boolean")
+    def among(found: pd.Series) -> pd.Series:
+        return pd.Series(test(found.to_numpy(np.int64)))
+
+    return among(key)
+
+
+def whole_row(df: DataFrame) -> Column:
+    """All columns as one struct, so that a caller's names meet none of an operator's."""
+    return F.struct(*[F.col(_quoted(c)) for c in df.columns])
+
+
+def fields(row: str, columns: list[str], **new: Column) -> list[Column]:
+    """The columns of ``whole_row``, with new values for some of them."""
+    return [new.get(c, F.col(f"{row}.{_quoted(c)}")).alias(c) for c in columns]
+
+
+def _quoted(name: str) -> str:
+    return "`" + name.replace("`", "``") + "`"
+
+
+def column(name: str) -> Column:
+    """A top-level column, whatever signs its name has."""
+    return F.col(_quoted(name))
+
+
+def free_prefix(columns: list[str], base: str = "_x") -> str:
+    """A prefix that no column's name begins with."""
+    while any(c.lower().startswith(base) for c in columns):
+        base = "_" + base
+    return base

@@ -16,10 +16,10 @@ import hashlib
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, enter, pick, remember, small
+from .common import Scratch, column, enter, fields, pick, remember, skew_join, small, whole_row
 
 BANDS, ROWS = 32, 4
 #: Shingles that are hashed at once: one block of the signature matrix stays in the processor's cache.
@@ -122,15 +122,16 @@ BLOCK = 1024
 
 
 def block_links(rows: list[tuple], percent: int):
-    """Links across components between the first side (role 0) and the second side (role 1) of a block.
+    """Links across components between the first side (role 0) and the second side (role 1) of a block, one for each
+    pair of components.
 
-    rows: (role, id, component, shingles). Intersections are one product of two incidence matrices over the shingles
+    rows: (role, vertex, component, shingles); a vertex is (id, tag). Intersections are one product of two incidence matrices over the shingles
     that at least two documents of the block have.
     """
     docs: dict[int, tuple] = {}
     for _, doc, component, own in rows:
         docs[doc] = component, own
-    ids = np.array(list(docs))
+    ids = list(docs)
     if len(ids) < 2:
         return
     place = {d: k for k, d in enumerate(docs)}
@@ -157,22 +158,27 @@ def block_links(rows: list[tuple], percent: int):
         part[owner[lo:hi], column[lo:hi] - at] = 1
         both += part[first] @ part[second].T
     total = sizes[first][:, None] + sizes[second][None, :]
-    components = np.array([c for c, _ in docs.values()])
-    ok = (100 * both >= percent * (total - both)) & (components[first][:, None] != components[second][None, :])
-    for i, j in zip(*np.nonzero(ok)):
-        yield int(ids[first[i]]), int(ids[second[j]])
+    components = np.unique(np.array([c for c, _ in docs.values()]), return_inverse=True)[1]
+    i, j = np.nonzero((100 * both >= percent * (total - both)) & (components[first][:, None] != components[second][None, :]))
+    a, b = components[first[i]], components[second[j]]
+    for k in np.unique(np.minimum(a, b) * len(ids) + np.maximum(a, b), return_index=True)[1]:
+        yield int(ids[first[i[k]]][0]), int(ids[second[j[k]]][0])
 
 
 def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id, kept for each row.
 
-    A null text is empty; a document without words is linked with nothing. Rows of one doc_id are one vertex: they
-    share a component. A null doc_id is linked with nothing and its own component (null). Equal texts are linked.
+    A null text is empty; a document without words is linked with nothing. Rows of one doc_id are one vertex of the
+    components, with the links of each of its texts. A null doc_id is linked with nothing and its own component (null).
+    Equal texts are linked. An empty table gives no rows.
     """
     spark = docs.sparkSession
     scratch = Scratch(spark, "neardup")
     texts = pick(docs, id_col, text_col)
 
+    def digest_of(own: np.ndarray) -> bytes:
+        return hashlib.blake2b(own.tobytes(), digest_size=16).digest()
+
     def sign(batches):
         enter("hashes")
         for batch in batches:
@@ -180,33 +186,38 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
             for doc_id, text in zip(batch.doc_id.array, batch.text):
                 own = shingle_set(text, shingle)
                 full = len(own) and not pd.isna(doc_id)
-                out.append((doc_id, len(own), hashlib.blake2b(own.tobytes(), digest_size=16).digest() if full else None, band_keys(signature(own)) if full else None))
-            yield pd.DataFrame(out, columns=["doc_id", "n", "digest", "bands"]).astype({"doc_id": "Int64"})
+                digest = digest_of(own) if full else None
+                out.append((doc_id, len(own), digest, int.from_bytes(digest[:8], "little", signed=True) if full else 0, band_keys(signature(own)) if full else None))
+            yield pd.DataFrame(out, columns=["doc_id", "n", "digest", "tag", "bands"]).astype({"doc_id": "Int64"})
 
-    signed = scratch.keep(texts.mapInPandas(sign, "doc_id long, n long, digest binary, bands array<long>"), "signed", batch_rows=1000)
+    signed = scratch.keep(texts.mapInPandas(sign, "doc_id long, n long, digest binary, tag long, bands array<long>"), "signed", batch_rows=1000)
     full = signed.where("digest is not null")
-    reps = full.groupBy("digest").agg(F.min("doc_id").alias("rep"))
-    members = scratch.keep(full.select("doc_id", "digest").join(reps, "digest").select("doc_id", "rep").distinct(), "members")
-    own = full.join(members.where("doc_id = rep").select("doc_id").distinct(), "doc_id", "left_semi")
-    rows = own.select(F.explode("bands").alias("key"), F.col("doc_id").alias("rep")).distinct()
-    sizes = rows.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
-    rows = scratch.keep(rows.join(sizes, "key"), "buckets", "lz4")
+    # a set's first document stands for it; the tag tells apart the sets of an id that has several texts
+    reps = scratch.keep(full.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "reps", "lz4")
+    members = scratch.keep(skew_join(full.select("doc_id", "digest"), reps, ["digest"], "copies").select("doc_id", "rep").where("doc_id != rep").distinct(), "members")
+    own = full.join(reps.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"], "left_semi")
+    rows = own.select(F.explode("bands").alias("key"), F.col("doc_id").alias("rep"), "tag").distinct()
+    sizes = scratch.keep(rows.groupBy("key").agg(F.count("*").alias("size"), F.count("*").alias("weight")).where("size > 1"), "sizes", "lz4")
+    rows = scratch.keep(skew_join(rows, sizes, ["key"], "weight"), "buckets", "lz4")
 
     # the hub of a bucket is its document that meets most others in all of its buckets: near the middle of its group
-    fame = rows.groupBy("rep").agg(F.sum("size").alias("fame"))
-    rows = rows.join(fame, "rep")
-    hubs = rows.groupBy("key").agg(F.max(F.struct("fame", (-F.col("rep")).alias("minus"))).alias("x")).select("key", (-F.col("x.minus")).alias("hub"))
-    stars = scratch.keep(rows.select("key", "rep").join(hubs, "key").where("rep != hub").select("hub", "rep").distinct(), "stars", "lz4")
-    scratch.free("buckets")
+    fame = rows.groupBy("rep", "tag").agg(F.sum("size").alias("fame"))
+    rows = rows.join(fame, ["rep", "tag"])
+    hubs = rows.groupBy("key").agg(F.max(F.struct("fame", (-F.col("rep")).alias("minus"), "tag")).alias("x"), F.count("*").alias("weight"))
+    hubs = scratch.keep(hubs.select("key", (-F.col("x.minus")).alias("hub"), F.col("x.tag").alias("hub_tag"), "weight"), "hubs", "lz4")
+    stars = skew_join(rows.select("key", "rep", "tag"), hubs, ["key"], "weight").where("rep != hub or tag != hub_tag")
+    stars = scratch.keep(stars.select("hub", "hub_tag", "rep", "tag").distinct(), "stars", "lz4")
+    scratch.free("buckets", "sizes", "hubs", "reps")
 
     def sets(batches):
         enter("hashes")
         for batch in batches:
-            yield pd.DataFrame({"doc_id": batch.doc_id, "own": [shingle_set(t, shingle).tobytes() for t in batch.text]})
+            own = [shingle_set(t, shingle) for t in batch.text]
+            yield pd.DataFrame({"rep": batch.doc_id, "tag": [int.from_bytes(digest_of(x)[:8], "little", signed=True) for x in own], "own": [x.tobytes() for x in own]})
 
     ids = scratch.keep(stars.select(F.explode(F.array("hub", "rep")).alias("doc_id")).distinct(), "ids")
-    wanted = texts.join(small(ids, ids), "doc_id", "left_semi").mapInPandas(sets, "doc_id long, own binary")
-    wanted = scratch.keep(wanted.dropDuplicates(["doc_id"]), "sets", "lz4", batch_rows=500)
+    wanted = texts.join(small(ids, ids), "doc_id", "left_semi").mapInPandas(sets, "rep long, tag long, own binary")
+    wanted = scratch.keep(wanted.dropDuplicates(["rep", "tag"]), "sets", "lz4", batch_rows=500)
 
     def compare(batches):
         enter("compare")
@@ -218,26 +229,28 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
                 ok.append(100 * both >= percent * (len(p) + len(q) - both))
             yield batch.loc[ok, ["a", "b"]]
 
+    hub_of = lambda frame, *more: frame.select(F.col("rep").alias("hub"), F.col("tag").alias("hub_tag"), *more)
+    hub, rep = ["hub", "hub_tag"], ["rep", "tag"]
     n = F.length("own")
-    sized = wanted.select("doc_id", n.alias("n"))
-    near = stars.join(sized.select(F.col("doc_id").alias("hub"), F.col("n").alias("nh")), "hub").join(sized.select(F.col("doc_id").alias("rep"), "n"), "rep").where(100 * F.least("n", "nh") >= percent * F.greatest("n", "nh")).select("hub", "rep")
-    pairs = near.join(wanted.select(F.col("doc_id").alias("hub"), F.col("own").alias("x")), "hub").join(wanted.select(F.col("doc_id").alias("rep"), F.col("own").alias("y")), "rep")
+    near = stars.join(hub_of(wanted, n.alias("nh")), hub).join(wanted.select(*rep, n.alias("n")), rep)
+    near = near.where(100 * F.least("n", "nh") >= percent * F.greatest("n", "nh")).select(*hub, *rep)
+    pairs = near.join(hub_of(wanted, F.col("own").alias("x")), hub).join(wanted.select(*rep, F.col("own").alias("y")), rep)
     links = scratch.keep(pairs.select(F.col("hub").alias("a"), F.col("rep").alias("b"), "x", "y").mapInPandas(compare, "a long, b long"), "links", batch_rows=200)
-    links = links.unionByName(members.where("doc_id != rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b")))
+    links = links.where("a != b").unionByName(members.select(F.col("rep").alias("a"), F.col("doc_id").alias("b")))
     labels = components(links, scratch, "cc")
 
     # Groups of a hub that are in several components: documents outside the hub's component meet all of the group
     place = lambda v: labels.select(F.col("v").alias(v), F.col("component").alias(f"c_{v}"))
     placed = stars.join(place("rep"), "rep", "left").join(place("hub"), "hub", "left")
-    placed = scratch.keep(placed.select("hub", "rep", F.coalesce("c_rep", "rep").alias("c"), (F.coalesce("c_rep", "rep") != F.coalesce("c_hub", "hub")).alias("apart")), "placed", "lz4")
-    torn = placed.groupBy("hub").agg(F.count_if("apart").alias("outside"), F.count("*").alias("all")).where("outside > 0 and all > 1")
-    torn = torn.select("hub", F.ceil(F.col("outside") / BLOCK).cast("int").alias("firsts"), F.ceil(F.col("all") / BLOCK).cast("int").alias("seconds"))
-    left = placed.join(torn, "hub")
-    mine = lambda n: F.pmod(F.xxhash64("rep"), F.col(n)).cast("int")
+    placed = scratch.keep(placed.select(*hub, *rep, F.coalesce("c_rep", "rep").alias("c"), (F.coalesce("c_rep", "rep") != F.coalesce("c_hub", "hub")).alias("apart")), "placed", "lz4")
+    torn = placed.groupBy(*hub).agg(F.count_if("apart").alias("outside"), F.count("*").alias("all")).where("outside > 0 and all > 1")
+    torn = torn.select(*hub, F.ceil(F.col("outside") / BLOCK).cast("int").alias("firsts"), F.ceil(F.col("all") / BLOCK).cast("int").alias("seconds"))
+    left = placed.join(torn, hub)
+    mine = lambda n: F.pmod(F.xxhash64("rep", "tag"), F.col(n)).cast("int")
     each = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
-    first = left.where("apart").select("hub", mine("firsts").alias("i"), F.explode(each("seconds")).alias("j"), F.lit(0).alias("role"), "rep", "c")
-    second = left.select("hub", F.explode(each("firsts")).alias("i"), mine("seconds").alias("j"), F.lit(1).alias("role"), "rep", "c")
-    blocks = first.unionByName(second).join(wanted.select(F.col("doc_id").alias("rep"), "own"), "rep")
+    first = left.where("apart").select(*hub, mine("firsts").alias("i"), F.explode(each("seconds")).alias("j"), F.lit(0).alias("role"), *rep, "c")
+    second = left.select(*hub, F.explode(each("firsts")).alias("i"), mine("seconds").alias("j"), F.lit(1).alias("role"), *rep, "c")
+    blocks = first.unionByName(second).join(wanted, rep)
 
     def across(batches):
         """Rows arrive sorted by block."""
@@ -245,18 +258,19 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
         block, held = None, []
         for batch in batches:
             out: list[tuple] = []
-            for hub, i, j, role, rep, c, raw in zip(batch.hub.to_numpy(), batch.i.to_numpy(), batch.j.to_numpy(), batch.role.to_numpy(), batch.rep.to_numpy(), batch.c.to_numpy(), batch.own):
-                if (hub, i, j) != block:
+            names = ("hub", "hub_tag", "i", "j", "role", "rep", "tag", "c")
+            for *key, role, rep, tag, c, raw in zip(*[batch[x].to_numpy() for x in names], batch.own):
+                if key != block:
                     out += block_links(held, percent)
-                    block, held = (hub, i, j), []
-                held.append((role, rep, c, np.frombuffer(raw, np.uint64)))
+                    block, held = key, []
+                held.append((role, (rep, tag), c, np.frombuffer(raw, np.uint64)))
             if out:
                 yield pd.DataFrame(out, columns=["a", "b"])
         if out := list(block_links(held, percent)):
             yield pd.DataFrame(out, columns=["a", "b"])
 
-    more = scratch.keep(blocks.repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j").mapInPandas(across, "a long, b long"), "across", batch_rows=500)
-    scratch.free("sets", "placed")
+    more = scratch.keep(blocks.repartition(*hub, "i", "j").sortWithinPartitions(*hub, "i", "j").mapInPandas(across, "a long, b long"), "across", batch_rows=500)
+    scratch.free("sets", "placed", "stars")
     if not more.isEmpty():
         labels = components(links.unionByName(more), scratch, "cc-all")
     out = signed.select("doc_id", F.col("n").alias("n_shingles")).join(labels.select(F.col("v").alias("doc_id"), "component"), "doc_id", "left")
@@ -265,16 +279,18 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
 
 
 def keep_one(docs: DataFrame, shingle: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with one document of each component, that of the least id; all columns stay.
+    """``docs`` with one document of each group of near copies, that of the least id; all columns stay.
 
-    Of several rows of one id, the row of the least text stays. Rows with a null id all stay.
+    Where an id is null or stands for several rows, rows are numbered in the table's order instead and the first of
+    each group stays: a row goes only for a near copy of its text, never for its id. Rows without words all stay.
     """
     scratch = Scratch(docs.sparkSession, "keepone")
-    found = classes(docs, shingle, percent, id_col=id_col, text_col=text_col)
-    gone = scratch.keep(found.where("not kept").select(F.col("doc_id").alias("_gone")).distinct(), "gone")
-    left = docs.join(small(gone, gone), F.col(id_col).cast("long") == F.col("_gone"), "left_anti")
-    again = scratch.keep(docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("_id")).agg(F.count("*").alias("_n")).where("_n > 1"), "again")
-    if again.isEmpty():
-        return left
-    once = Window.partitionBy(id_col).orderBy(F.coalesce(F.col(text_col), F.lit("")))
-    return left.withColumn("_nth", F.row_number().over(once)).where(F.col(id_col).isNull() | (F.col("_nth") == 1)).select(*docs.columns)
+    own_id = column(id_col).try_cast("long")
+    rows = docs.select(own_id.alias("id"), whole_row(docs).alias("row"))
+    text = F.col("row").getField(text_col)
+    odd = docs.groupBy(own_id.alias("id")).agg(F.count("*").alias("n")).where("n > 1 or id is null")
+    if not odd.isEmpty():
+        rows = scratch.keep(rows.withColumn("id", F.monotonically_increasing_id()), "numbered")
+    found = classes(rows.select("id", text.alias("text")), shingle, percent, id_col="id")
+    gone = scratch.keep(found.where("not kept").select(F.col("doc_id").alias("id")), "gone")
+    return rows.join(small(gone, gone), "id", "left_anti").select(*fields("row", docs.columns))
