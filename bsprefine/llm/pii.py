@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import BLANKS, Scratch, pick, words
+from .common import BLANKS, Scratch, column, fields, pick, small, whole_row, words
 
 #: The base shapes, in the order in which spans are listed. Each matches what the contract's expression
 #: matches, leftmost and non-overlapping; a card needs 13 digits at least, so shorter runs aren't matched at all.
@@ -59,15 +59,33 @@ def _checker(kind: str):
     return lambda s: _valid(kind, s["value"])
 
 
-def _places(found: str, gaps: str, kind: Column) -> Column:
-    """Spans of the matches in column ``found``, between the pieces in column ``gaps``."""
-    total = lambda parts: F.aggregate(parts, F.lit(0), lambda a, x: a + F.length(x))
+def _span(found: str, sums: str, gaps: str, kind: str):
+    """Span i (from 0) of the matches in column ``found``, between the pieces in column ``gaps``. ``sums``: blocks of
+    lengths of gaps with their matches, and the sum before each, so that no span adds up all those before it."""
+    blocks, before, size = (F.col(f"{sums}.{x}") for x in ("blocks", "before", "size"))
 
     def span(i):
-        start = total(F.slice(gaps, F.lit(1), i)) + total(F.slice(found, F.lit(1), i - 1))
-        return F.struct(kind.alias("kind"), start.alias("start"), (start + F.length(F.element_at(found, i))).alias("end"), F.element_at(found, i).alias("value"))
+        block = F.floor(i / size).cast("int")
+        start = F.get(before, block) + F.aggregate(F.slice(F.get(blocks, block), F.lit(1), i - block * size), F.lit(0), lambda a, x: a + x) + F.length(F.get(gaps, i))
+        return F.struct(F.lit(kind).alias("kind"), start.alias("start"), (start + F.length(F.get(found, i))).alias("end"), F.get(found, i).alias("value"))
 
-    return F.when(F.size(found) > 0, F.transform(F.sequence(F.lit(1), F.size(found)), span)).otherwise(F.array().cast(SPAN))
+    return span
+
+
+def _with_sums(step: DataFrame) -> DataFrame:
+    """Columns ``_b_kind`` for ``_span``: lengths in blocks of about the square root of their number, and sums. Each
+    stage is a column of its own, which the next one names twice, so that it isn't evaluated inside a loop."""
+    m, g = (lambda k: F.col(f"_m_{k}")), (lambda k: F.col(f"_g_{k}"))
+    length = lambda k: F.transform(m(k), lambda x, i: F.length(x) + F.length(F.get(g(k), i)))
+    step = step.withColumns({f"_l_{k}": length(k) for k in KINDS})
+    size = lambda k: F.greatest(F.lit(1), F.ceil(F.sqrt(F.size(f"_l_{k}"))).cast("int"))
+    each = lambda k: F.sequence(F.lit(0), F.greatest(F.lit(1), F.ceil(F.size(f"_l_{k}") / size(k)).cast("int")) - 1)
+    blocks = lambda k: F.transform(each(k), lambda b: F.slice(f"_l_{k}", b * size(k) + 1, size(k)))
+    step = step.withColumns({f"_k_{k}": F.struct(blocks(k).alias("blocks"), size(k).alias("size")) for k in KINDS})
+    total = lambda part: F.aggregate(part, F.lit(0), lambda a, x: a + x)
+    sums = lambda k: F.transform(F.col(f"_k_{k}.blocks"), total)
+    before = lambda k: F.transform(F.col(f"_k_{k}.blocks"), lambda _, b: total(F.slice(sums(k), F.lit(1), b)))
+    return step.withColumns({f"_b_{k}": F.struct(F.col(f"_k_{k}.blocks"), before(k).alias("before"), F.col(f"_k_{k}.size")) for k in KINDS})
 
 
 def base_spans(docs: DataFrame, name: str = "_base") -> DataFrame:
@@ -78,7 +96,9 @@ def base_spans(docs: DataFrame, name: str = "_base") -> DataFrame:
     own = list(docs.columns)
     step = docs.withColumns({f"_m_{k}": F.when(hint[k], F.regexp_extract_all("text", F.lit(p), F.lit(0))).otherwise(none) for k, p in KINDS.items()})
     step = step.withColumns({f"_g_{k}": F.when(F.size(f"_m_{k}") > 0, F.split("text", p, -1)).otherwise(none) for k, p in KINDS.items()})
-    step = step.withColumns({f"_s_{k}": F.filter(_places(f"_m_{k}", f"_g_{k}", F.lit(k)), _checker(k)) for k in KINDS})
+    step = _with_sums(step)
+    places = lambda k: F.when(F.size(f"_m_{k}") > 0, F.transform(F.sequence(F.lit(0), F.size(f"_m_{k}") - 1), _span(f"_m_{k}", f"_b_{k}", f"_g_{k}", k))).otherwise(F.array().cast(SPAN))
+    step = step.withColumns({f"_s_{k}": F.filter(places(k), _checker(k)) for k in KINDS})
     return step.select(*own, F.concat(*[F.col(f"_s_{k}") for k in KINDS]).alias(name))
 
 
@@ -118,26 +138,31 @@ def bootstrap(seen: DataFrame, scratch: Scratch, rounds: int = 3, support: int =
     return scores.where(F.col("score") >= confidence)
 
 
-def find(docs: DataFrame, rounds: int = 3, support: int = 3, confidence: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """k1, k2, doc_id, base (spans), spans (base and added ones, by kind as listed, then start) of each row.
-
-    A null or empty text has no spans. k1 (the id) and k2 (a hash of the text) name the row; equal rows get equal
-    spans. Added spans never overlap a base span.
-    """
-    scratch = Scratch(docs.sparkSession, "pii")
-    keyed = pick(docs, id_col, text_col).select(F.coalesce("doc_id", F.lit(-(2**63))).alias("k1"), F.xxhash64("text").alias("k2"), "doc_id", "text")
+def _search(keyed: DataFrame, carried: str, scratch: Scratch, rounds: int, support: int, confidence: float) -> DataFrame:
+    """k1, k2, the carried column, base, spans of each row of ``keyed`` (k1, k2, text, the carried column)."""
     with_base = base_spans(keyed)
     seen_of = occurrences(with_base)
-    base = scratch.keep(with_base.select("k1", "k2", "doc_id", "_base"), "base")
+    base = scratch.keep(with_base.select("k1", "k2", carried, "_base"), "base")
     seen = scratch.keep(seen_of, "seen")
     scores = bootstrap(seen, scratch, rounds, support, confidence)
     best = scores.groupBy("value").agg(F.max(F.struct("score", "kind")).alias("best")).select("value", F.col("best.kind").alias("_kind"))
     fresh = seen.where("kind is null").drop("kind").join(best, "value")
     added = fresh.groupBy("k1", "k2").agg(F.collect_set(F.struct(F.col("_kind").alias("kind"), "start", "end", "value")).alias("_added"))
+    added = scratch.keep(added, "added")
     order = F.array(*map(F.lit, KINDS))
     ranked = lambda s: F.struct(F.array_position(order, s["kind"]).alias("k"), s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind"), s["value"].alias("value"))
     merged = F.when(F.col("_added").isNull(), F.col("_base")).otherwise(F.transform(F.array_sort(F.transform(F.concat("_base", "_added"), ranked)), lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end"), s["value"].alias("value"))))
-    return base.join(added, ["k1", "k2"], "left").select("k1", "k2", "doc_id", F.col("_base").alias("base"), merged.alias("spans"))
+    return base.join(small(added, added), ["k1", "k2"], "left").select("k1", "k2", carried, F.col("_base").alias("base"), merged.alias("spans"))
+
+
+def find(docs: DataFrame, rounds: int = 3, support: int = 3, confidence: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """k1, k2, doc_id, base (spans), spans (base and added ones, by kind as listed, then start) of each row.
+
+    A null or empty text has no spans. k1 (the id) and k2 (a hash of the text) name the row; equal rows get equal
+    spans. Added spans never overlap a base span. An empty table gives no rows.
+    """
+    keyed = pick(docs, id_col, text_col).select(F.coalesce("doc_id", F.lit(-(2**63))).alias("k1"), F.xxhash64("text").alias("k2"), "doc_id", "text")
+    return _search(keyed, "doc_id", Scratch(docs.sparkSession, "pii"), rounds, support, confidence)
 
 
 def listed(spans: Column) -> Column:
@@ -145,19 +170,19 @@ def listed(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
-def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def redact(docs: DataFrame, rounds: int = 3, support: int = 3, confidence: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with each span replaced by its kind in brackets; of overlapping spans the first from the left goes.
 
-    All rows and columns stay; a null text stays null.
+    All rows and columns stay; a null text stays null. Rows of one id, or without one, are told apart by their texts;
+    equal rows change alike. An empty table stays empty.
     """
-    found = find(docs, id_col=id_col, text_col=text_col).where(F.size("spans") > 0).groupBy("k1", "k2").agg(F.first("spans").alias("spans"))
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = docs.select(F.struct(*docs.columns).alias("_row"), F.coalesce(F.col(id_col).cast("long"), F.lit(-(2**63))).alias("k1"), F.xxhash64(text).alias("k2"))
+    text = F.coalesce(column(text_col), F.lit(""))
+    keyed = docs.select(whole_row(docs).alias("row"), F.coalesce(column(id_col).try_cast("long"), F.lit(-(2**63))).alias("k1"), F.xxhash64(text).alias("k2"), text.alias("text"))
+    found = _search(keyed, "row", Scratch(docs.sparkSession, "pii"), rounds, support, confidence)
     by_start = F.array_sort(F.transform("spans", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind"))))
-    joined = keyed.join(found.select("k1", "k2", by_start.alias("_spans")), ["k1", "k2"], "left")
-    whole = F.col(f"_row.`{text_col}`")
+    found = found.select("row", by_start.alias("spans"))
+    whole = F.col("row").getField(text_col)
     begin = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     step = lambda a, s: F.when(s["start"] < a["at"], a).otherwise(F.struct(s["end"].alias("at"), F.concat(a["out"], F.substring(whole, a["at"] + 1, s["start"] - a["at"]), F.lit("["), F.upper(s["kind"]), F.lit("]")).alias("out")))
-    rebuilt = F.aggregate("_spans", begin, step, lambda a: F.concat(a["out"], F.substring(whole, a["at"] + 1, F.length(whole))))
-    new = F.when(F.col("_spans").isNull(), whole).otherwise(rebuilt)
-    return joined.select(*[(new if c == text_col else F.col(f"_row.`{c}`")).alias(c) for c in docs.columns])
+    rebuilt = F.aggregate("spans", begin, step, lambda a: F.concat(a["out"], F.substring(whole, a["at"] + 1, F.length(whole))))
+    return found.select(*fields("row", docs.columns, **{text_col: F.when(F.size("spans") == 0, whole).otherwise(rebuilt)}))
