@@ -18,7 +18,6 @@ A token's probability mixes class transition times word emission with the add-on
 from __future__ import annotations
 
 import copy
-import itertools
 import math
 import zlib
 from collections import Counter
@@ -131,7 +130,8 @@ class Model:
 
 
 def encode(texts: DataFrame, model: Model, scratch: Scratch) -> DataFrame:
-    """Each text's tokens as indices (-1: none), and its words without one in their order."""
+    """Each text's tokens as indices (-1: none; little-endian 32-bit integers), and its words without one in their order,
+    each with a space after it, which no word has."""
 
     def run(batches):
         nth = TaskContext.get().partitionId() << 40
@@ -140,11 +140,15 @@ def encode(texts: DataFrame, model: Model, scratch: Scratch) -> DataFrame:
             for doc_id, text in zip(batch.doc_id.array, batch.text):
                 parts = tokens(text)
                 ids = model.ids(parts)
-                out.append((nth, doc_id, held_out(doc_id), ids, [parts[k] for k in np.flatnonzero(ids < 0).tolist()]))
+                out.append((nth, doc_id, held_out(doc_id), ids.astype("<i4").tobytes(), b"".join([parts[k] + b" " for k in np.flatnonzero(ids < 0).tolist()])))
                 nth += 1
             yield pd.DataFrame(out, columns=["nth", "doc_id", "held_out", "ids", "rare"]).astype({"doc_id": "Int64"})
 
-    return scratch.keep(texts.mapInPandas(run, "nth long, doc_id long, held_out boolean, ids array<int>, rare array<binary>"), "encoded", batch_rows=BATCH)
+    return scratch.keep(texts.mapInPandas(run, "nth long, doc_id long, held_out boolean, ids binary, rare binary"), "encoded", batch_rows=BATCH)
+
+
+def indices(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, "<i4")
 
 
 def pack(values: np.ndarray, kind: str) -> bytes:
@@ -209,8 +213,8 @@ def bigrams(encoded: DataFrame, model: Model, scratch: Scratch) -> DataFrame:
 
         for batch in batches:
             for ids in batch.ids:
-                held.append(ids)
-                size += len(ids)
+                held.append(indices(ids))
+                size += len(held[-1])
                 if size >= CHUNK:
                     yield flush()
                     held, size = [], 0
@@ -360,14 +364,14 @@ def rare_tokens(encoded: DataFrame, model: Model, pairs: np.ndarray, scratch: Sc
 
     def spread(batches):
         for batch in (large.iloc[k : k + BATCH] for large in batches for k in range(0, len(large), BATCH)):
-            sizes = batch.ids.map(len).to_numpy()
-            ids, ends = np.concatenate(batch.ids.to_numpy()), np.cumsum(sizes)
+            sizes = batch.ids.map(len).to_numpy() // 4
+            ids, ends = indices(b"".join(batch.ids)), np.cumsum(sizes)
             text, rare = np.repeat(np.arange(len(sizes)), sizes), np.flatnonzero(ids < 0)
             own, starts = text[rare], ends - sizes
             before = np.where(rare == starts[own], END, model.classes(ids[rare - 1]))
             after = np.where(rare + 1 == ends[own], 0, ids[(rare + 1) % len(ids)] + 1)
             context = before.astype(np.int64) * 2**32 + after.astype(np.int64) * 2 + batch.held_out.to_numpy(bool)[own]
-            yield pd.DataFrame({"word": list(itertools.chain.from_iterable(batch.rare)), "nth": batch.nth.to_numpy()[own], "at": (rare - starts[own]).astype(np.int32), "context": context})
+            yield pd.DataFrame({"word": b"".join(batch.rare).split(b" ")[:-1], "nth": batch.nth.to_numpy()[own], "at": (rare - starts[own]).astype(np.int32), "context": context})
 
     def resolve(batches):
         """Rows arrive sorted by word, a word's rows from training texts first."""
@@ -401,7 +405,7 @@ def rare_tokens(encoded: DataFrame, model: Model, pairs: np.ndarray, scratch: Sc
         if held is not None:
             yield settled(held)
 
-    found = encoded.where(F.size("rare") > 0).select("nth", "held_out", "ids", "rare").mapInPandas(spread, "word binary, nth long, at int, context long")
+    found = encoded.where(F.octet_length("rare") > 0).select("nth", "held_out", "ids", "rare").mapInPandas(spread, "word binary, nth long, at int, context long")
     found = found.repartition("word").sortWithinPartitions("word", F.col("context").bitwiseAND(1))
     return scratch.keep(found.mapInPandas(resolve, "nth long, at int, c long, class int, context long"), "resolved", "lz4")
 
@@ -494,7 +498,7 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **opt
     def indexed(batches):
         for batch in batches:
             out = []
-            for ids in batch.ids:
+            for ids in map(indices, batch.ids):
                 there = ids >= 0
                 n = np.where(there, model.counts[ids], 0) if len(model.counts) else np.zeros(len(ids), np.int64)
                 own = model.classes(ids)
