@@ -19,37 +19,73 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, column, enter, fields, pick, remember, skew_join, small, whole_row
+from .common import BLANKS, Scratch, column, enter, fields, pick, skew_join, small, whole_row
 
 BANDS, ROWS = 32, 4
 #: Shingles that are hashed at once: one block of the signature matrix stays in the processor's cache.
 _BLOCK = 2048
 
 
-class _WordHashes(dict):
-    def __missing__(self, word: bytes) -> int:
-        value = int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little")
-        if len(self) >= 300_000:
-            self.clear()
-        self[word] = value
-        return value
+def mix64(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
 
+def _of_bytes() -> np.ndarray:
+    """A 64-bit number for each byte; 0 for the six blanks."""
+    rows = [hashlib.blake2b(bytes([k]), digest_size=8).digest() for k in range(256)]
+    out = np.frombuffer(b"".join(rows), "<u8").copy()
+    out[[ord(x) for x in BLANKS]] = 0
+    return out
 
-_hashes = _WordHashes()
-remember("hashes", _hashes.clear)
+
+_OF_BYTE = _of_bytes()
+_IN_WORD = _OF_BYTE != 0
+#: An odd number, and its inverse modulo 2^64.
+_BASE = 0xD6E8FEB86659FD93
+_INVERSE = pow(_BASE, -1, 2**64)
+#: Bytes of a text that are hashed at once.
+_PART = 1 << 20
+_powers: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+
+
+def _powers_to(n: int) -> list[np.ndarray]:
+    """Powers of the base and of its inverse, at least ``n`` of each."""
+    while len(_powers[0]) < n:
+        for k, base in enumerate((_BASE, _INVERSE)):
+            _powers[k] = np.concatenate((_powers[k], _powers[k] * np.uint64(pow(base, len(_powers[k]), 2**64))))
+    return _powers
+
+
+def _hashes_of(raw: bytes) -> np.ndarray:
+    own = np.frombuffer(raw, np.uint8)
+    edges = np.flatnonzero(np.diff(_IN_WORD[own], prepend=False, append=False))
+    if not len(edges):
+        return np.empty(0, np.uint64)
+    starts, ends = edges[::2], edges[1::2]
+    up, down = _powers_to(len(own) + 1)
+    sums = np.zeros(len(own) + 1, np.uint64)
+    np.cumsum(_OF_BYTE[own] * up[: len(own)], out=sums[1:])
+    # the sum of byte numbers times powers of their places in the word, then its length
+    return mix64((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64))
 
 
 def word_hashes(text: str, lower: bool) -> np.ndarray:
     """64-bit hashes of the words. Bytes are split at the six ASCII blanks and lower-cased in A-Z only."""
     raw = text.encode("utf-8", "surrogatepass")
-    parts = (raw.lower() if lower else raw).split()
-    return np.fromiter(map(_hashes.__getitem__, parts), np.uint64, len(parts))
-
-
-def mix64(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return x ^ (x >> np.uint64(31))
+    if lower:
+        raw = raw.lower()
+    if len(raw) <= _PART:
+        return _hashes_of(raw)
+    parts, at = [], 0
+    while at < len(raw):
+        end = at + _PART
+        while end < len(raw) and _IN_WORD[raw[end]]:
+            end += 1
+        parts.append(_hashes_of(raw[at:end]))
+        at = end
+    return np.concatenate(parts)
 
 
 def rolling(hashes: np.ndarray, size: int) -> np.ndarray:

@@ -8,6 +8,10 @@ it are a segment; the segments of an anchor form a shard. A shard's distinct seg
 occurrence counts; the segments are streamed through it for matching statistics (longest suffix that occurs twice or
 more), and every stretch of at least ``window`` words is marked.
 
+Texts are read where they lie: the anchors that occur again reach all tasks as a bitmap of bounded size, which lets a
+few others pass (or, for a very large corpus, many); such segments are alone in their shards and end there. Only texts
+that may lose words meet their spans in a shuffle, once.
+
 Equal segments are one before they reach a shard, so copies of a document add to a count and not to a shard. An anchor
 with more than ``hot`` different segments would still make a large shard. The windows of its segments are counted by
 their own hashes instead, combined before they are shuffled: the exact way for passages that a large part of the corpus
@@ -23,7 +27,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, enter, pick, small
+from .common import Bitmap, Scratch, column, enter, fields, maybe, pick, skew_join, small, whole_row
 from .neardup import rolling, word_hashes
 
 GRAM = 5
@@ -110,59 +114,91 @@ class SuffixAutomaton:
             yield first, end
 
 
-def anchors(hashes: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Hash and position of each chosen anchor, and the first and last start of the windows that chose it."""
-    grams = rolling(hashes, GRAM)
-    width = window - GRAM + 1
+def _sliding(values: np.ndarray, width: int, best) -> np.ndarray:
+    """The best of each ``width`` values in a row, by twice as many at a time."""
+    reach = 1
+    while reach < width:
+        step = min(reach, width - reach)
+        values = best(values[:-step], values[step:])
+        reach += step
+    return values
+
+
+def anchors(hashes: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The anchors of a text's windows, one for each run of windows with the same, and the first and last start of the
+    windows of the run."""
+    grams, width = rolling(hashes, GRAM), window - GRAM + 1
     if len(grams) < width:
         none = np.empty(0, np.int64)
-        return none.view(np.uint64), none, none, none
-    chosen = np.lib.stride_tricks.sliding_window_view(grams, width).argmin(axis=1) + np.arange(len(grams) - width + 1)
-    first = np.flatnonzero(np.diff(chosen, prepend=-1))
-    last = np.append(first[1:], len(chosen)) - 1
-    at = chosen[first]
-    return grams[at], at, first, last
+        return none.view(np.uint64), none, none
+    least = _sliding(grams, width, np.minimum)
+    first = np.flatnonzero(np.concatenate(([True], least[1:] != least[:-1])))
+    return least[first], first, np.append(first[1:], len(least)) - 1
+
+
+def occurrences(hashes: np.ndarray, window: int) -> np.ndarray:
+    """The five-word hashes that are the anchor of a window, each as often as it stands in such a place: two equal
+    windows count twice, in one run too."""
+    grams, width = rolling(hashes, GRAM), window - GRAM + 1
+    if len(grams) < width:
+        return np.empty(0, np.uint64)
+    edge = np.zeros(width - 1, np.uint64)
+    least = np.concatenate((edge, _sliding(grams, width, np.minimum), edge))
+    return grams[_sliding(least, width, np.maximum) == grams]
 
 
 def _key() -> list[Column]:
     return [F.coalesce("doc_id", F.lit(-(2**63))).alias("k1"), F.xxhash64("text").alias("k2")]
 
 
+#: Anchors that are counted before they leave a task.
+COUNTED = 2_000_000
+
+
 def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) -> DataFrame:
     """(k1, k2, spans): word ranges to remove of each text that has any; docs: doc_id, text. Key: id and text hash."""
 
-    def choose(batches):
+    def count(batches):
         enter("hashes")
+        held, size = [], 0
+
+        def frame():
+            own, n = np.unique(np.concatenate(held), return_counts=True)
+            return pd.DataFrame({"anchor": own.view(np.int64), "n": n})
+
         for batch in batches:
-            parts: list[tuple] = []
-            for a, b, text in zip(batch.k1, batch.k2, batch.text):
-                own, _, first, last = anchors(word_hashes(text, lower=False), window)
-                if len(own):
-                    parts.append((own.view(np.int64), np.full(len(own), a), np.full(len(own), b), first.astype(np.int32), (last + window).astype(np.int32)))
-            if parts:
-                yield pd.DataFrame(dict(zip(("anchor", "k1", "k2", "first", "end"), map(np.concatenate, zip(*parts)))))
+            for text in batch.text:
+                own = occurrences(word_hashes(text, lower=False), window)
+                held.append(own)
+                size += len(own)
+            if size >= COUNTED:
+                yield frame()
+                held, size = [], 0
+        if size:
+            yield frame()
 
     keyed = docs.select(*_key(), "text")
-    chosen = scratch.keep(keyed.mapInPandas(choose, "anchor long, k1 long, k2 long, first int, end int"), "anchors", "lz4", batch_rows=1000)
-    often = chosen.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1")
-    of_text = chosen.join(often, "anchor").groupBy("k1", "k2").agg(F.collect_set(F.struct("anchor", "first", "end")).alias("own"))
-    of_text = of_text.select("k1", "k2", F.col("own.anchor").alias("anchor"), F.col("own.first").alias("first"), F.col("own.end").alias("end"))
-    of_text = scratch.keep(of_text, "of_text", "lz4")
-    scratch.free("anchors")
+    often = docs.select("text").mapInPandas(count, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1").select("anchor")
+    again = Bitmap(scratch.keep(often, "often", "lz4", batch_rows=1000), "anchor")
+    test = again.tester()
 
     def cut(batches):
         """Segments of the anchors that occur again."""
-        enter("segments")
+        enter("hashes")
         for batch in batches:
             out = []
-            for a, b, text, own, first, end in zip(batch.k1, batch.k2, batch.text, batch.anchor, batch["first"], batch.end):
+            for a, b, text in zip(batch.k1, batch.k2, batch.text):
+                own, first, last = anchors(word_hashes(text, lower=False), window)
+                at = np.flatnonzero(test(own)) if len(own) else own
+                if not len(at):
+                    continue
                 parts = text.encode("utf-8", "surrogatepass").split()
-                out += [(a, b, lo, anchor, b" ".join(parts[lo:hi])) for anchor, lo, hi in zip(own.tolist(), first.tolist(), end.tolist())]
-            yield pd.DataFrame(out, columns=["k1", "k2", "start", "anchor", "segment"])
+                out += [(a, b, lo, anchor, b" ".join(parts[lo:hi])) for anchor, lo, hi in zip(own[at].view(np.int64).tolist(), first[at].tolist(), (last[at] + window).tolist())]
+            if out:
+                yield pd.DataFrame(out, columns=["k1", "k2", "start", "anchor", "segment"])
 
-    pieces = keyed.join(of_text, ["k1", "k2"]).mapInPandas(cut, "k1 long, k2 long, start int, anchor long, segment binary")
+    pieces = keyed.mapInPandas(cut, "k1 long, k2 long, start int, anchor long, segment binary")
     pieces = scratch.keep(pieces.withColumn("seg", F.xxhash64("segment")), "pieces", "lz4", batch_rows=1000)
-    scratch.free("of_text")
     distinct = scratch.keep(pieces.groupBy("anchor", "seg", "segment").agg(F.count("*").alias("times")), "distinct", "lz4")
     large = scratch.keep(distinct.groupBy("anchor").agg(F.count("*").alias("n")).where(F.col("n") > hot).select("anchor"), "large")
 
@@ -178,9 +214,9 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
                     shard, rows = anchor, []
                 rows.append((seg, segment, times))
             if out:
-                yield pd.DataFrame(out, columns=["anchor", "seg", "first", "end"])
+                yield pd.DataFrame(out, columns=["anchor", "seg", "times", "first", "end"])
         if out := list(_shard(shard, rows, window)):
-            yield pd.DataFrame(out, columns=["anchor", "seg", "first", "end"])
+            yield pd.DataFrame(out, columns=["anchor", "seg", "times", "first", "end"])
 
     def windows(batches):
         for batch in batches:
@@ -191,32 +227,43 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
             yield pd.DataFrame(out, columns=["anchor", "seg", "first", "times", "digest"])
 
     cool = distinct.join(small(large, large), "anchor", "left_anti")
-    found = cool.repartition("anchor").sortWithinPartitions("anchor").mapInPandas(stream, "anchor long, seg long, first int, end int")
+    found = cool.repartition("anchor").sortWithinPartitions("anchor").mapInPandas(stream, "anchor long, seg long, times long, first int, end int")
     split = scratch.keep(distinct.join(small(large, large), "anchor", "left_semi").mapInPandas(windows, "anchor long, seg long, first int, times long, digest binary"), "windows", "lz4")
     twice = split.groupBy("digest").agg(F.sum("times").alias("n")).where("n > 1").select("digest")
-    found = found.unionByName(split.join(twice, "digest").select("anchor", "seg", "first", (F.col("first") + window).alias("end")))
-    found = found.groupBy("anchor", "seg").agg(F.collect_set(F.struct("first", "end")).alias("found"))
-    spans = pieces.select("k1", "k2", "start", "anchor", "seg").join(found, ["anchor", "seg"])
+    found = found.unionByName(split.join(twice, "digest").select("anchor", "seg", "times", "first", (F.col("first") + window).alias("end")))
+    found = found.groupBy("anchor", "seg").agg(F.collect_set(F.struct("first", "end")).alias("found"), F.max("times").alias("times"))
+    found = scratch.keep(found, "found", "lz4")
+    spans = skew_join(pieces.select("k1", "k2", "start", "anchor", "seg"), found, ["anchor", "seg"], "times")
     moved = F.transform("found", lambda x: F.struct((x["first"] + F.col("start")).alias("first"), (x["end"] + F.col("start")).alias("end")))
     spans = spans.select("k1", "k2", moved.alias("moved")).groupBy("k1", "k2").agg(F.sort_array(F.flatten(F.collect_set("moved"))).alias("spans"))
     spans = scratch.keep(spans, "spans", "lz4")
-    scratch.free("pieces", "distinct", "windows", "large")
+    scratch.free("often", "pieces", "distinct", "windows", "large", "found")
     return spans
 
 
 def _shard(anchor, rows: list[tuple], window: int):
     """Spans within the segments of one shard. rows: hash, segment and its number of occurrences."""
-    if len(rows) == 1 and rows[0][2] < 2:
-        return
     split = [segment.split() for _, segment, _ in rows]
-    if len(rows) > 1:
+    alone = len(rows) == 1
+    # a window that stands twice in one segment repeats all its words there
+    if alone and (rows[0][2] > 1 or len(set(split[0])) > len(split[0]) - window):
+        if rows[0][2] > 1:
+            yield anchor, rows[0][0], rows[0][2], 0, len(split[0])
+        return
+    if rows:
         automaton = SuffixAutomaton()
         for parts, (_, _, times) in zip(split, rows):
             automaton.add(parts, int(times))
         automaton.finish()
     for parts, (seg, _, times) in zip(split, rows):
         for first, end in [(0, len(parts))] if times > 1 else automaton.repeats(parts, window):
-            yield anchor, seg, first, end
+            yield anchor, seg, times, first, end
+
+
+def touched(spans: DataFrame, scratch: Scratch) -> Column:
+    """Whether a text (k1, k2) may have spans; if not, it needn't move to them."""
+    keys = scratch.keep(spans.select(F.xxhash64("k1", "k2").alias("h")).distinct(), "touched")
+    return maybe(Bitmap(keys, "h"), F.xxhash64("k1", "k2"))
 
 
 def deduplicate(docs: DataFrame, window: int = 35, hot: int = 5000, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
@@ -226,11 +273,10 @@ def deduplicate(docs: DataFrame, window: int = 35, hot: int = 5000, id_col: str
     occurrences of each other. Texts shorter than a window stay. ``kept_text`` keeps the text's own white space around
     the kept words, and is null for a null text.
     """
-    spark = docs.sparkSession
-    scratch = Scratch(spark, "substrings")
+    scratch = Scratch(docs.sparkSession, "substrings")
     texts = pick(docs, id_col, text_col)
     spans = repeated_spans(texts, scratch, window, hot)
-    joined = texts.select(*_key(), "doc_id", "text").join(spans, ["k1", "k2"], "left").select("doc_id", "text", "spans")
+    marked = texts.select(*_key(), "doc_id", "text").withColumn("touched", touched(spans, scratch))
 
     def remove(batches):
         for batch in batches:
@@ -241,7 +287,10 @@ def deduplicate(docs: DataFrame, window: int = 35, hot: int = 5000, id_col: str
                 out.append((doc_id, len(parts), len(parts) - len(kept), hashlib.sha256(b" ".join(kept)).hexdigest()) + ((text if own is None else cut_text(text, own),) if with_text else ()))
             yield pd.DataFrame(out, columns=["doc_id", "n_words", "n_removed", "kept_sha256"] + ["kept_text"] * with_text).astype({"doc_id": "Int64"})
 
-    return joined.mapInPandas(remove, "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text)
+    schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
+    stays = marked.where("not touched").select("doc_id", "text", F.lit(None).cast(spans.schema["spans"].dataType).alias("spans"))
+    meets = marked.where("touched").join(spans, ["k1", "k2"], "left").select("doc_id", "text", "spans")
+    return stays.mapInPandas(remove, schema).unionByName(meets.mapInPandas(remove, schema))
 
 
 def _mask(spans, n: int) -> np.ndarray:
@@ -273,18 +322,21 @@ def cut_text(text: str, spans) -> str:
 
 
 def clean(docs: DataFrame, window: int = 50, hot: int = 5000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with the repeated passages cut from their texts; all columns and rows stay."""
+    """``docs`` with the repeated passages cut from their texts; all columns and rows stay.
+
+    A null text stays null; rows of one id, or without one, are told apart by their texts, and equal rows are
+    occurrences of each other, so each loses what they share. An empty table stays empty.
+    """
     scratch = Scratch(docs.sparkSession, "substrings")
     spans = repeated_spans(pick(docs, id_col, text_col), scratch, window, hot)
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = docs.select(F.struct(*docs.columns).alias("_row"), F.coalesce(F.col(id_col).cast("long"), F.lit(-(2**63))).alias("k1"), F.xxhash64(text).alias("k2"))
-    joined = keyed.join(spans, ["k1", "k2"], "left")
-    whole = joined.where("spans is null").select("_row.*")
+    text = F.coalesce(column(text_col), F.lit(""))
+    keyed = docs.select(whole_row(docs).alias("row"), F.coalesce(column(id_col).try_cast("long"), F.lit(-(2**63))).alias("k1"), F.xxhash64(text).alias("k2"))
+    keyed = keyed.withColumn("touched", touched(spans, scratch))
 
     @F.pandas_udf("string")
     def rewrite(text: pd.Series, own: pd.Series) -> pd.Series:
-        return pd.Series([cut_text(t, x) for t, x in zip(text, own)], dtype=object)
+        return pd.Series([t if t is None or x is None else cut_text(t, x) for t, x in zip(text, own)], dtype=object)
 
-    cut = joined.where("spans is not null")
-    cut = cut.select(*[(rewrite(F.col(f"_row.`{c}`"), F.col("spans")) if c == text_col else F.col(f"_row.`{c}`")).alias(c) for c in docs.columns])
-    return whole.unionByName(cut)
+    meets = keyed.where("touched").join(spans, ["k1", "k2"], "left")
+    cut = meets.where("spans is not null").select(*fields("row", docs.columns, **{text_col: rewrite(F.col("row").getField(text_col), F.col("spans"))}))
+    return keyed.where("not touched").select(*fields("row", docs.columns)).unionByName(meets.where("spans is null").select(*fields("row", docs.columns))).unionByName(cut)
