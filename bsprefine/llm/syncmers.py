@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, pick, small, words
+from .common import BLANKS, Scratch, pick, small, words
 
 K, S, SHORT = 5, 2, 150
 #: Ids of one group when each document's successor is looked for.
@@ -23,7 +23,8 @@ GROUP_BITS = 9
 
 def has_words(text: str) -> Column:
     """Long enough to be compared by words."""
-    return (F.length(text) >= SHORT) & (F.size(words(F.col(text))) >= K)
+    spaced = F.btrim(F.translate(text, BLANKS[1:], " " * 5))
+    return (F.length(text) >= SHORT) & (F.size(F.split(spaced, " +", K)) >= K)
 
 
 def anchors(df: DataFrame, text: str, name: str, units: str | None = None) -> DataFrame:
