@@ -57,14 +57,18 @@ def repeated(spark):
 
 def ids_of(text, end):
     tok = Tokenizer.from_file(WORD)
-    tok.encode_special_tokens = True
     return np.array(tok.encode(text or "", add_special_tokens=False).ids + [end], "<u4")
 
 
 def test_word_codes_are_those_of_the_library():
     codes, tok = WordCodes(WORD), Tokenizer.from_file(WORD)
-    tok.encode_special_tokens = True
     texts = [t or "" for t in TEXTS] + ["A,b. C.D ,.x 12ab ab12, Straße,\nÜber. ÿ, 'tis it's we'll."]
+    texts += ["İ, x İ. x. \u0958, y \ufb1d. z e\u0301, q. a\u0307, b ª, µ.", "a <|endoftext|> b<|startoftext|>c <|ENDOFTEXT|> <|EndOfText|>, <|endoftext|>. d", "<|endoftext|>\n<|endoftext|>, x, y"]
+    import random
+
+    r = random.Random(4)
+    pool = ["İ", ",", ".", " ", " ", "\n", "a", "É", "\u0307", "\u0301", "e", "ß", "<|endoftext|>", "<|", "|>", "'s", "1", "日", "\u0958", "ª", "µ", "ÿ", "x"]
+    texts += ["".join(r.choice(pool) for _ in range(r.randrange(1, 30))) for _ in range(4000)]
     for text, raw in zip(texts, codes.encode_many(texts)):
         assert np.frombuffer(raw, "<u4").tolist() == tok.encode(text, add_special_tokens=False).ids
 
@@ -236,7 +240,74 @@ def test_keep_one(docs, repeated):
     best, _ = jaccard_classes(TEXTS, 5)
     assert sorted(r.doc_id for r in neardup.keep_one(docs).collect()) == sorted(set(best)) and len(set(best)) == len(TEXTS) - 3
     assert neardup.keep_one(docs).columns == docs.columns
-    assert sorted((r.doc_id is None, r.doc_id or 0) for r in neardup.keep_one(repeated).collect()) == [(False, 5), (True, 0), (True, 0)]
+    assert sorted((r.doc_id is None, r.doc_id or 0) for r in neardup.keep_one(repeated).collect()) == [(False, 5), (False, 5), (True, 0), (True, 0)]
+
+
+def test_every_text_of_a_repeated_id_is_linked(spark):
+    a, b = " ".join(f"a{k}" for k in range(40)), " ".join(f"b{k}" for k in range(40))
+    rows = [(1, a), (1, b), (5, b + " more"), (7, a + " more"), (9, "something else here")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert {r.doc_id: r.component_id for r in neardup.classes(docs).collect()} == {1: 1, 5: 1, 7: 1, 9: 9}
+    left = sorted((r.doc_id, r.text) for r in neardup.keep_one(docs).collect())
+    assert len(left) == 3 and left[-1] == (9, "something else here") and len({t.split()[0] for _, t in left}) == 3
+
+
+def test_hot_copies_are_joined_where_they_lie(spark, monkeypatch):
+    from bsprefine.llm import common
+
+    monkeypatch.setattr(common, "HOT_ROWS", 3)
+    body = " ".join(f"w{k}" for k in range(90))
+    docs = spark.createDataFrame([(k, body if k < 20 else f"{body} x{k}" if k < 40 else f"own{k} " * 50) for k in range(45)], "doc_id bigint, text string")
+    assert {r.doc_id: r.component_id for r in neardup.classes(docs).collect()} == {k: 0 if k < 40 else k for k in range(45)}
+    found = {r.doc_id: r.n_removed for r in substrings.deduplicate(docs).collect()}
+    assert all(found[k] == 90 for k in range(40)) and all(found[k] == 50 for k in range(40, 45))
+
+
+def test_repeats_inside_one_run_of_windows(spark):
+    r = np.random.default_rng(7)
+    texts = ["a " * 60, "x y z " * 15 + "end", " ".join(f"w{k}" for k in range(80)), "p q r " * 11 + "p q"]
+    texts += [" ".join(r.choice(["a", "b", "c"], 12).tolist()) + " " + "k l m n " * int(r.integers(8, 14)) + " ".join(r.choice(["a", "b"], 9).tolist()) for _ in range(60)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    starts = Counter(tuple(w[i : i + 35]) for w in map(str.split, texts) for i in range(len(w) - 34))
+    for row in substrings.deduplicate(docs).collect():
+        w = texts[row.doc_id].split()
+        gone = {j for i in range(len(w) - 34) if starts[tuple(w[i : i + 35])] > 1 for j in range(i, i + 35)}
+        assert row.n_removed == len(gone)
+    for h in (neardup.word_hashes(t, False) for t in texts):
+        own = substrings.anchors(h, 35)[0]
+        assert set(own.tolist()) == set(substrings.occurrences(h, 35).tolist())
+
+
+def test_word_hashes_do_not_depend_on_parts(monkeypatch):
+    text = "  one two\tthree\nONE é 日本 one " * 20
+    whole = neardup.word_hashes(text, True)
+    alone = [neardup.word_hashes(w, True)[0] for w in WORDS.findall(text)]
+    monkeypatch.setattr(neardup, "_PART", 7)
+    assert whole.tolist() == neardup.word_hashes(text, True).tolist() == alone and len(set(alone)) == 5
+
+
+def test_bitmaps_let_all_their_keys_pass(spark):
+    from bsprefine.llm.common import Bitmap
+
+    keys = np.random.default_rng(0).integers(-(2**63), 2**63 - 1, 5000)
+    bits = Bitmap(spark.createDataFrame([(int(k),) for k in keys], "h long"), "h")
+    test = bits.tester()
+    assert test(keys).all() and test(np.random.default_rng(1).integers(-(2**63), 2**63 - 1, 5000)).mean() < 0.1
+
+
+def test_names_of_other_columns_are_free(spark):
+    names = ["doc_id", "text", "row", "k1", "k2", "touched", "spans", "_words", "_q", "_x", "_nth", "id", "a.b", "own", "base"]
+    body = " ".join(f"the word{k}" for k in range(40))
+    rows = [tuple([k, t] + [f"{n}{k}" for n in names[2:]]) for k, t in enumerate([body + " mail ann@mail.example.com", body + " other end", None, "short"])]
+    docs = spark.createDataFrame(rows, ", ".join(f"`{n}` " + ("bigint" if n == "doc_id" else "string") for n in names))
+    for step, ids in ((quality.keep, [0, 1]), (neardup.keep_one, None), (lambda d: substrings.clean(d, window=20), [0, 1, 2, 3]), (pii.redact, [0, 1, 2, 3])):
+        out = step(docs)
+        assert out.columns == names
+        found = {r[0]: r for r in out.collect()}
+        assert ids is None or sorted(found) == ids
+        for k, r in found.items():
+            assert r[2:] == tuple(f"{n}{k}" for n in names[2:])
+    assert "_q" in quality.judge(docs.drop("_q")).columns
 
 
 def test_quality_measures(docs):
@@ -335,7 +406,7 @@ def test_scores(docs):
     split = [(t or "").encode().lower().split() + [b""] for t in TEXTS]
     counts = Counter(x for k, w in enumerate(split) if not held(k) for x in w)
     n, v = sum(counts.values()), len(counts)
-    for options in ({}, {"frequent": 40, "clustered": 10}):
+    for options in ({}, {"frequent": 40}, {"frequent": 1}):
         for r in brown.score(docs, **options).collect():
             w = split[r.doc_id]
             base = sum(math.log10((counts[x] + 1) / (n + v + 1)) for x in w)
@@ -343,50 +414,92 @@ def test_scores(docs):
             assert abs(r.base_score - base) < 1e-6 * max(1, -base) and r.score < 0
 
 
-def test_class_model_is_a_distribution(docs):
-    """The probabilities of all words and the unknown one add up to 1 after any class."""
+def brute_scores(texts, held, made, n_classes):
+    """Scores by the definition, in plain Python, given the classes of indexed words."""
+    import math
+
+    model = made.model
+    split = [(t or "").encode().lower().split() + [b""] for t in texts]
+    counts = Counter(x for k, w in enumerate(split) if not held(k) for x in w)
+    n, v = sum(counts.values()), len(counts)
+    of = {w: int(model.of[k]) for w, k in model.index.items()}
+    seen = lambda w: of.get(w, brown.OTHER)
+    # pairs of classes while words without an index have none, then their best classes
+    pairs, near = np.zeros((n_classes, n_classes)), {}
+    for k, words in enumerate(split):
+        for i, w in enumerate(words):
+            if held(k):
+                continue
+            before = seen(words[i - 1]) if i else brown.END
+            if w in of or i and words[i - 1] in of or not i:
+                pairs[before, seen(w)] += (w in of) or (i > 0 and words[i - 1] in of)
+            if w not in of:
+                near.setdefault(w, Counter()).update([(0, before), (1, seen(words[i + 1]) if i + 1 < len(words) else brown.OTHER)])
+    given = np.log((pairs + 0.1) / (pairs.sum(1, keepdims=True) + 0.1 * n_classes))
+    price = np.log(pairs.sum(0) + 1)
+    for w, contexts in near.items():
+        gain = sum(c * (given[x] if side == 0 else given[:, x]) for (side, x), c in contexts.items()) - counts[w] * price
+        gain[[brown.END, brown.OTHER]] = -np.inf
+        of[w] = int(gain.argmax())
+    assert set(of) == set(counts)
+    final, mass = np.zeros((n_classes, n_classes)), Counter()
+    for k, words in enumerate(split):
+        if not held(k):
+            for before, w in zip([None, *words], words):
+                final[brown.END if before is None else of[before], of[w]] += 1
+                mass[of[w]] += 1
+    transitions = (final + 0.1) / (final.sum(1, keepdims=True) + 0.1 * n_classes)
+    out = []
+    for words in split:
+        total = 0.0
+        for before, w in zip([None, *words], words):
+            a, b = brown.END if before is None else of.get(before, brown.OTHER), of.get(w, brown.OTHER)
+            emission = counts[w] / mass[b] if w in of else 1.0
+            total += math.log10(model.weight * transitions[a, b] * emission + (1 - model.weight) * (counts[w] + 1) / (n + v + 1))
+        out.append(total)
+    return out, transitions
+
+
+@pytest.mark.parametrize("options", [{"n_classes": 6}, {"frequent": 40, "n_classes": 6}, {"frequent": 12, "n_classes": 5}, {"frequent": 40, "n_classes": 6, "tolerance": 1e9}])
+def test_scores_are_those_of_the_definition(spark, docs, options):
+    held = lambda k: zlib.crc32(str(k).encode()) % 7 == 2
+    texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    made = brown.train(texts, brown.word_counts(texts).cache(), **options)
+    want, transitions = brute_scores(TEXTS, held, made, options["n_classes"])
+    assert np.allclose(transitions, made.model.transitions)
+    for r in brown.score(docs, **options).collect():
+        assert abs(r.score - want[r.doc_id]) < 1e-6 * abs(want[r.doc_id])
+
+
+def test_a_block_of_bigrams_from_many_tasks_is_the_same(spark, docs, monkeypatch):
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     counts = brown.word_counts(texts).cache()
-    model = brown.train(texts, counts, clustered=50)
-    c = np.array([r.c for r in counts.collect()])
-    words = [bytes(r.word) for r in counts.collect()]
-    ids = np.array([model.index[w] for w in words])
-    own = model.classes(ids)
-    emission = np.where(own == brown.OTHER, (c + 1) * model.other, model.emission[ids])
-    for before in (brown.END, brown.OTHER, 5):
-        p = model.weight * model.transitions[before][own] * emission + (1 - model.weight) * (c + 1) * model.unit
-        unknown = model.weight * model.transitions[before][brown.OTHER] * model.other + (1 - model.weight) * model.unit
-        assert p.sum() + unknown <= 1.0001
+    whole = brown.train(texts, counts, frequent=100)
+    for name, value in (("PARTS", 1), ("MERGED", 50), ("CHUNK", 500), ("CELLS", 200)):
+        monkeypatch.setattr(brown, name, value)
+    assert np.allclose(brown.train(texts, counts, frequent=100).model.transitions, whole.model.transitions)
+
+
+def test_packed_numbers():
+    for kind, top in (("u4", 2**32 - 1), ("u8", 2**40)):
+        x = np.array([0, 1, 255, 256, top])
+        assert brown.unpack(brown.pack(x, kind), kind).tolist() == x.tolist() and not len(brown.unpack(brown.pack(x[:0], kind), kind))
 
 
 def test_model_beats_word_frequencies_on_held_out_texts(spark):
-    rows = brown.score(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"), clustered=500).where("held_out").collect()
-    assert sum(r.score for r in rows) > sum(r.base_score for r in rows)
+    for options in ({}, {"frequent": 300}):
+        rows = brown.score(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"), **options).where("held_out").collect()
+        assert sum(r.score for r in rows) > sum(r.base_score for r in rows)
 
 
-def test_every_training_word_gets_a_class_of_its_context(spark):
-    """Rare words too, of which only few have an index; classes and context tables grow with the words."""
-    rows = [(k, " ".join(f"{'ab'[side]}{(7 * k + j + side) % 400} {'xy'[side]}{(k + j) % 5}" for j in range(20) for side in (j % 2,))) for k in range(150)]
-    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
-    counts = brown.word_counts(docs).cache()
-    made = brown._train(docs, counts, brown.Scratch(spark, "test"), frequent=12, n_classes=6)
-    classes = made.assigned.collect()
-    assert len(made.model.words) <= 13 and len(classes) + len(made.model.words) == counts.count() > 200
-    assert brown.OTHER not in {r["class"] for r in classes} | set(made.model.of.tolist())
-    assert made.model.mass.sum() == made.model.n and made.model.other == 1.0
-    # scores are those of one model in memory that has an index for every word, given the same classes
-    whole = brown.score(docs, frequent=10**6, n_classes=6).collect()
-    few = brown.score(docs, frequent=12, n_classes=6).collect()
-    close = lambda x, y: abs(x - y) < 1e-6 * abs(y)
-    base = {r.doc_id: r for r in whole}
-    assert all(close(r.base_score, base[r.doc_id].base_score) and r.n_known == base[r.doc_id].n_known and close(r.score, base[r.doc_id].score) for r in few)
+def test_classes_grow_with_the_vocabulary(spark):
     many = spark.createDataFrame([(None, " ".join(f"w{k}" for k in range(64_000)))], "doc_id bigint, text string")
-    assert brown.train(many, brown.word_counts(many).cache(), tolerance=10.0).n_classes == 40
+    assert brown.train(many, brown.word_counts(many).cache(), tolerance=10.0).model.n_classes == 40
 
 
-def test_exchange_goes_on_until_both_halves_gain_little(spark):
-    texts = spark.createDataFrame([(None, " ".join(f"a{(k * j) % 17} b{(k + j) % 13}" for j in range(20))) for k in range(40)], "doc_id bigint, text string")
-    model = brown.train(texts, brown.word_counts(texts).cache(), n_classes=6)
+def test_exchange_goes_on_until_both_halves_gain_little(docs):
+    texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    model = brown.train(texts, brown.word_counts(texts).cache(), n_classes=6).model
     assert model.turns >= 3 and len(model.likelihoods) == model.turns + 1
     assert model.likelihoods[-1] - model.likelihoods[-3] < 0.01 * model.n
     assert all(b - a >= 0.01 * model.n for a, b in zip(model.likelihoods[1:-3], model.likelihoods[3:-1]))
