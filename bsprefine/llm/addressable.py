@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .codes import word_codes
-from .common import Scratch, pick, shuffle_partitions, small
+from .common import Scratch, pick, shuffle_partitions, small, task
 
 BLOCK_BITS = 512
 
@@ -118,7 +118,7 @@ def write(docs: DataFrame, path: str, vocabulary: str, end_id: int = 2, block_id
     spark = docs.sparkSession
     ordered = pick(docs, id_col, text_col).withColumn("tie", F.xxhash64("text"))
     ordered = ordered.repartitionByRange(shuffle_partitions(spark), "doc_id", "tie").sortWithinPartitions("doc_id", "tie").select("doc_id", "text")
-    ordered.mapInPandas(blocks, BLOCK_SCHEMA).write.mode("overwrite").option("compression", "lz4").parquet(path)
+    ordered.mapInPandas(task("codes", blocks), BLOCK_SCHEMA).write.mode("overwrite").option("compression", "lz4").parquet(path)
     return spark.read.schema(BLOCK_SCHEMA).parquet(path)
 
 
@@ -142,7 +142,7 @@ def read(blocks: DataFrame, with_ids: bool = False) -> DataFrame:
                     start = int(end)
             yield pd.DataFrame(out, columns=["doc_id", "start", "n_tokens", "ids_crc32"] + ["ids"] * with_ids).astype({"doc_id": "Int64"})
 
-    return blocks.join(small(firsts, blocks), ["shard", "block"]).mapInPandas(decode, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<long>" * with_ids)
+    return blocks.join(small(firsts, blocks), ["shard", "block"]).mapInPandas(task("read", decode), "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<long>" * with_ids)
 
 
 def write_and_read(docs: DataFrame, vocabulary: str, end_id: int = 2, path: str | None = None) -> DataFrame:

@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, pick
+from .common import Scratch, pick, task
 
 #: Classes that aren't clustered: the end token's, and that of words that no training text has (while words are
 #: clustered, also that of those without an index).
@@ -73,7 +73,7 @@ def word_counts(docs: DataFrame, most: int = 300_000) -> DataFrame:
         if total:
             yield frame()
 
-    return docs.mapInPandas(count, "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
+    return docs.mapInPandas(task("brown", count), "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
 class Index(dict):
@@ -144,7 +144,7 @@ def encode(texts: DataFrame, model: Model, scratch: Scratch) -> DataFrame:
                 nth += 1
             yield pd.DataFrame(out, columns=["nth", "doc_id", "held_out", "ids", "rare"]).astype({"doc_id": "Int64"})
 
-    return scratch.keep(texts.mapInPandas(run, "nth long, doc_id long, held_out boolean, ids binary, rare binary"), "encoded", batch_rows=BATCH)
+    return scratch.keep(texts.mapInPandas(task("brown", run), "nth long, doc_id long, held_out boolean, ids binary, rare binary"), "encoded", batch_rows=BATCH)
 
 
 def indices(raw: bytes) -> np.ndarray:
@@ -250,11 +250,11 @@ def bigrams(encoded: DataFrame, model: Model, scratch: Scratch) -> DataFrame:
             yield row()
 
     schema = "block int, part int, keys binary, n binary"
-    parts = encoded.where("not held_out").select("ids").mapInPandas(count, schema)
+    parts = encoded.where("not held_out").select("ids").mapInPandas(task("brown", count), schema)
     tasks = ((encoded.agg(F.max("nth")).head()[0] or 0) >> 40) + 1
     if tasks > PARTS:  # a block's parts from very many tasks are merged in two steps
-        parts = parts.withColumn("part", F.pmod("part", F.lit(-(-tasks // PARTS)))).repartition("block", "part").sortWithinPartitions("block", "part").mapInPandas(merge, schema)
-    whole = parts.withColumn("part", F.lit(0)).repartition("block").sortWithinPartitions("block").mapInPandas(merge, schema)
+        parts = parts.withColumn("part", F.pmod("part", F.lit(-(-tasks // PARTS)))).repartition("block", "part").sortWithinPartitions("block", "part").mapInPandas(task("brown", merge), schema)
+    whole = parts.withColumn("part", F.lit(0)).repartition("block").sortWithinPartitions("block").mapInPandas(task("brown", merge), schema)
     return scratch.keep(whole.drop("part"), "bigrams")
 
 
@@ -280,7 +280,7 @@ def class_pairs(table: DataFrame, model: Model) -> np.ndarray:
         at = np.flatnonzero(pairs)
         yield pd.DataFrame({"pair": at.astype(np.int64), "n": pairs[at]})
 
-    return _square(table.mapInPandas(count, "pair long, n long"), k)
+    return _square(table.mapInPandas(task("brown", count), "pair long, n long"), k)
 
 
 def _square(pairs: DataFrame, k: int) -> np.ndarray:
@@ -327,7 +327,7 @@ def moves(table: DataFrame, model: Model, pairs: np.ndarray, turn: int) -> pd.Da
                 due = there[(there + turn) % 2 == 0] if turn else there
                 yield pd.DataFrame({"id": due, "to": to[due - first]})
 
-    return table.mapInPandas(best, "id long, to int").toPandas()  # at most ``frequent`` rows
+    return table.mapInPandas(task("brown", best), "id long, to int").toPandas()  # at most ``frequent`` rows
 
 
 def likelihood(pairs: np.ndarray) -> float:
@@ -405,9 +405,9 @@ def rare_tokens(encoded: DataFrame, model: Model, pairs: np.ndarray, scratch: Sc
         if held is not None:
             yield settled(held)
 
-    found = encoded.where(F.octet_length("rare") > 0).select("nth", "held_out", "ids", "rare").mapInPandas(spread, "word binary, nth long, at int, context long")
+    found = encoded.where(F.octet_length("rare") > 0).select("nth", "held_out", "ids", "rare").mapInPandas(task("brown", spread), "word binary, nth long, at int, context long")
     found = found.repartition("word").sortWithinPartitions("word", F.col("context").bitwiseAND(1))
-    return scratch.keep(found.mapInPandas(resolve, "nth long, at int, c long, class int, context long"), "resolved", "lz4")
+    return scratch.keep(found.mapInPandas(task("brown", resolve), "nth long, at int, c long, class int, context long"), "resolved", "lz4")
 
 
 def _in_order(at, own, context):
@@ -463,7 +463,7 @@ def train(docs: DataFrame, counts: DataFrame, scratch: Scratch | None = None, fr
 
     known = pairs.copy()
     known[OTHER], known[:, OTHER] = 0, 0  # bigrams with words that have their classes only now
-    model.settle(known + _square(runs.where(F.get("context", F.lit(0)) % 2 == 0).mapInPandas(count, "pair long, n long"), n_classes), rare)
+    model.settle(known + _square(runs.where(F.get("context", F.lit(0)) % 2 == 0).mapInPandas(task("brown", count), "pair long, n long"), n_classes), rare)
     return SimpleNamespace(model=model, encoded=encoded, runs=runs)
 
 
@@ -515,8 +515,8 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **opt
                 out.append((int((c > 0).sum()), float(np.log10(c + 1).sum()), float(model.log_chances(*_rare_links(row, model)).sum())))
             yield pd.concat([batch[["nth"]].reset_index(drop=True), pd.DataFrame(out, columns=["more_known", "more_plus", "more_total"])], axis=1)
 
-    scored = trained.encoded.select("nth", "doc_id", "held_out", "ids").mapInPandas(indexed, "nth long, doc_id long, held_out boolean, n_tokens long, known long, plus double, total double")
-    more = trained.runs.mapInPandas(rare, "nth long, more_known long, more_plus double, more_total double")
+    scored = trained.encoded.select("nth", "doc_id", "held_out", "ids").mapInPandas(task("brown", indexed), "nth long, doc_id long, held_out boolean, n_tokens long, known long, plus double, total double")
+    more = trained.runs.mapInPandas(task("brown", rare), "nth long, more_known long, more_plus double, more_total double")
     both = lambda x: F.col(x) + F.coalesce(f"more_{x}", F.lit(0))
     denominator = math.log10(model.n + model.v + 1)
     return scored.join(more, "nth", "left").select(

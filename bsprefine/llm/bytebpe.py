@@ -14,7 +14,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 
 from .codes import byte_codes, safe_parts
-from .common import pick
+from .common import pick, task
 
 SAFE = 1 << 16
 
@@ -43,7 +43,7 @@ def round_trip(docs: DataFrame, ranks: str, pattern: str, with_ids: bool = False
                 out.append((doc_id, len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(codes.decode_bytes(ids)).hexdigest()) + ((ids,) if with_ids else ()))
             yield pd.DataFrame(out, columns=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"] + ["ids"] * with_ids).astype({"doc_id": "Int64"})
 
-    return pick(docs, id_col, text_col).mapInPandas(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<long>" * with_ids)
+    return pick(docs, id_col, text_col).mapInPandas(task("bytes", run), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<long>" * with_ids)
 
 
 RULES = ("start", "end", "most")
@@ -97,7 +97,7 @@ def count_by_section(docs: DataFrame, ranks: str, pattern: str, rule: str = "sta
                 out += [(doc_id, k, int(chars[k]), int(chars[k + 1]), int(tokens[k]), int(crossing[k])) for k in range(len(lines))]
             yield pd.DataFrame(out, columns=["doc_id", "section", "start_char", "end_char", "n_tokens", "n_crossing"]).astype({"doc_id": "Int64"})
 
-    return pick(docs, id_col, text_col).mapInPandas(run, "doc_id long, section long, start_char long, end_char long, n_tokens long, n_crossing long")
+    return pick(docs, id_col, text_col).mapInPandas(task("bytes", run), "doc_id long, section long, start_char long, end_char long, n_tokens long, n_crossing long")
 
 
 def _sections(text: str, separator: str) -> list[str]:

@@ -47,6 +47,28 @@ def enter(kind: str) -> None:
             forget()
 
 
+def task(kind: str, run):
+    """``run``, a function on batches, as a task of one kind: what other kinds left in its worker is forgotten before,
+    and memory that is no longer used goes back to the system after it. Workers stay for whatever comes next."""
+
+    def wrapped(batches):
+        enter(kind)
+        yield from run(batches)
+        give_back()
+
+    return wrapped
+
+
+def give_back() -> None:
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries give memory back by themselves
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 @contextlib.contextmanager
 def batches_of(spark: SparkSession, rows: int | None):
     """At most so many rows in an Arrow batch of the jobs inside; the session's own setting comes back after."""

@@ -19,7 +19,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BLANKS, Scratch, column, enter, fields, pick, skew_join, small, whole_row
+from .common import BLANKS, Scratch, column, fields, pick, skew_join, small, task, whole_row
 
 BANDS, ROWS = 32, 4
 #: Shingles that are hashed at once: one block of the signature matrix stays in the processor's cache.
@@ -216,7 +216,6 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
         return hashlib.blake2b(own.tobytes(), digest_size=16).digest()
 
     def sign(batches):
-        enter("hashes")
         for batch in batches:
             out = []
             for doc_id, text in zip(batch.doc_id.array, batch.text):
@@ -226,7 +225,7 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
                 out.append((doc_id, len(own), digest, int.from_bytes(digest[:8], "little", signed=True) if full else 0, band_keys(signature(own)) if full else None))
             yield pd.DataFrame(out, columns=["doc_id", "n", "digest", "tag", "bands"]).astype({"doc_id": "Int64"})
 
-    signed = scratch.keep(texts.mapInPandas(sign, "doc_id long, n long, digest binary, tag long, bands array<long>"), "signed", batch_rows=1000)
+    signed = scratch.keep(texts.mapInPandas(task("neardup", sign), "doc_id long, n long, digest binary, tag long, bands array<long>"), "signed", batch_rows=1000)
     full = signed.where("digest is not null")
     # a set's first document stands for it; the tag tells apart the sets of an id that has several texts
     reps = scratch.keep(full.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "reps", "lz4")
@@ -246,17 +245,15 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
     scratch.free("buckets", "sizes", "hubs", "reps")
 
     def sets(batches):
-        enter("hashes")
         for batch in batches:
             own = [shingle_set(t, shingle) for t in batch.text]
             yield pd.DataFrame({"rep": batch.doc_id, "tag": [int.from_bytes(digest_of(x)[:8], "little", signed=True) for x in own], "own": [x.tobytes() for x in own]})
 
     ids = scratch.keep(stars.select(F.explode(F.array("hub", "rep")).alias("doc_id")).distinct(), "ids")
-    wanted = texts.join(small(ids, ids), "doc_id", "left_semi").mapInPandas(sets, "rep long, tag long, own binary")
+    wanted = texts.join(small(ids, ids), "doc_id", "left_semi").mapInPandas(task("neardup", sets), "rep long, tag long, own binary")
     wanted = scratch.keep(wanted.dropDuplicates(["rep", "tag"]), "sets", "lz4", batch_rows=500)
 
     def compare(batches):
-        enter("compare")
         for batch in batches:
             ok = []
             for x, y in zip(batch.x, batch.y):
@@ -271,7 +268,7 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
     near = stars.join(hub_of(wanted, n.alias("nh")), hub).join(wanted.select(*rep, n.alias("n")), rep)
     near = near.where(100 * F.least("n", "nh") >= percent * F.greatest("n", "nh")).select(*hub, *rep)
     pairs = near.join(hub_of(wanted, F.col("own").alias("x")), hub).join(wanted.select(*rep, F.col("own").alias("y")), rep)
-    links = scratch.keep(pairs.select(F.col("hub").alias("a"), F.col("rep").alias("b"), "x", "y").mapInPandas(compare, "a long, b long"), "links", batch_rows=200)
+    links = scratch.keep(pairs.select(F.col("hub").alias("a"), F.col("rep").alias("b"), "x", "y").mapInPandas(task("neardup", compare), "a long, b long"), "links", batch_rows=200)
     links = links.where("a != b").unionByName(members.select(F.col("rep").alias("a"), F.col("doc_id").alias("b")))
     labels = components(links, scratch, "cc")
 
@@ -290,7 +287,6 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
 
     def across(batches):
         """Rows arrive sorted by block."""
-        enter("compare")
         block, held = None, []
         for batch in batches:
             out: list[tuple] = []
@@ -305,7 +301,7 @@ def classes(docs: DataFrame, shingle: int = 2, percent: int = 80, id_col: str =
         if out := list(block_links(held, percent)):
             yield pd.DataFrame(out, columns=["a", "b"])
 
-    more = scratch.keep(blocks.repartition(*hub, "i", "j").sortWithinPartitions(*hub, "i", "j").mapInPandas(across, "a long, b long"), "across", batch_rows=500)
+    more = scratch.keep(blocks.repartition(*hub, "i", "j").sortWithinPartitions(*hub, "i", "j").mapInPandas(task("neardup", across), "a long, b long"), "across", batch_rows=500)
     scratch.free("sets", "placed", "stars")
     if not more.isEmpty():
         labels = components(links.unionByName(more), scratch, "cc-all")

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .codes import word_codes
-from .common import Scratch, pick, small
+from .common import Scratch, pick, small, task
 
 
 def spread(histogram: dict[int, int], limit: int) -> list[tuple[tuple[int, ...], int]]:
@@ -172,7 +172,7 @@ def pack(docs: DataFrame, vocabulary: str, limit: int = 2048, end_id: int = 1, l
                 blocks += n // limit
             yield pd.DataFrame(rows, columns=["doc_id", "n", "ids", "width", "part", "rest", "nth", "blocks"]).astype({"doc_id": "Int64"})
 
-    encoded = scratch.keep(pick(docs, id_col, text_col).mapInPandas(encode, "doc_id long, n long, ids binary, width int, part int, rest int, nth long, blocks long"), "encoded")
+    encoded = scratch.keep(pick(docs, id_col, text_col).mapInPandas(task("codes", encode), "doc_id long, n long, ids binary, width int, part int, rest int, nth long, blocks long"), "encoded")
     counts = scratch.keep(encoded.groupBy("part", "rest").agg(F.count("*").alias("docs"), F.sum(F.expr(f"n div {limit}")).alias("whole")), "counts")
     histogram = {r.rest: r.docs for r in counts.where("rest > 0").groupBy("rest").agg(F.sum("docs").alias("docs")).collect()}  # limit - 1 rows at most
     layout = Layout(histogram, limit, least_gap)
@@ -196,4 +196,4 @@ def pack(docs: DataFrame, vocabulary: str, limit: int = 2048, end_id: int = 1, l
                     out.append((doc_id, start, length, zlib.crc32(own_ids.tobytes()), n, sequence, offset) + ((own_ids.tolist(),) if with_ids else ()))
             yield pd.DataFrame(out, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"] + ["ids"] * with_ids).astype({"doc_id": "Int64"})
 
-    return ready.mapInPandas(place, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids array<long>" * with_ids)
+    return ready.mapInPandas(task("pieces", place), "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids array<long>" * with_ids)

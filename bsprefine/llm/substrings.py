@@ -27,7 +27,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Bitmap, Scratch, column, enter, fields, maybe, pick, skew_join, small, whole_row
+from .common import Bitmap, Scratch, column, fields, maybe, pick, skew_join, small, task, whole_row
 from .neardup import rolling, word_hashes
 
 GRAM = 5
@@ -159,7 +159,6 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
     """(k1, k2, spans): word ranges to remove of each text that has any; docs: doc_id, text. Key: id and text hash."""
 
     def count(batches):
-        enter("hashes")
         held, size = [], 0
 
         def frame():
@@ -178,13 +177,12 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
             yield frame()
 
     keyed = docs.select(*_key(), "text")
-    often = docs.select("text").mapInPandas(count, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1").select("anchor")
+    often = docs.select("text").mapInPandas(task("substrings", count), "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1").select("anchor")
     again = Bitmap(scratch.keep(often, "often", "lz4", batch_rows=1000), "anchor")
     test = again.tester()
 
     def cut(batches):
         """Segments of the anchors that occur again."""
-        enter("hashes")
         for batch in batches:
             out = []
             for a, b, text in zip(batch.k1, batch.k2, batch.text):
@@ -197,14 +195,13 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
             if out:
                 yield pd.DataFrame(out, columns=["k1", "k2", "start", "anchor", "segment"])
 
-    pieces = keyed.mapInPandas(cut, "k1 long, k2 long, start int, anchor long, segment binary")
+    pieces = keyed.mapInPandas(task("substrings", cut), "k1 long, k2 long, start int, anchor long, segment binary")
     pieces = scratch.keep(pieces.withColumn("seg", F.xxhash64("segment")), "pieces", "lz4", batch_rows=1000)
     distinct = scratch.keep(pieces.groupBy("anchor", "seg", "segment").agg(F.count("*").alias("times")), "distinct", "lz4")
     large = scratch.keep(distinct.groupBy("anchor").agg(F.count("*").alias("n")).where(F.col("n") > hot).select("anchor"), "large")
 
     def stream(batches):
         """Rows arrive sorted by anchor; one shard after the other."""
-        enter("segments")
         shard, rows = None, []
         for batch in batches:
             out: list[tuple] = []
@@ -227,8 +224,8 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, window: int, hot: int) ->
             yield pd.DataFrame(out, columns=["anchor", "seg", "first", "times", "digest"])
 
     cool = distinct.join(small(large, large), "anchor", "left_anti")
-    found = cool.repartition("anchor").sortWithinPartitions("anchor").mapInPandas(stream, "anchor long, seg long, times long, first int, end int")
-    split = scratch.keep(distinct.join(small(large, large), "anchor", "left_semi").mapInPandas(windows, "anchor long, seg long, first int, times long, digest binary"), "windows", "lz4")
+    found = cool.repartition("anchor").sortWithinPartitions("anchor").mapInPandas(task("substrings", stream), "anchor long, seg long, times long, first int, end int")
+    split = scratch.keep(distinct.join(small(large, large), "anchor", "left_semi").mapInPandas(task("substrings", windows), "anchor long, seg long, first int, times long, digest binary"), "windows", "lz4")
     twice = split.groupBy("digest").agg(F.sum("times").alias("n")).where("n > 1").select("digest")
     found = found.unionByName(split.join(twice, "digest").select("anchor", "seg", "times", "first", (F.col("first") + window).alias("end")))
     found = found.groupBy("anchor", "seg").agg(F.collect_set(F.struct("first", "end")).alias("found"), F.max("times").alias("times"))
@@ -290,7 +287,7 @@ def deduplicate(docs: DataFrame, window: int = 35, hot: int = 5000, id_col: str
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
     stays = marked.where("not touched").select("doc_id", "text", F.lit(None).cast(spans.schema["spans"].dataType).alias("spans"))
     meets = marked.where("touched").join(spans, ["k1", "k2"], "left").select("doc_id", "text", "spans")
-    return stays.mapInPandas(remove, schema).unionByName(meets.mapInPandas(remove, schema))
+    return stays.mapInPandas(task("substrings", remove), schema).unionByName(meets.mapInPandas(task("substrings", remove), schema))
 
 
 def _mask(spans, n: int) -> np.ndarray:
