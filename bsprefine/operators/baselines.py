@@ -1,13 +1,16 @@
-"""Baselines: going on from old results, tagging and resetting, and one parent for each vertex of a path problem."""
+"""Baselines: going on from old results, tagging and resetting, a general dataflow over differences, and one parent for
+each vertex of a path problem."""
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import KEY, Batch, Graph
 from ..store import Store
-from .common import Run, combined, counted, edge_map, sized, with_values
+from .common import Run, combined, contribution, counted, edge_map, sized, with_values
 from .full import run_full
 
 
@@ -17,6 +20,65 @@ def run_naive(run: Run, batch: Batch, iterations: int = 10, converged: float | N
     return run_full(run.graph.apply(batch), run.program, iterations, start, converged)
 
 
+def _net(frame: DataFrame) -> DataFrame:
+    """A collection of differences with each record once: multiplicities are added up and zeros go."""
+    return frame.groupBy(*[c for c in frame.columns if c != "times"]).agg(F.sum("times").alias("times")).where("times != 0")
+
+
+def _signed(frame: DataFrame, times: int) -> DataFrame:
+    return frame.withColumn("times", F.lit(times).cast("long"))
+
+
+def differential(run: Run, batch: Batch) -> Run:
+    """General incremental dataflow over collections of differences (record, iteration, multiplicity).
+
+    Edges, contexts, values, contributions and sums are collections; the new version of each is the old one and its
+    differences. The differences of a join are those of one side with the old other side, and the new one side with the
+    differences of the other; those of a sum withdraw the old record and put in the new one. Nothing is known of vertex
+    programs but their functions: the work is the number of contribution records before they are netted.
+    """
+    p = run.program
+    p.require_push()
+    store = Store(run.store.spark, f"{p.name}-differences")
+    new = run.graph.apply(batch)
+    base = store.keep(new.base(p), "iter=0")
+    d_edges = store.keep(_signed(batch.added, 1).unionByName(_signed(batch.deleted, -1)), "d-edges")
+    d_base = store.keep(_net(_signed(base, 1).unionByName(_signed(run.state(0).select(*base.columns), -1))), "d-base")
+    sums, work = [None], []
+    record = lambda frame, i: with_values(frame, p, i).select("id", *p.attributes, "d", *[f"c_{v}" for v in p.values])
+
+    def new_rows(frame: DataFrame, i: int) -> DataFrame:
+        """Contexts ``frame`` of the new version with their sums of iteration i."""
+        if not i:
+            return frame
+        old = frame.join(run.state(i).select("id", *p.slots), "id", "left")
+        put = sums[i].where("times > 0").select("id", *[F.col(s).alias(f"n_{s}") for s in p.slots], F.lit(True).alias("hit"))
+        joined = old.join(put, "id", "left")
+        return joined.select(*frame.columns, *[p.filled(F.when(F.col("hit"), F.col(f"n_{s}")).otherwise(F.col(s))).alias(s) for s in p.slots])
+
+    for i in range(run.iterations):
+        ids = d_base.select("id") if sums[i] is None else d_base.select("id").union(sums[i].select("id"))
+        ids = sized(store.keep(ids.distinct(), f"ids-{i}"))
+        put = record(new_rows(base.join(ids, "id", "left_semi"), i), i)
+        gone = record(run.state(i).join(ids, "id", "left_semi"), i)
+        d_values = sized(store.keep(_net(_signed(put, 1).unionByName(_signed(gone, -1))), f"d-values-{i}").withColumnRenamed("id", "src"))
+        heads = record(run.state(i), i).withColumnRenamed("id", "src")
+        first = d_edges.join(heads.join(F.broadcast(d_edges.select("src").distinct()), "src", "left_semi"), "src")
+        second = new.edges.join(d_values, "src")
+        own = contribution(p)
+        sent = first.select("dst", *[c.alias(s) for s, c in own.items()], "times").unionByName(second.select("dst", *[c.alias(s) for s, c in own.items()], "times"))
+        netted = sent.groupBy("dst", *p.slots).agg(F.sum("times").alias("times"), F.count("*").alias("n"))
+        total = netted.groupBy(F.col("dst").alias("id")).agg(*[F.sum(F.col(s) * F.col("times")).alias(f"x_{s}") for s in p.slots], F.sum("n").alias("n"))
+        total = store.keep(total, f"d-totals-{i + 1}")
+        work.append(counted(total, i + 1))
+        moved = reduce(lambda a, b: a | b, [F.col(f"x_{s}") != 0 for s in p.slots])
+        held = total.where(moved).join(run.state(i + 1).select("id", *p.slots), "id", "left")
+        old = {s: p.filled(F.col(s)) for s in p.slots}
+        pair = F.array(F.struct(*[old[s].alias(s) for s in p.slots], F.lit(-1).alias("times")), F.struct(*[(old[s] + F.col(f"x_{s}")).alias(s) for s in p.slots], F.lit(1).alias("times")))
+        sums.append(store.keep(held.select("id", F.inline(pair)), f"d-sums-{i + 1}"))
+    return Run(new, p, run.iterations, [lambda i=i: new_rows(base, i) for i in range(run.iterations + 1)], store, work)
+
+
 def tag(run: Run, batch: Batch) -> DataFrame:
     """(id): targets of mutated edges, out-neighbours of sources whose context changed, and all downstream."""
     store = Store(run.store.spark, "tag")

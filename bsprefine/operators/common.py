@@ -95,10 +95,16 @@ def counted(frame: DataFrame, i: int) -> DataFrame:
     return frame.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("edges")).select(F.lit(i).alias("iter"), "edges")
 
 
-#: Rows up to which a frontier is broadcast to the edges; a larger one is joined by a shuffle.
-FRONTIER_ROWS = 1_000_000
+#: Bytes up to which a frontier is broadcast to the edges; a larger one is joined by a shuffle.
+FRONTIER_BYTES = 64 << 20
+
+
+def fits(size: int) -> bool:
+    """Whether a side of so many bytes may be broadcast."""
+    return size <= FRONTIER_BYTES
 
 
 def sized(frame: DataFrame) -> DataFrame:
-    """A kept frontier, with a broadcast hint where its counted rows are few: hubs then need no shuffle of edges."""
-    return F.broadcast(frame) if frame.count() <= FRONTIER_ROWS else frame
+    """A kept frontier, with a broadcast hint where its counted rows, eight bytes a column, are small: hubs then need no
+    shuffle of edges."""
+    return F.broadcast(frame) if fits(8 * frame.count() * len(frame.columns)) else frame

@@ -9,12 +9,12 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..graph import KEY, Batch, Graph
 from ..store import Store
-from .common import Run, combined, contribution, counted, differs, sized, with_values
+from .common import Run, contribution, counted, differs, fits, sized, with_values
 from .full import push_changes
 
 
@@ -25,13 +25,27 @@ class Change:
         self.run, self.batch, self.store, self.program = run, batch, store, run.program
         self.added, self.deleted = store.keep(batch.added, "added"), store.keep(batch.deleted, "deleted")
         self.graph = run.graph.apply(Batch(self.added, self.deleted, batch.removed, batch.created, batch.attributes))
-        self.retained = run.graph.edges.join(F.broadcast(self.deleted.select(*KEY)) if self.deleted.count() < 1_000_000 else self.deleted.select(*KEY), KEY, "left_anti")
-        new = self.graph.base(self.program)
+        # out-degrees change by the batch alone: no pass over the edges
+        ends = self.added.select("src", F.lit(1).alias("x")).union(self.deleted.select("src", F.lit(-1).alias("x")))
+        moves = ends.groupBy(F.col("src").alias("id")).agg(F.sum("x").alias("x"), F.lit(True).alias("watched"))
         old = run.state(0).select("id", *self.program.attributes, F.col("d").alias("d_old"))
-        both = old.join(new.select("id", *[F.col(a).alias(f"n_{a}") for a in self.program.attributes], F.col("d").alias("d_new"), F.lit(True).alias("stays")), "id", "full_outer")
-        self.base = store.keep(both.select("id", *[F.coalesce(a, f"n_{a}").alias(a) for a in self.program.attributes], F.coalesce("d_old", F.lit(0)).alias("d_old"), F.coalesce("d_new", F.lit(0)).alias("d_new"), F.coalesce("stays", F.lit(False)).alias("stays")), "base")
-        watch = self.added.select(F.col("src").alias("id")).union(self.deleted.select(F.col("src").alias("id"))).union(self.base.where("d_old != d_new").select("id"))
-        self.watch = store.keep(watch.distinct(), "watch")
+        new = self.graph.vertices.select("id", *[F.col(a).alias(f"n_{a}") for a in self.program.attributes], F.lit(True).alias("stays"))
+        both = old.join(new, "id", "full_outer").join(moves, "id", "left")
+        d_old = F.coalesce("d_old", F.lit(0))
+        d_new = d_old + F.coalesce("x", F.lit(0)) if self.program.uses_degree else d_old
+        attributes = [F.coalesce(a, f"n_{a}").alias(a) for a in self.program.attributes]
+        both = both.select("id", *attributes, d_old.cast("long").alias("d_old"), d_new.cast("long").alias("d_new"), F.coalesce("stays", F.lit(False)).alias("stays"), F.coalesce("watched", F.lit(False)).alias("watched"))
+        self.base = store.keep(both, "base")
+        self.columns = ["id", *self.program.attributes, "d_old", "d_new"]
+        seen = Observation()
+        self.watch = store.keep(self.base.where("watched").select(*self.columns).observe(seen, F.count(F.lit(1)).alias("rows")), "watch")
+        self.watched = seen.get["rows"]
+
+    @property
+    def retained(self) -> DataFrame:
+        """Edges of both graphs."""
+        gone = self.deleted.select(*KEY)
+        return self.run.graph.edges.join(F.broadcast(gone) if fits(self.store.bytes("deleted")) else gone, KEY, "left_anti")
 
     def old(self, i: int, among: DataFrame | None = None) -> DataFrame:
         """Old state i (slots filled in) of the vertices, or of those among some ids."""
@@ -45,7 +59,7 @@ class Change:
 
     def active(self, i: int, overlay: DataFrame | None, extra: DataFrame | None = None) -> DataFrame:
         """Sources that may send otherwise: watched ones and those of the overlay, with old (o_) and new (c_) values."""
-        ids = self.watch if overlay is None else self.watch.union(overlay.select("id"))
+        ids = self.watch.select("id") if overlay is None else self.watch.select("id").union(overlay.select("id"))
         if extra is not None:
             ids = ids.union(extra)
         frame = self.old(i, self.store.keep(ids.distinct(), f"ids-{i}"))
@@ -60,6 +74,33 @@ class Change:
         keep = ["id", *p.attributes, "d_old", "d_new", *[f"{x}{v}" for x in ("o_", "c_") for v in p.values]]
         return self.store.keep(frame.select(*keep, moved.alias("moved")), f"active-{i}")
 
+    def sources(self, i: int, overlay: DataFrame | None, rows: int) -> DataFrame:
+        """Vertices that may send otherwise in iteration i, as src: watched ones and the ``rows`` of the overlay, which
+        brings its old slots (b_) along; with old (o_) and new (c_) values. Nothing is written or counted."""
+        p = self.program
+        watch = F.broadcast(self.watch) if fits(8 * self.watched * len(self.watch.columns)) else self.watch
+        if i:
+            slots = self.run.state(i).join(watch.select("id"), "id", "left_semi").select("id", *[F.col(s).alias(f"b_{s}") for s in p.slots])
+            own = watch.join(slots, "id", "left").select(*self.columns, *[p.filled(F.col(f"b_{s}")).alias(f"b_{s}") for s in p.slots])
+            own = own.withColumns({s: F.col(f"b_{s}") for s in p.slots})
+            ids = overlay.select("id")
+            frame = own.join(F.broadcast(ids) if fits(8 * rows) else ids, "id", "left_anti").unionByName(overlay.select(*own.columns))
+        else:
+            frame = self.watch
+        frame = with_values(with_values(frame, p, i, slot="b_", value="o_"), p, i)
+        moved = differs(p, "c_", "o_") | (F.col("d_old") != F.col("d_new"))
+        frame = frame.select(F.col("id").alias("src"), *self.columns[1:], *[f"{x}{v}" for x in ("o_", "c_") for v in p.values], moved.alias("moved"))
+        return F.broadcast(frame) if fits(8 * (self.watched + rows) * len(frame.columns)) else frame
+
+    def corrected(self, arrived: DataFrame, i: int) -> DataFrame:
+        """The vertices whose aggregates of iteration i change, with old (b_) and new slots: the overlay of i."""
+        p = self.program
+        touched = reduce(lambda a, b: a | b, [F.col(f"x_{s}") != 0 for s in p.slots])
+        delta = arrived.select("id", *[F.col(s).alias(f"x_{s}") for s in p.slots]).where(touched)
+        where = delta.join(self.base, "id").join(self.run.state(i).select("id", *p.slots), "id", "left")
+        old = {s: p.filled(F.col(s)) for s in p.slots}
+        return where.select(*self.columns, *[old[s].alias(f"b_{s}") for s in p.slots], *[(old[s] + F.col(f"x_{s}")).alias(s) for s in p.slots])
+
     def new_slices(self, overlays: list[DataFrame]) -> list:
         """States of the new graph's vertices: old ones with the overlays on top."""
         p = self.program
@@ -75,13 +116,16 @@ class Change:
         return [lambda i=i: at(i) for i in range(len(overlays))]
 
 
-def refine(run: Run, batch: Batch, pair: bool | None = None, fused: bool = True, consolidate: bool = False, iterations: int | None = None) -> Run:
+def refine(run: Run, batch: Batch, pair: bool | None = None, fused: bool = True, iterations: int | None = None) -> Run:
     """The run on the graph after the batch, exact in every iteration.
 
     ``pair``: exchange contributions by a withdrawal and a fresh one (two rows for an edge) instead of the difference;
     by default where the program says so. ``fused``: one aggregation an iteration; otherwise direct and transitive
-    impact are aggregated apart. ``consolidate``: equal contributions are netted with their multiplicities first, as a
-    general dataflow over differences does.
+    impact are aggregated apart.
+
+    One job an iteration, which writes the overlay: sources that send otherwise exchange their contributions along all
+    edges they had; what they send now is taken back along deleted edges, so that no edge is looked up among those. The
+    counts come with the write.
     """
     p = run.program
     p.require_push()
@@ -89,36 +133,28 @@ def refine(run: Run, batch: Batch, pair: bool | None = None, fused: bool = True,
     t = run.iterations if iterations is None else iterations
     store = Store(run.store.spark, f"{p.name}-refine")
     change = Change(run, batch, store)
+    stale, fresh = contribution(p, "o_", "d_old"), contribution(p, "c_", "d_new")
+    changed = change.added.withColumn("come", F.lit(True)).unionByName(change.deleted.withColumn("come", F.lit(False)))
     overlays: list[DataFrame | None] = [None]
-    work = []
+    rows, work = 0, []
     for i in range(t):
-        active = change.active(i, overlays[i])
-        source = sized(active.withColumnRenamed("id", "src"))
-        stale, fresh = contribution(p, "o_", "d_old"), contribution(p, "c_", "d_new")
-        gone = change.deleted.join(source, "src").select("dst", *[(-stale[s]).alias(s) for s in p.slots], F.lit(-1).alias("times"))
-        come = change.added.join(source, "src").select("dst", *[fresh[s].alias(s) for s in p.slots], F.lit(1).alias("times"))
-        moved = change.retained.join(sized(active.where("moved").withColumnRenamed("id", "src")), "src")
+        source = change.sources(i, overlays[i], rows)
+        moved = run.graph.edges.join(source.where("moved"), "src")
         if pair:
-            two = F.array(F.struct(*[(-stale[s]).alias(s) for s in p.slots], F.lit(-1).alias("times")), F.struct(*[fresh[s].alias(s) for s in p.slots], F.lit(1).alias("times")))
+            two = F.array(F.struct(*[(-stale[s]).alias(s) for s in p.slots], F.lit(1).alias("k")), F.struct(*[fresh[s].alias(s) for s in p.slots], F.lit(1).alias("k")))
             moved = moved.select("dst", F.inline(two))
         else:
-            moved = moved.select("dst", *[(fresh[s] - stale[s]).alias(s) for s in p.slots], F.lit(1).alias("times"))
-        if consolidate:
-            rows = gone.unionByName(come).unionByName(moved)
-            rows = rows.select("dst", *[(F.col(s) * F.col("times")).alias(s) for s in p.slots], "times").groupBy("dst", *p.slots).agg(F.sum("times").alias("times"), F.count("*").alias("k")).where("times != 0")
-            rows = rows.select("dst", *[(F.col(s) * F.col("times")).alias(s) for s in p.slots], "k")
-            arrived = rows.groupBy(F.col("dst").alias("id")).agg(*[F.sum(s).alias(s) for s in p.slots], F.sum("k").alias("n"))
-        elif fused:
-            arrived = combined(gone.unionByName(come).unionByName(moved), p)
-        else:
-            parts = combined(gone.unionByName(come), p).unionByName(combined(moved, p))
-            arrived = parts.groupBy("id").agg(*[F.sum(s).alias(s) for s in p.slots], F.sum("n").alias("n"))
-        arrived = store.keep(arrived, f"arrived-{i + 1}")
-        work.append(counted(arrived, i + 1))
-        delta = arrived.select("id", *[F.col(s).alias(f"x_{s}") for s in p.slots])
-        where = change.old(i + 1, delta.select("id")).join(delta, "id")
-        touched = reduce(lambda a, b: a | b, [F.col(f"x_{s}") != 0 for s in p.slots])
-        overlays.append(store.keep(where.where(touched).select("id", *[(F.col(s) + F.col(f"x_{s}")).alias(s) for s in p.slots]), f"overlay-{i + 1}"))
+            moved = moved.select("dst", *[(fresh[s] - stale[s]).alias(s) for s in p.slots], F.lit(1).alias("k"))
+        # a deleted edge counts once, whether its source sends otherwise or not
+        times = F.when(F.col("come") | ~F.col("moved"), 1).otherwise(-1 if pair else 0)
+        direct = changed.join(source, "src").select("dst", *[F.when(F.col("come"), fresh[s]).otherwise(-fresh[s]).alias(s) for s in p.slots], times.alias("k"))
+        total = lambda frame, key: frame.groupBy(F.col(key).alias("id")).agg(*[F.sum(s).alias(s) for s in p.slots], F.sum("k").alias("k"))
+        arrived = total(direct.unionByName(moved), "dst") if fused else total(total(direct, "dst").unionByName(total(moved, "dst")), "id")
+        seen, left = Observation(), Observation()
+        arrived = arrived.observe(seen, F.sum("k").alias("edges"))
+        overlays.append(store.keep(change.corrected(arrived, i + 1).observe(left, F.count(F.lit(1)).alias("rows")), f"overlay-{i + 1}"))
+        rows = left.get["rows"]
+        work.append(store.spark.createDataFrame([(i + 1, seen.get["edges"] or 0)], "iter int, edges long"))
     return Run(change.graph, p, t, change.new_slices(overlays), store, work)
 
 
@@ -134,8 +170,3 @@ def hybrid(run: Run, batch: Batch, cut: int, iterations: int) -> Run:
         work.append(counted(kept[-1], i + 1))
     slim = [k.drop("n") for k in kept]
     return Run(head.graph, run.program, iterations, [lambda x=x: x for x in slim], store, work)
-
-
-def diff_collections(run: Run, batch: Batch) -> Run:
-    """General incremental dataflow: edges joined with values as collections of (record, multiplicity), netted."""
-    return refine(run, batch, pair=True, consolidate=True)

@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import functions as F
 
 from ..graph import Batch
-from ..operators.common import FRONTIER_ROWS, Run
+from ..operators.common import Run, fits
 from ..operators.full import run_delta, run_full
 from ..operators.pull import refine_pull
 from ..operators.refine import refine
@@ -30,7 +30,7 @@ def choose(run: Run, batch: Batch, share: float = RESTART_SHARE) -> Plan:
     """refine, refine_pair, refine_pull or a restart. Counts the batch, the graph, and the out-edges of its sources."""
     edges = max(1, run.graph.edges.count())
     mutated = batch.added.count() + batch.deleted.count()
-    traversal = "push, broadcast frontier" if mutated <= FRONTIER_ROWS else "push, shuffled frontier"
+    traversal = "push, broadcast frontier" if fits(8 * mutated * 8) else "push, shuffled frontier"
     if not run.program.decomposable:
         return Plan("refine_pull", "pull where a supporting input is lost", f"{run.program.combine} can't withdraw contributions")
     if mutated > share * edges:

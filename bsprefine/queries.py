@@ -17,7 +17,7 @@ from .history import History, dependency_edges
 from .metrics import changed_by_iteration, history_rows
 from .operators import baselines, pull, triangles
 from .operators.full import run_delta, run_full, run_settled, run_threshold
-from .operators.refine import diff_collections, hybrid, refine
+from .operators.refine import hybrid, refine
 from .store import Store
 
 QUERIES: dict = {}
@@ -85,7 +85,7 @@ for _name, _engine in {
     "q_rank_prefix_layout": lambda r, b: refine(History.of(r, "prefix").as_run(), b),
     "q_rank_pull": pull.refine_pull,
     "q_rank_tag": baselines.run_tag,
-    "q_diff_rank": diff_collections,
+    "q_diff_rank": baselines.differential,
     "q_rank_restart": lambda r, b: run_full(r.graph.apply(b), r.program, T),
 }.items():
     register(_name, _AFTER)(_refined(_engine))

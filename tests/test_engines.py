@@ -10,7 +10,8 @@ from bsprefine.graph import Batch, Graph, expand, net, validate
 from bsprefine.history import History, dependency_edges
 from bsprefine.operators import baselines, pull, triangles
 from bsprefine.operators.full import run_delta, run_full, run_threshold
-from bsprefine.operators.refine import diff_collections, hybrid, refine
+from bsprefine.operators.baselines import differential
+from bsprefine.operators.refine import hybrid, refine
 from bsprefine.plans import choose, update
 from bsprefine.sources import literal
 
@@ -77,7 +78,7 @@ def test_other_engines_equal_restart(spark, graph, engine):
     new = {
         "pair": lambda: refine(old, change, pair=True),
         "unfused": lambda: refine(old, change, fused=False),
-        "diff": lambda: diff_collections(old, change),
+        "diff": lambda: differential(old, change),
         "hybrid": lambda: hybrid(History.of(old, "full", cut=2).as_run(), change, 2, t),
         "tag": lambda: baselines.run_tag(old, change),
         "pull": lambda: pull.refine_pull(old, change),
