@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -77,8 +79,10 @@ def run_delta(graph: Graph, program: VertexProgram, iterations: int = 10) -> Run
 
 
 def run_threshold(graph: Graph, program: VertexProgram, iterations: int, eps: float) -> Run:
-    """Restart that pushes a value only when it is over ``eps`` from the value last sent (one numeric value)."""
+    """Restart that pushes a value only when it is over ``eps`` from the value last sent (one numeric value). Its states
+    also hold what was sent (s_); ``refine_threshold`` brings it up to date."""
     program.require_push()
+    program = replace(program, meta={**program.meta, "eps": eps})
     (v,) = program.values
     store = Store(graph.edges.sparkSession, f"{program.name}-eps")
     base = store.keep(graph.base(program), "iter=0")

@@ -62,6 +62,13 @@ def mutated(batches=(0,), thin: int = 1, add: bool = True, delete: bool = True)
     return ", ".join(out) + f", g AS (SELECT * FROM {last}), v AS ({ends})"
 
 
+def of_degree(side: str) -> str:
+    """CTEs g and v: the loaded half, and additions of batch 0 from sources in the top or bottom decile of out-degree."""
+    order = "DESC" if side == "hi" else "ASC"
+    chosen = f"SELECT src FROM (SELECT src, ntile(10) OVER (ORDER BY d {order}, src) AS k FROM (SELECT src, count(*) AS d FROM ({loaded()}) GROUP BY src)) WHERE k = 1"
+    return f"g0 AS ({loaded()}), dx AS ({chosen}), g AS (SELECT src, dst, w FROM g0 UNION ALL SELECT src, dst, w FROM ({added()}) WHERE src IN (SELECT src FROM dx)), v AS (SELECT src AS id FROM g UNION SELECT dst FROM g)"
+
+
 def whole() -> str:
     return "g AS (SELECT * FROM e), v AS (SELECT src AS id FROM e UNION SELECT dst FROM e)"
 

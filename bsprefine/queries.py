@@ -17,7 +17,7 @@ from .history import History, dependency_edges
 from .metrics import changed_by_iteration, history_rows
 from .operators import baselines, pull, triangles
 from .operators.full import run_delta, run_full, run_settled, run_threshold
-from .operators.refine import hybrid, refine
+from .operators.refine import hybrid, refine, refine_threshold
 from .store import Store
 
 QUERIES: dict = {}
@@ -54,7 +54,8 @@ def _rounded(run, digits: int = 6) -> DataFrame:
 
 # ---- rank -----------------------------------------------------------------------------------------------------------
 
-T = 6
+#: Iterations of the experiments.
+T = 10
 
 
 @register("q_rank_full", O.rank(O.VISIT, O.whole(), 10))
@@ -94,44 +95,55 @@ register("q_rank_delete_only", O.rank(O.TRADE, O.mutated(add=False), T))(_refine
 register("q_rank_empty_batch", O.rank(O.TRADE, O.mutated(batches=()), T))(_refined(refine, add=False, delete=False))
 
 
-@register("q_rank_two_batches", O.rank(O.TRADE, O.mutated(batches=(0, 1), thin=20), 4))
+@register("q_rank_two_batches", O.rank(O.TRADE, O.mutated(batches=(0, 1), thin=20), T))
 def rank_two_batches(spark, d):
     edges = _edges(spark, d, "trade")
     graph, first = W.graph_and_batch(edges, thin=20)
-    return _g(refine(refine(run_full(graph, A.rank(), 4), first).compact(), W.batch(edges, 1, thin=20)))
+    return _g(refine(refine(run_full(graph, A.rank(), T), first).compact(), W.batch(edges, 1, thin=20)))
 
 
 _GONE = "SELECT id FROM (SELECT src AS id FROM e UNION SELECT dst FROM e) WHERE id % 97 = 5"
 
 
-@register("q_rank_vertex_ops", O.rank(O.TRADE, f"gone AS ({_GONE}), g0 AS ({O.loaded()}), g AS (SELECT * FROM g0 WHERE src NOT IN (SELECT id FROM gone) AND dst NOT IN (SELECT id FROM gone)), v AS (SELECT id FROM (SELECT src AS id FROM g0 UNION SELECT dst FROM g0 UNION SELECT 900000001) WHERE id NOT IN (SELECT id FROM gone))", 4))
+@register("q_rank_vertex_ops", O.rank(O.TRADE, f"gone AS ({_GONE}), g0 AS ({O.loaded()}), g AS (SELECT * FROM g0 WHERE src NOT IN (SELECT id FROM gone) AND dst NOT IN (SELECT id FROM gone)), v AS (SELECT id FROM (SELECT src AS id FROM g0 UNION SELECT dst FROM g0 UNION SELECT 900000001) WHERE id NOT IN (SELECT id FROM gone))", T))
 def rank_vertex_ops(spark, d):
     """Some vertices go with all their edges; an isolated one is new."""
     graph, _ = W.graph_and_batch(_edges(spark, d, "trade"))
     gone = graph.vertices.where("id % 97 = 5")
     created = spark.range(1).select(F.lit(900000001).cast("bigint").alias("id"))
     batch = Batch(graph.edges.where("false"), expand(graph, gone), removed=gone, created=created)
-    return _g(refine(run_full(graph, A.rank(), 4), batch))
+    return _g(refine(run_full(graph, A.rank(), T), batch))
 
 
-@register("q_rank_eps", O.run(O.TRADE, O.whole(), "SELECT id, g FROM r WHERE i = $T", "SELECT 0, id, CAST(1 AS DOUBLE), CAST(1 AS DOUBLE), CAST(0 AS BIGINT) FROM v", "SELECT i + 1, id, c, CASE WHEN i = 0 THEN s ELSE CASE WHEN abs(c - s) > 0.001 THEN c ELSE s END END, g FROM (SELECT i, id, s, 0.15::DOUBLE + 0.85::DOUBLE * (CAST(g AS DOUBLE) / 1e12) AS c, g FROM (SELECT r.i, p.dst AS id, CAST(sum(p.k * CAST(floor((CASE WHEN p.k = 1 THEN r.s ELSE 0 END) / p.d * 1e12) AS BIGINT)) AS BIGINT) AS g, max(CASE WHEN p.k = 0 THEN r.s END) AS s FROM r JOIN p ON p.src = r.id WHERE r.i < $T GROUP BY r.i, p.dst))", T, "i, id, c, s, g").replace("CASE WHEN i = 0 THEN s ELSE CASE WHEN abs(c - s) > 0.001 THEN c ELSE s END END", "CASE WHEN abs(c - s) > 0.001 THEN c ELSE s END"))
-def rank_eps(spark, d):
+def _eps_sql(graph: str) -> str:
+    return O.run(O.TRADE, graph, "SELECT id, g FROM r WHERE i = $T", "SELECT 0, id, CAST(1 AS DOUBLE), CAST(1 AS DOUBLE), CAST(0 AS BIGINT) FROM v", "SELECT i + 1, id, c, CASE WHEN i = 0 THEN s ELSE CASE WHEN abs(c - s) > 0.001 THEN c ELSE s END END, g FROM (SELECT i, id, s, 0.15::DOUBLE + 0.85::DOUBLE * (CAST(g AS DOUBLE) / 1e12) AS c, g FROM (SELECT r.i, p.dst AS id, CAST(sum(p.k * CAST(floor((CASE WHEN p.k = 1 THEN r.s ELSE 0 END) / p.d * 1e12) AS BIGINT)) AS BIGINT) AS g, max(CASE WHEN p.k = 0 THEN r.s END) AS s FROM r JOIN p ON p.src = r.id WHERE r.i < $T GROUP BY r.i, p.dst))", T, "i, id, c, s, g").replace("CASE WHEN i = 0 THEN s ELSE CASE WHEN abs(c - s) > 0.001 THEN c ELSE s END END", "CASE WHEN abs(c - s) > 0.001 THEN c ELSE s END")
+
+
+@register("q_rank_eps_restart", _eps_sql(O.whole()))
+def rank_eps_restart(spark, d):
     return _g(run_threshold(Graph.of(_edges(spark, d, "trade")), A.rank(), T, 0.001))
 
 
+@register("q_rank_eps", _eps_sql(O.mutated(thin=20)))
+def rank_eps(spark, d):
+    """Selective scheduling with a tolerance, refined for a batch: what a restart with that tolerance gives."""
+    graph, batch = W.graph_and_batch(_edges(spark, d, "trade"), thin=20)
+    return _g(refine_threshold(run_threshold(graph, A.rank(), T, 0.001), batch))
+
+
 # ---- other sums -----------------------------------------------------------------------------------------------------
 
 
-@register("q_belief_full", O.belief(O.TRADE, O.whole(), 4))
+@register("q_belief_full", O.belief(O.TRADE, O.whole(), T))
 def belief_full(spark, d):
     edges = _edges(spark, d, "trade")
-    return _rounded(run_full(Graph(edges, W.belief_attributes(spark, d)(W.endpoints(edges))), A.belief(), 4))
+    return _rounded(run_full(Graph(edges, W.belief_attributes(spark, d)(W.endpoints(edges))), A.belief(), T))
 
 
-@register("q_belief_refine", O.belief(O.TRADE, O.mutated(thin=20), 4))
+@register("q_belief_refine", O.belief(O.TRADE, O.mutated(thin=20), T))
 def belief_refine(spark, d):
     graph, batch = W.graph_and_batch(_edges(spark, d, "trade"), W.belief_attributes(spark, d), thin=20)
-    return _rounded(refine(run_full(graph, A.belief(), 4), batch))
+    return _rounded(refine(run_full(graph, A.belief(), T), batch))
 
 
 _TWO_WAYS = "SELECT src, dst, w FROM s1 UNION ALL SELECT dst, src, w FROM s1"
@@ -144,16 +156,16 @@ def _long(run) -> DataFrame:
     return values.select("id", F.inline(F.array(*[F.struct(F.lit(k).alias("label"), F.round(v, 6).alias("score")) for k, v in enumerate(names)])))
 
 
-@register("q_label_full", O.label(_TWO_WAYS, O.whole(), 5, more=_SIM))
+@register("q_label_full", O.label(_TWO_WAYS, O.whole(), T, more=_SIM))
 def label_full(spark, d):
     edges = _edges(spark, d, "similar")
-    return _long(run_full(Graph(edges, W.label_attributes(spark, d)(W.endpoints(edges))), A.label(), 5))
+    return _long(run_full(Graph(edges, W.label_attributes(spark, d)(W.endpoints(edges))), A.label(), T))
 
 
-@register("q_label_refine", O.label(_TWO_WAYS, O.mutated(), 5, more=_SIM))
+@register("q_label_refine", O.label(_TWO_WAYS, O.mutated(), T, more=_SIM))
 def label_refine(spark, d):
     graph, batch = W.graph_and_batch(_edges(spark, d, "similar"), W.label_attributes(spark, d))
-    return _long(refine(run_full(graph, A.label(), 5), batch))
+    return _long(refine(run_full(graph, A.label(), T), batch))
 
 
 def _text_batch(spark, d):
@@ -163,16 +175,16 @@ def _text_batch(spark, d):
     return Graph(own, attributes(W.endpoints(own))), Batch(come, own.where("false"), attributes=attributes(W.endpoints(come)))
 
 
-@register("q_cotrain_refine", O.cotrain(f"SELECT src, dst, w FROM ({O.DOCWORD}) UNION ALL SELECT dst, src, w FROM ({O.DOCWORD})", f"g AS (SELECT * FROM e WHERE {O.PLACE_TEXT} < 550), v AS (SELECT src AS id FROM g UNION SELECT dst FROM g)", 3))
+@register("q_cotrain_refine", O.cotrain(f"SELECT src, dst, w FROM ({O.DOCWORD}) UNION ALL SELECT dst, src, w FROM ({O.DOCWORD})", f"g AS (SELECT * FROM e WHERE {O.PLACE_TEXT} < 550), v AS (SELECT src AS id FROM g UNION SELECT dst FROM g)", T))
 def cotrain_refine(spark, d):
     graph, batch = _text_batch(spark, d)
-    return _rounded(refine(run_full(graph, A.cotrain(), 3), batch))
+    return _rounded(refine(run_full(graph, A.cotrain(), T), batch))
 
 
-@register("q_factor_refine", O.factor(f"SELECT src, dst, w FROM ({O.RATING}) UNION ALL SELECT dst, src, w FROM ({O.RATING})", O.mutated(thin=20), 3))
+@register("q_factor_refine", O.factor(f"SELECT src, dst, w FROM ({O.RATING}) UNION ALL SELECT dst, src, w FROM ({O.RATING})", O.mutated(thin=20), T))
 def factor_refine(spark, d):
     graph, batch = W.graph_and_batch(_edges(spark, d, "rating"), W.factor_attributes, thin=20)
-    return _rounded(refine(run_full(graph, A.factor(), 3), batch), 5)
+    return _rounded(refine(run_full(graph, A.factor(), T), batch), 5)
 
 
 @register("q_indegree_refine", f"WITH e AS ({O.TRADE}), {O.mutated()} SELECT v.id, count(g.dst) AS g FROM v LEFT JOIN g ON g.dst = v.id GROUP BY v.id")
@@ -304,10 +316,10 @@ def triangles_undirected(spark, d):
 # ---- measures -------------------------------------------------------------------------------------------------------
 
 
-@register("q_work_by_iteration", O.rank(O.TRADE, O.mutated(batches=()), 4, "SELECT CAST(i AS INT) AS iter, (SELECT count(*) FROM g) AS edges FROM (SELECT DISTINCT i FROM r WHERE i > 0)"))
+@register("q_work_by_iteration", O.rank(O.TRADE, O.mutated(batches=()), T, "SELECT CAST(i AS INT) AS iter, (SELECT count(*) FROM g) AS edges FROM (SELECT DISTINCT i FROM r WHERE i > 0)"))
 def work_by_iteration(spark, d):
     graph, _ = W.graph_and_batch(_edges(spark, d, "trade"))
-    return run_full(graph, A.rank(), 4).edges_processed()
+    return run_full(graph, A.rank(), T).edges_processed()
 
 
 @register("q_changed_by_iteration", O.rank(O.TRADE, O.mutated(batches=()), T, "SELECT CAST(r.i AS INT) AS iter, count(*) FILTER (abs(r.c - q.c) > 0.001) AS changed FROM r JOIN r q ON q.id = r.id AND q.i = r.i - 1 GROUP BY r.i"))
@@ -328,10 +340,10 @@ def dependency(spark, d):
     return dependency_edges(run_full(graph, A.rank(), 3))
 
 
-@register("q_history_roundtrip", O.rank(O.TRADE, O.mutated(batches=()), 4, "SELECT CAST(i AS INT) AS iter, id, g FROM r WHERE i > 0"))
+@register("q_history_roundtrip", O.rank(O.TRADE, O.mutated(batches=()), T, "SELECT CAST(i AS INT) AS iter, id, g FROM r WHERE i > 0"))
 def history_roundtrip(spark, d):
     graph, _ = W.graph_and_batch(_edges(spark, d, "trade"))
-    return History.of(run_full(graph, A.rank(), 4), "prefix").as_run().history()
+    return History.of(run_full(graph, A.rank(), T), "prefix").as_run().history()
 
 
 @register("q_tag_set", f"WITH RECURSIVE e AS ({O.TRADE}), {O.mutated(thin=60)}, m AS (({O.added(thin=60)}) UNION ALL ({O.deleted(thin=60)})), t AS (SELECT dst AS id FROM m UNION SELECT g.dst FROM g WHERE g.src IN (SELECT src FROM m) UNION SELECT g.dst FROM t JOIN g ON g.src = t.id) SELECT DISTINCT id FROM t")
@@ -342,7 +354,7 @@ def tag_set(spark, d):
 
 @register("q_naive_error", None)
 def naive_error(spark, d):
-    """Wrong vertices at 1 and 10 per cent after each of two batches, for results carried on and for refined ones."""
+    """Wrong vertices at 1 and 10 per cent after each of two batches (five iterations), for results carried on and for refined ones."""
     edges = _edges(spark, d, "similar")
     attributes = W.label_attributes(spark, d)
     graph, _ = W.graph_and_batch(edges, attributes)
@@ -358,6 +370,41 @@ def naive_error(spark, d):
     return reduce(DataFrame.unionByName, out)
 
 
+# ---- experiments: sizes of batches, and degrees of the vertices that they touch ---------------------------------------
+
+
+def _of_batch(edges: str, attributes, program, shown):
+    """Refinement for batch 0 of a graph, every ``thin``-th mutation of it; or for additions of high or low degree."""
+
+    def query(thin: int = 1, side: str | None = None):
+        def run(spark, d):
+            own = _edges(spark, d, edges)
+            graph, batch = W.graph_and_batch(own, attributes(spark, d), thin=thin)
+            if side:
+                batch = Batch(W.degree_batch(own, side), own.where("false"))
+                if attributes(spark, d):
+                    batch.attributes = attributes(spark, d)(W.endpoints(batch.added))
+            return shown(refine(run_full(graph, program(), T), batch))
+
+        return run
+
+    return query
+
+
+_BOTH_RATINGS = f"SELECT src, dst, w FROM ({O.RATING}) UNION ALL SELECT dst, src, w FROM ({O.RATING})"
+_EXPERIMENTS = {
+    "rank": (_of_batch("trade", lambda spark, d: None, A.rank, _g), lambda graph: O.rank(O.TRADE, graph, T)),
+    "belief": (_of_batch("trade", W.belief_attributes, A.belief, _rounded), lambda graph: O.belief(O.TRADE, graph, T)),
+    "label": (_of_batch("similar", W.label_attributes, A.label, _long), lambda graph: O.label(_TWO_WAYS, graph, T, more=_SIM)),
+    "factor": (_of_batch("rating", lambda spark, d: W.factor_attributes, A.factor, lambda run: _rounded(run, 5)), lambda graph: O.factor(_BOTH_RATINGS, graph, T)),
+}
+for _name, (_query, _sql) in _EXPERIMENTS.items():
+    for _thin, _size in ((100, "small"), (10, "medium"), (1, "large")):
+        register(f"q_size_{_name}_{_size}", _sql(O.mutated(thin=_thin)))(_query(thin=_thin))
+    for _side in ("hi", "lo"):
+        register(f"q_degree_{_name}_{_side}", _sql(O.of_degree(_side)))(_query(side=_side))
+
+
 # ---- choice of engine and streams -----------------------------------------------------------------------------------
 
 

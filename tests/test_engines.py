@@ -11,7 +11,7 @@ from bsprefine.history import History, dependency_edges
 from bsprefine.operators import baselines, pull, triangles
 from bsprefine.operators.full import run_delta, run_full, run_threshold
 from bsprefine.operators.baselines import differential
-from bsprefine.operators.refine import hybrid, refine
+from bsprefine.operators.refine import hybrid, refine, refine_threshold
 from bsprefine.plans import choose, update
 from bsprefine.sources import literal
 
@@ -195,6 +195,15 @@ def test_history_layouts_and_edges(spark, graph):
     assert metrics.changed_by_iteration(run).count() == 4
 
 
+def test_thresholds_are_refined(spark, graph, change):
+    new = graph.apply(change)
+    for eps in (0.0, 0.05, 0.2):
+        old = run_threshold(graph, A.rank(), 6, eps)
+        got, want = refine_threshold(old, change), run_threshold(new, A.rank(), 6, eps)
+        for i in (1, 3, 6):
+            assert sorted(map(tuple, got.state(i).select("id", "g", "s_rank").collect())) == sorted(map(tuple, want.state(i).select("id", "g", "s_rank").collect()))
+
+
 def test_thresholds_send_less(spark, graph):
     exact, rough = run_delta(graph, A.rank(), 6), run_threshold(graph, A.rank(), 6, 0.05)
     assert metrics.total_edges(rough) < metrics.total_edges(exact)
