@@ -195,13 +195,14 @@ def test_history_layouts_and_edges(spark, graph):
     assert metrics.changed_by_iteration(run).count() == 4
 
 
-def test_thresholds_are_refined(spark, graph, change):
-    new = graph.apply(change)
-    for eps in (0.0, 0.05, 0.2):
-        old = run_threshold(graph, A.rank(), 6, eps)
-        got, want = refine_threshold(old, change), run_threshold(new, A.rank(), 6, eps)
-        for i in (1, 3, 6):
-            assert sorted(map(tuple, got.state(i).select("id", "g", "s_rank").collect())) == sorted(map(tuple, want.state(i).select("id", "g", "s_rank").collect()))
+@pytest.mark.parametrize("name", ["mixed", "new_vertex", "delete"])
+def test_thresholds_are_refined(spark, graph, name):
+    change = batch(spark, *BATCHES[name])
+    old, want = run_threshold(graph, A.rank(), 6, 0.05), run_threshold(graph.apply(change), A.rank(), 6, 0.05)
+    got = refine_threshold(old, change)
+    shown = lambda run, i: sorted(map(tuple, run.state(i).select("id", "g", "s_rank").collect()))
+    for i in (1, 3, 6):
+        assert shown(got, i) == shown(want, i)
 
 
 def test_thresholds_send_less(spark, graph):
