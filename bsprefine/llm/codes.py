@@ -43,17 +43,18 @@ def _plain(word: str) -> bool:
 
 
 class WordCodes:
-    """Part of a text -> its ids as little-endian unsigned 32-bit bytes. Emptied when it holds over ``most`` parts."""
+    """Part of a text -> its ids as little-endian unsigned 32-bit bytes. Holds ``most`` parts in two halves: when the
+    newer is full, it becomes the older, and the older one's parts are forgotten, but for those that came again."""
 
     #: Longer parts are forgotten soon.
     LONGEST = 256
     #: Texts whose new parts are learned together, and words given to the library at once.
     TEXTS, WORDS = 64, 2000
 
-    def __init__(self, path: str, most: int = 400_000):
+    def __init__(self, path: str, most: int = 1_000_000):
         from tokenizers import Tokenizer
 
-        self.codes = {"": b""}
+        self.codes, self.older = {"": b""}, {}
         self.tokenizer = Tokenizer.from_file(path)
         added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         if any(" " in x or "\n" in x for x in added):
@@ -122,10 +123,16 @@ class WordCodes:
         texts = list(texts)
         for at in range(0, len(texts), self.TEXTS):
             split = [_parts(text, self.marks) for text in texts[at : at + self.TEXTS]]
-            if len(self.codes) > self.most:
-                self.codes = {"": b""}
-            codes = self.codes
-            new = [w for w in set().union(*split) if w not in codes]
+            if len(self.codes) > self.most // 2:
+                self.codes, self.older = {"": b""}, self.codes
+            codes, older = self.codes, self.older
+            new = []
+            for word in set().union(*split):
+                if word not in codes:
+                    if word in older:
+                        codes[word] = older[word]
+                    else:
+                        new.append(word)
             self.learn(new)
             for parts in split:
                 yield b"".join(map(codes.__getitem__, parts))

@@ -172,7 +172,7 @@ def pack(docs: DataFrame, vocabulary: str, limit: int = 2048, end_id: int = 1, l
                 blocks += n // limit
             yield pd.DataFrame(rows, columns=["doc_id", "n", "ids", "width", "part", "rest", "nth", "blocks"]).astype({"doc_id": "Int64"})
 
-    encoded = scratch.keep(pick(docs, id_col, text_col).mapInPandas(task("codes", encode), "doc_id long, n long, ids binary, width int, part int, rest int, nth long, blocks long"), "encoded")
+    encoded = scratch.keep(pick(docs, id_col, text_col).mapInPandas(task("codes", encode), "doc_id long, n long, ids binary, width int, part int, rest int, nth long, blocks long"), "encoded", batch_rows=2000)
     counts = scratch.keep(encoded.groupBy("part", "rest").agg(F.count("*").alias("docs"), F.sum(F.expr(f"n div {limit}")).alias("whole")), "counts")
     histogram = {r.rest: r.docs for r in counts.where("rest > 0").groupBy("rest").agg(F.sum("docs").alias("docs")).collect()}  # limit - 1 rows at most
     layout = Layout(histogram, limit, least_gap)
