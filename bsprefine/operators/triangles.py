@@ -2,60 +2,67 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..graph import KEY, Batch, Graph
+from ..store import Store
+from .common import fits
 
 
-def _closed(first: DataFrame, second: DataFrame, third: DataFrame) -> DataFrame:
-    """(a, b, c) with a->b in first, b->c in second, c->a in third: equi-joins, the last by both ends."""
-    x = first.select(F.col("src").alias("a"), F.col("dst").alias("b"))
-    y = second.select(F.col("src").alias("b"), F.col("dst").alias("c"))
-    z = third.select(F.col("src").alias("c"), F.col("dst").alias("a"))
-    return x.join(y, "b").join(z, ["c", "a"]).select("a", "b", "c")
+def _ranked(edges: DataFrame) -> DataFrame:
+    """Edges with the places k_src, k_dst of their ends in the order by degree, then id."""
+    degree = edges.select(F.explode(F.array("src", "dst")).alias("id")).groupBy("id").agg(F.count("*").alias("k"))
+    place = lambda n: degree.select(F.col("id").alias(n), F.struct("k", F.col("id").alias("i")).alias(f"k_{n}"))
+    return edges.select(*KEY).join(place("src"), "src").join(place("dst"), "dst")
 
 
 def cycles(edges: DataFrame) -> DataFrame:
-    """Each directed 3-cycle three times, once from each of its vertices."""
-    return _closed(edges, edges, edges)
+    """(a, b, c) of each directed 3-cycle once, a being its vertex of least degree (then id), so that no path is opened
+    at a hub but between hubs. A cycle may hold a loop: (a, a, b), or (a, a, a)."""
+    ranked = _ranked(edges)
+    out = ranked.where("k_src <= k_dst").select(F.col("src").alias("a"), F.col("dst").alias("b"))
+    back = ranked.where("k_dst <= k_src").select(F.col("src").alias("c"), F.col("dst").alias("a"))
+    paths = out.join(back, "a").where("a != c or a = b")
+    return paths.join(edges.select(F.col("src").alias("b"), F.col("dst").alias("c")), ["b", "c"]).select("a", "b", "c")
 
 
-def per_vertex(found: DataFrame, sign: int = 1) -> DataFrame:
-    return found.groupBy(F.col("a").alias("id")).agg((F.count("*") * sign).alias("n"))
+def per_vertex(found: DataFrame, sign: Column | None = None) -> DataFrame:
+    """(id, n): cycles through each vertex, times ``sign``; the vertex of a loop counts as often as the cycle meets it, but
+    a loop alone once."""
+    times = F.lit(1) if sign is None else sign
+    met = F.when((F.col("a") == F.col("b")) & (F.col("b") == F.col("c")), F.array("a")).otherwise(F.array("a", "b", "c"))
+    return found.select(F.explode(met).alias("id"), times.cast("long").alias("n")).groupBy("id").agg(F.sum("n").alias("n"))
 
 
 def count(edges: DataFrame) -> DataFrame:
-    """One row: triangles. Vertices are ordered so that a cycle counts once and fewer paths are opened."""
-    return cycles(edges.where("src != dst")).where("a < b and a < c").agg(F.count("*").alias("triangles"))
+    """One row: triangles of three vertices."""
+    return cycles(edges.where("src != dst")).agg(F.count("*").alias("triangles"))
 
 
 def delta(graph: Graph, batch: Batch) -> DataFrame:
     """(id, n): what the batch changes in the number of 3-cycles at each vertex.
 
-    Cycles with an added edge come, those with a deleted one go, each found by the position of its first mutated edge:
-    paths open at mutated edges only.
+    Cycles with an added edge come, those with a deleted one go. Both are found in one pass: paths open at mutated edges
+    only, go on along retained edges or mutated ones of the same kind, and a cycle of several such edges counts at the
+    least of them. Mutated edges and opened paths are broadcast where their counted rows are small.
     """
-    added, deleted = batch.added.select(*KEY), batch.deleted.select(*KEY)
-    old = graph.edges.select(*KEY)
-    retained = old.join(deleted, KEY, "left_anti")
-    new = retained.unionByName(added)
-    come = [_closed(added, new, new), _rotated(retained, added, new), _twice(retained, retained, added)]
-    gone = [_closed(deleted, old, old), _rotated(retained, deleted, old), _twice(retained, retained, deleted)]
-    parts = [per_vertex(x) for x in come] + [per_vertex(x, -1) for x in gone]
-    return reduce(DataFrame.unionByName, parts).groupBy("id").agg(F.sum("n").alias("n")).where("n != 0")
-
-
-def _rotated(first: DataFrame, second: DataFrame, third: DataFrame) -> DataFrame:
-    """As _closed, opened from the small second side."""
-    return _closed(second, third, first).select(F.col("c").alias("a"), F.col("a").alias("b"), F.col("b").alias("c"))
-
-
-def _twice(first: DataFrame, second: DataFrame, third: DataFrame) -> DataFrame:
-    """As _closed, opened from the small third side."""
-    return _closed(third, first, second).select(F.col("b").alias("a"), F.col("c").alias("b"), F.col("a").alias("c"))
+    store = Store(graph.edges.sparkSession, "triangles")
+    seen, grown = Observation(), Observation()
+    signed = lambda frame, sign: frame.select(*KEY, F.lit(sign).alias("sign"))
+    rows = F.count(F.lit(1)).alias("rows")
+    changed = store.keep(signed(batch.added, 1).unionByName(signed(batch.deleted, -1)).observe(seen, rows), "changed")
+    hint = lambda frame, n: F.broadcast(frame) if fits(32 * n) else frame
+    gone = changed.where("sign = -1").withColumnRenamed("sign", "tag")
+    tagged = graph.edges.select(*KEY).join(hint(gone, seen.get["rows"]), KEY, "left").select(*KEY, F.coalesce("tag", F.lit(0)).alias("tag"))
+    tagged = tagged.unionByName(signed(batch.added, 1).withColumnRenamed("sign", "tag"))
+    least = F.struct("a", "b") <= F.struct("src", "dst")
+    may = F.expr("tag = 0") | ((F.col("tag") == F.col("sign")) & least)
+    first = hint(changed.select(F.col("src").alias("a"), F.col("dst").alias("b"), "sign"), seen.get["rows"])
+    opened = tagged.join(first, F.col("src") == F.col("b")).where(may).select("a", "b", F.col("dst").alias("c"), "sign")
+    opened = hint(store.keep(opened.observe(grown, rows), "opened"), grown.get["rows"])
+    closed = tagged.join(opened, (F.col("src") == F.col("c")) & (F.col("dst") == F.col("a"))).where(may)
+    return per_vertex(closed, F.col("sign")).where("n != 0")
 
 
 def refine(counts: DataFrame, graph: Graph, batch: Batch) -> DataFrame:
@@ -64,7 +71,8 @@ def refine(counts: DataFrame, graph: Graph, batch: Batch) -> DataFrame:
 
 
 def reset(counts: DataFrame, graph: Graph, batch: Batch) -> DataFrame:
-    """The alternative: counts within two hops of mutated vertices are thrown away and found again."""
+    """The alternative: counts within two hops of mutated vertices are thrown away and found again, from paths that open
+    at those vertices."""
     new = graph.apply(batch).edges
     ends = batch.added.select(*KEY).union(batch.deleted.select(*KEY))
     hit = ends.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
@@ -72,7 +80,9 @@ def reset(counts: DataFrame, graph: Graph, batch: Batch) -> DataFrame:
     both = both.union(both.select("dst", "src")).toDF("id", "to")
     for _ in range(2):
         hit = hit.union(both.join(hit, "id", "left_semi").select(F.col("to").alias("id"))).distinct()
-    again = per_vertex(cycles(new)).join(hit, "id", "left_semi")
+    open_ = new.join(hit.withColumnRenamed("id", "src"), "src", "left_semi").select(F.col("src").alias("a"), F.col("dst").alias("b"))
+    paths = open_.join(new.select(F.col("src").alias("b"), F.col("dst").alias("c")), "b")
+    again = paths.join(new.select(F.col("src").alias("c"), F.col("dst").alias("a")), ["c", "a"]).groupBy(F.col("a").alias("id")).agg(F.count("*").alias("n"))
     return counts.join(hit, "id", "left_anti").unionByName(again)
 
 
@@ -87,9 +97,7 @@ def feed_forward(edges: DataFrame) -> DataFrame:
 def undirected(pairs: DataFrame) -> DataFrame:
     """One row: triangles of pairs (src < dst). Each pair points to its end of greater degree (then id), which bounds
     the paths through a hub."""
-    degree = pairs.select(F.explode(F.array("src", "dst")).alias("id")).groupBy("id").agg(F.count("*").alias("k"))
-    d = lambda n: degree.select(F.col("id").alias(n), F.struct("k", F.col("id").alias("i")).alias(f"k_{n}"))
-    led = pairs.join(d("src"), "src").join(d("dst"), "dst")
+    led = _ranked(pairs)
     up = F.col("k_src") < F.col("k_dst")
     led = led.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("src"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("dst"))
     return feed_forward(led)

@@ -187,6 +187,36 @@ def test_triangles(spark, graph):
     assert triangles.count(graph.apply(change).edges).head()[0] == truth.agg(F.sum("n")).head()[0] / 3
 
 
+def _met(edges):
+    """Cycles through each vertex by trying all triples of edges."""
+    out, pairs = {}, {(a, b) for a, b, *_ in edges}
+    for a, b in pairs:
+        for b2, c in pairs:
+            if b2 == b and (c, a) in pairs:
+                out[a] = out.get(a, 0) + 1
+    return out
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_triangles_against_all_triples(spark, seed):
+    """Random graphs with loops, a hub, changed weights and edges that are mutated in several places of one cycle."""
+    import random
+
+    draw = random.Random(seed)
+    pairs = [(a, b) for a in range(9) for b in range(9) if draw.random() < (0.9 if 0 in (a, b) else 0.35)]
+    old = [(a, b, 1) for a, b in pairs if draw.random() < 0.7]
+    gone = [e for e in old if draw.random() < 0.3]
+    come = [(a, b, 2) for a, b in pairs if (a, b, 1) not in old] + [(a, b, 3) for a, b, _ in gone[:2]]
+    new = [e for e in old if e not in gone] + come
+    own, change = Graph.of(literal(spark, old)), batch(spark, come, gone)
+    found = lambda frame: {r.id: r.n for r in frame.collect()}
+    counts = triangles.per_vertex(triangles.cycles(own.edges))
+    assert found(counts) == _met(old)
+    assert found(triangles.refine(counts, own, change)) == found(triangles.reset(counts, own, change)) == _met(new)
+    plain = _met([e for e in new if e[0] != e[1]])
+    assert triangles.count(literal(spark, new)).head()[0] == sum(plain.values()) // 3
+
+
 def test_history_layouts_and_edges(spark, graph):
     run = run_full(graph, A.rank(), 4)
     for layout in ("full", "changed", "prefix"):
