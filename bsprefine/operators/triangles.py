@@ -43,25 +43,31 @@ def count(edges: DataFrame) -> DataFrame:
 def delta(graph: Graph, batch: Batch) -> DataFrame:
     """(id, n): what the batch changes in the number of 3-cycles at each vertex.
 
-    Cycles with an added edge come, those with a deleted one go. Both are found in one pass: paths open at mutated edges
+    Cycles with an added edge come, those with a deleted one go. Both are found together: paths open at mutated edges
     only, go on along retained edges or mutated ones of the same kind, and a cycle of several such edges counts at the
-    least of them. Mutated edges and opened paths are broadcast where their counted rows are small.
+    least of them. A mutated edge grows at that end which has fewer edges to go on with, so a hub costs no more than its
+    neighbour does. Mutated edges and opened paths are broadcast where their counted rows are small.
     """
     store = Store(graph.edges.sparkSession, "triangles")
     seen, grown = Observation(), Observation()
     signed = lambda frame, sign: frame.select(*KEY, F.lit(sign).alias("sign"))
     rows = F.count(F.lit(1)).alias("rows")
     changed = store.keep(signed(batch.added, 1).unionByName(signed(batch.deleted, -1)).observe(seen, rows), "changed")
-    hint = lambda frame, n: F.broadcast(frame) if fits(32 * n) else frame
+    hint = lambda frame, n: F.broadcast(frame) if fits(48 * n) else frame
     gone = changed.where("sign = -1").withColumnRenamed("sign", "tag")
     tagged = graph.edges.select(*KEY).join(hint(gone, seen.get["rows"]), KEY, "left").select(*KEY, F.coalesce("tag", F.lit(0)).alias("tag"))
     tagged = tagged.unionByName(signed(batch.added, 1).withColumnRenamed("sign", "tag"))
     least = F.struct("a", "b") <= F.struct("src", "dst")
     may = F.expr("tag = 0") | ((F.col("tag") == F.col("sign")) & least)
-    first = hint(changed.select(F.col("src").alias("a"), F.col("dst").alias("b"), "sign"), seen.get["rows"])
-    opened = tagged.join(first, F.col("src") == F.col("b")).where(may).select("a", "b", F.col("dst").alias("c"), "sign")
-    opened = hint(store.keep(opened.observe(grown, rows), "opened"), grown.get["rows"])
-    closed = tagged.join(opened, (F.col("src") == F.col("c")) & (F.col("dst") == F.col("a"))).where(may)
+    ends = changed.select(F.col("src").alias("a"), F.col("dst").alias("b"), "sign")
+    near = lambda key, end, name: tagged.join(hint(ends.select(F.col(end).alias(key)).distinct(), seen.get["rows"]), key, "left_semi").groupBy(F.col(key).alias(end)).agg(F.count("*").alias(name))
+    ends = ends.join(near("src", "b", "after"), "b").join(near("dst", "a", "before"), "a").withColumn("forward", F.expr("after <= before"))
+    first = hint(store.keep(ends.select("a", "b", "sign", "forward"), "first"), seen.get["rows"])
+    opened = tagged.join(first.where("forward"), F.col("src") == F.col("b")).where(may).select("a", "b", F.col("dst").alias("c"), "sign", "forward")
+    opened = opened.unionByName(tagged.join(first.where("not forward"), F.col("dst") == F.col("a")).where(may).select("a", "b", F.col("src").alias("c"), "sign", "forward"))
+    last = [F.when(F.col("forward"), F.col(x)).otherwise(F.col(y)) for x, y in (("c", "b"), ("a", "c"))]
+    opened = hint(store.keep(opened.select("*", last[0].alias("x"), last[1].alias("y")).observe(grown, rows), "opened"), grown.get["rows"])
+    closed = tagged.join(opened, (F.col("src") == F.col("x")) & (F.col("dst") == F.col("y"))).where(may)
     return per_vertex(closed, F.col("sign")).where("n != 0")
 
 
