@@ -11,6 +11,7 @@ store that Spark reaches can hold; ``block`` rows never split a document.
 from __future__ import annotations
 
 import zlib
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -70,6 +71,25 @@ class Codes:
                 return value
             at, level, shift = self._rank(level, at), level + 1, shift + 8
 
+    def gather(self, at: np.ndarray) -> np.ndarray:
+        """The ids at some positions, in their order; no other id is decoded."""
+        out, where = np.zeros(len(at), np.uint32), np.arange(len(at))
+        for level, (chunk, bitmap, rank) in enumerate(zip(self.levels, self.bitmaps, self.ranks)):
+            out[where] |= chunk[at].astype(np.uint32) << np.uint32(8 * level)
+            more = (bitmap[at // 8] >> (at % 8).astype(np.uint8) & 1).astype(bool)
+            at, where = at[more], where[more]
+            if not len(at):
+                break
+            rows = np.zeros(len(rank) * BLOCK_BITS // 8, np.uint8)
+            rows[: len(bitmap)] = bitmap
+            rows, block = rows.reshape(-1, BLOCK_BITS // 8), at // BLOCK_BITS
+            before = np.empty(len(at), np.int64)
+            for i in range(0, len(at), 8192):
+                bits = np.unpackbits(rows[block[i : i + 8192]], axis=1, bitorder="little")
+                before[i : i + 8192] = (bits * (np.arange(BLOCK_BITS) < (at[i : i + 8192] % BLOCK_BITS)[:, None])).sum(1)
+            at = rank[block] + before
+        return out
+
     def slice(self, start: int, end: int) -> np.ndarray:
         """The ids of positions start to end: one contiguous slice of each level."""
         out = np.zeros(end - start, np.uint32)
@@ -122,14 +142,50 @@ def write(docs: DataFrame, path: str, vocabulary: str, end_id: int = 2, block_id
     return spark.read.schema(BLOCK_SCHEMA).parquet(path)
 
 
-def read(blocks: DataFrame, with_ids: bool = False) -> DataFrame:
-    """One row for each document: doc_id, start, n_tokens, ids_crc32 (and the ids)."""
+def _firsts(blocks: DataFrame) -> DataFrame:
+    """shard, block, first, n_ids: the global position at which each block begins. Reads the sizes only."""
     sizes = blocks.select("shard", "block", "n_ids")
     shards = sizes.groupBy("shard").agg(F.sum("n_ids").alias("n"))  # one row for each shard
     shards = shards.select("shard", F.coalesce(F.sum("n").over(Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("shard_first"))
     within = Window.partitionBy("shard").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
-    firsts = sizes.select("shard", "block", F.coalesce(F.sum("n_ids").over(within), F.lit(0)).alias("block_first")).join(shards, "shard")
-    firsts = firsts.select("shard", "block", (F.col("block_first") + F.col("shard_first")).alias("first"))
+    firsts = sizes.select("shard", "block", "n_ids", F.coalesce(F.sum("n_ids").over(within), F.lit(0)).alias("block_first")).join(shards, "shard")
+    return firsts.select("shard", "block", (F.col("block_first") + F.col("shard_first")).alias("first"), "n_ids")
+
+
+#: Blocks that are named in a pushed filter, so that files and row groups without them are not read.
+NAMED = 64
+
+
+def lookup(blocks: DataFrame, positions: DataFrame, span: int = 1 << 19) -> DataFrame:
+    """(position, id) for each distinct ``position`` (long) asked for: the id that stands there in the files, counted over
+    all documents in their order. Null, negative and too great positions have a null id.
+
+    Positions meet blocks by the ranges of ``span`` ids that a block touches. Within a block only the asked ids are
+    decoded.
+    """
+    asked = positions.select(F.col("position").cast("long")).distinct()
+    ranges = _firsts(blocks).where("n_ids > 0").withColumn("part", F.explode(F.expr(f"sequence(first div {span}, (first + n_ids - 1) div {span})")))
+    met = asked.where("position >= 0").withColumn("part", F.expr(f"position div {span}")).join(ranges, "part").where("position >= first and position < first + n_ids")
+    scratch = Scratch(blocks.sparkSession, "lookup")
+    met = scratch.keep(met.groupBy("shard", "block", "first").agg(F.collect_list(F.col("position") - F.col("first")).alias("places")), "places")
+    named = met.select("shard", "block").limit(NAMED + 1).collect()
+    chosen = blocks.select("shard", "block", "levels", "bitmaps", "ranks")
+    if named and len(named) <= NAMED:
+        chosen = chosen.where(reduce(lambda x, y: x | y, [(F.col("shard") == r.shard) & (F.col("block") == r.block) for r in named]))
+
+    def decode(batches):
+        for batch in batches:
+            for first, places, levels, bitmaps, ranks in zip(batch["first"], batch.places, batch.levels, batch.bitmaps, batch.ranks):
+                places = np.asarray(places, np.int64)
+                yield pd.DataFrame({"position": first + places, "id": Codes(levels, bitmaps, ranks).gather(places).astype(np.int64)})
+
+    found = chosen.join(met, ["shard", "block"]).mapInPandas(task("lookup", decode), "position long, id long")
+    return asked.join(found, "position", "left")
+
+
+def read(blocks: DataFrame, with_ids: bool = False) -> DataFrame:
+    """One row for each document: doc_id, start, n_tokens, ids_crc32 (and the ids)."""
+    firsts = _firsts(blocks).drop("n_ids")
 
     def decode(batches):
         for batch in batches:

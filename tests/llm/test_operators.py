@@ -122,6 +122,21 @@ def test_random_access_without_decoding():
     codes = addressable.Codes(*addressable.build(ids))
     assert [codes[k] for k in range(0, 3000, 37)] == ids[::37].tolist()
     assert (codes.slice(511, 2049) == ids[511:2049]).all() and len(codes.slice(5, 5)) == 0
+    some = np.random.default_rng(1).permutation(3000)
+    assert (codes.gather(some) == ids[some]).all() and len(codes.gather(some[:0])) == 0
+
+
+@pytest.mark.parametrize("block_ids, step", [(40, 7), (1 << 19, 501)])
+def test_ids_by_global_position(spark, docs, tmp_path, block_ids, step):
+    """From the files, in many blocks or few; positions that aren't there, null or asked twice have a row each."""
+    blocks = addressable.write(docs, f"file://{tmp_path}/codes", WORD, block_ids=block_ids)
+    ids = np.concatenate([ids_of(text, 2) for text in TEXTS])
+    asked = [*range(0, len(ids), step), len(ids) - 1, len(ids), -1, None, 0]
+    got = addressable.lookup(blocks, spark.createDataFrame([(p,) for p in asked], "position long"), span=100).collect()
+    assert len(got) == len(set(asked))
+    assert all(r.id == (int(ids[r.position]) if r.position is not None and 0 <= r.position < len(ids) else None) for r in got)
+    none = addressable.lookup(blocks.where("false"), spark.createDataFrame([(0,)], "position long")).collect()
+    assert [(r.position, r.id) for r in none] == [(0, None)]
 
 
 def test_byte_bpe_and_safe_parts(docs):
