@@ -272,3 +272,17 @@ def test_paths_run_until_nothing_changes(spark):
     last = run_settled(new.graph, new.program, new.state(new.iterations).select("id", *new.program.slots))
     found = {r[0]: r[1] for r in last.values().collect()}
     assert [found[k] for k in (0, 20, 22, 1, 4)] == [0, 1, 3, 4, 7]
+
+
+@pytest.mark.parametrize("bound", [3, 15, 40])
+def test_carried_paths_keep_the_bound_of_hops(spark, bound):
+    """A chain longer than a dozen edges, before and after: each result is that of as many rounds of a restart."""
+    chain = [(i, i + 1, 1) for i in range(34)]
+    graph = Graph.of(literal(spark, [*chain[:17], *chain[18:], (0, 30, 100)]).cache())
+    change = Batch(literal(spark, [(17, 18, 1)]), graph.edges.where("false"))
+    got = {r.id: r.dist for r in baselines.carried_paths(graph, change, 0, bound).collect()}
+    want = {i: i if i <= bound else None for i in range(35)}
+    for i in range(30, 35):
+        if i > bound and i - 29 <= bound:
+            want[i] = 100 + i - 30
+    assert got == want
