@@ -1,5 +1,8 @@
 """Engines on literal graphs: hand values, equality with a restart in every iteration, invariants and negatives."""
 
+import math
+
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -13,6 +16,7 @@ from bsprefine.operators.full import run_delta, run_full, run_threshold
 from bsprefine.operators.baselines import differential
 from bsprefine.operators.refine import hybrid, refine, refine_threshold
 from bsprefine.plans import choose, update
+from bsprefine import sources
 from bsprefine.sources import literal
 
 EDGES = [(0, 1, 2), (1, 0, 1), (2, 0, 5), (2, 1, 1), (2, 3, 1), (3, 2, 2), (3, 4, 1)]
@@ -286,3 +290,30 @@ def test_carried_paths_keep_the_bound_of_hops(spark, bound):
         if i > bound and i - 29 <= bound:
             want[i] = 100 + i - 30
     assert got == want
+
+
+@pytest.mark.parametrize("scale", [1.0, 200.0])
+def test_similar_edges_over_many_cells(spark, tmp_path, monkeypatch, scale):
+    """Against whole numbers of any size: cells of few vectors, copies, a vector of zeros (which once ended the job), one of
+    another length, missing ones; with sums of squares that doubles hold and ones that they don't."""
+    import random
+
+    monkeypatch.setattr(sources, "CELL", 7)
+    draw = random.Random(3)
+    rows = [(i, [float(np.float32(draw.gauss(0, scale))) for _ in range(6)]) for i in range(40)]
+    rows += [(40, rows[3][1]), (41, [0.0] * 6), (42, [1.0, 2.0]), (43, [2.0, 4.5]), (44, None), (45, [1.0, None, 0.0, 0.0, 0.0, 0.0])]
+    spark.createDataFrame(rows, "vec_id bigint, embedding array<float>").repartition(3).write.parquet(f"{tmp_path}/embeddings.parquet")
+    want = {}
+    whole = {i: [math.floor(x * 1048576) for x in v] for i, v in rows if v and None not in v and any(v)}
+    for i, x in whole.items():
+        for j, y in whole.items():
+            if i < j and len(x) == len(y):
+                cos = float(sum(a * b for a, b in zip(x, y))) / math.sqrt(float(sum(a * a for a in x)) * float(sum(b * b for b in y)))
+                if cos > 0.3:
+                    want[i, j] = math.floor(cos * 1e6)
+    got = [(r.src, r.dst, r.w) for r in sources.similar_edges(spark, str(tmp_path)).collect()]
+    assert len(got) == len(want) > 50 and {(a, b): w for a, b, w in got} == want
+    near = [(r.src, r.dst, r.w) for r in sources.similar_edges_lsh(spark, str(tmp_path), bucket=0.5).collect()]
+    assert len(near) == len({x[:2] for x in near}) >= 0.9 * len(want) and all(want[a, b] == w for a, b, w in near)
+    both = sorted(tuple(r) for r in sources.both_ways(literal(spark, [(1, 2, 5), (3, 1, 2)])).collect())
+    assert both == [(1, 2, 5), (1, 3, 2), (2, 1, 5), (3, 1, 2)]
