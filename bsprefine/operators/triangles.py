@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
+import math
+from collections.abc import Iterator
+from typing import Any
+
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..graph import KEY, Batch, Graph
 from ..store import Store
-from .common import fits
+from .common import fits, small
 
 
 def _ranked(edges: DataFrame) -> DataFrame:
@@ -100,10 +106,64 @@ def feed_forward(edges: DataFrame) -> DataFrame:
     return x.join(y, "b").join(z, ["a", "c"], "left_semi").agg(F.count("*").alias("triangles"))
 
 
+#: Edges that the cells of ``undirected`` hold about, and paths that are closed at once.
+CELL_EDGES, PATHS = 8_000_000, 4_000_000
+
+
+def closed(src: np.ndarray, dst: np.ndarray) -> int:
+    """Transitive triangles of unique edges in memory: paths are opened in runs of bounded length and never kept."""
+    if not len(src):
+        return 0
+    ids, ends = np.unique(np.concatenate([src, dst]), return_inverse=True)
+    n, keys = len(ids), np.sort(ends[: len(src)] * len(ids) + ends[len(src) :])
+    src, dst = keys // n, keys % n
+    first = np.searchsorted(src, np.arange(n + 1))
+    paths = first[dst + 1] - first[dst]
+    src, dst, paths = src[paths > 0], dst[paths > 0], paths[paths > 0]
+    upto, found, i = np.cumsum(paths), 0, 0
+    while i < len(src):
+        j = max(i + 1, int(np.searchsorted(upto, (upto[i - 1] if i else 0) + PATHS, "right")))
+        many = paths[i:j]
+        begin = np.cumsum(many) - many
+        last = keys[np.repeat(first[dst[i:j]] - begin, many) + np.arange(int(many.sum()))] % n
+        asked = np.repeat(src[i:j] * n, many) + last
+        at = np.minimum(np.searchsorted(keys, asked), len(keys) - 1)
+        found, i = found + int((keys[at] == asked).sum()), j
+    return found
+
+
 def undirected(pairs: DataFrame) -> DataFrame:
-    """One row: triangles of pairs (src < dst). Each pair points to its end of greater degree (then id), which bounds
-    the paths through a hub."""
-    led = _ranked(pairs)
+    """One row: triangles of unique pairs (src < dst). Each pair points to its end of greater degree (then id), which
+    bounds the paths through a hub.
+
+    Vertices have one of p colours; a cell for each three colours gets the edges between them, so each edge has p copies
+    and no path leaves its cell. p grows with the root of the number of edges, paths with its power 1.5.
+    """
+    store = Store(pairs.sparkSession, "undirected")
+    degree = store.keep(pairs.select(F.explode(F.array("src", "dst")).alias("id")).groupBy("id").agg(F.count("*").alias("k")), "degrees")
+    rows = degree.count()
+    place = lambda n: small(degree.select(F.col("id").alias(n), F.struct("k", F.col("id").alias("i")).alias(f"k_{n}")), 3 * rows)
+    ranked = pairs.select(*KEY).join(place("src"), "src").join(place("dst"), "dst")
     up = F.col("k_src") < F.col("k_dst")
-    led = led.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("src"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("dst"))
-    return feed_forward(led)
+    led = ranked.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("src"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("dst"))
+    p = max(1, math.ceil(math.sqrt(6 * pairs.count() / CELL_EDGES)))
+    colour = lambda n: F.expr(f"cast(pmod(xxhash64({n}), {p}) as int)")
+    lists = led.groupBy("src", colour("src").alias("i"), colour("dst").alias("j")).agg(F.collect_list("dst").alias("dst"))
+    three = F.sort_array(F.array("i", "j", "k"))
+    cells = lists.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(p - 1)))).select("src", "dst", (F.col("i") == F.col("j")).alias("alike"), *[F.get(three, F.lit(n)).alias(f"c{n}") for n in range(3)])
+
+    def count_cell(key: tuple[Any, ...], batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        src, dst, alike = [], [], []
+        for batch in batches:
+            sizes = batch.dst.map(len).to_numpy()
+            src.append(np.repeat(batch.src.to_numpy(np.int64), sizes))
+            dst.append(np.concatenate(batch.dst.tolist()).astype(np.int64))
+            alike.append(np.repeat(batch.alike.to_numpy(bool), sizes))
+        src, dst, alike = (np.concatenate(x) for x in (src, dst, alike))
+        n = closed(src, dst)
+        if len(set(key)) == 2:  # those of one colour are in its own cell
+            n -= closed(src[alike], dst[alike])
+        yield pd.DataFrame({"n": [n]})
+
+    counts = cells.groupBy("c0", "c1", "c2").applyInPandas(count_cell, "n bigint")
+    return counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("triangles"))

@@ -317,3 +317,19 @@ def test_similar_edges_over_many_cells(spark, tmp_path, monkeypatch, scale):
     assert len(near) == len({x[:2] for x in near}) >= 0.9 * len(want) and all(want[a, b] == w for a, b, w in near)
     both = sorted(tuple(r) for r in sources.both_ways(literal(spark, [(1, 2, 5), (3, 1, 2)])).collect())
     assert both == [(1, 2, 5), (1, 3, 2), (2, 1, 5), (3, 1, 2)]
+
+
+@pytest.mark.parametrize("cell", [40, 8_000_000])
+def test_undirected_triangles_over_cells(spark, monkeypatch, cell):
+    """Against all triples, with a hub, in one cell and in many; paths are opened in short runs."""
+    import random
+    from itertools import combinations
+
+    monkeypatch.setattr(triangles, "CELL_EDGES", cell)
+    draw = random.Random(5)
+    pairs = {(a, b) for a, b in combinations(range(30), 2) if a == 0 or draw.random() < 0.3}
+    want = sum((a, b) in pairs and (b, c) in pairs and (a, c) in pairs for a, b, c in combinations(range(30), 3))
+    assert triangles.undirected(literal(spark, sorted(pairs))).collect()[0].triangles == want
+    assert triangles.undirected(literal(spark, [(1, 2)]).where("src > 5")).collect()[0].triangles == 0
+    monkeypatch.setattr(triangles, "PATHS", 7)
+    assert triangles.closed(*(np.array(x) for x in zip(*sorted(pairs)))) == want
