@@ -1,8 +1,10 @@
 """Engines on literal graphs: hand values, equality with a restart in every iteration, invariants and negatives."""
 
 import math
+from dataclasses import replace
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -11,7 +13,7 @@ from bsprefine import metrics
 from bsprefine.accuracy import equal, wrong
 from bsprefine.graph import Batch, Graph, expand, net, validate
 from bsprefine.history import History, dependency_edges
-from bsprefine.operators import baselines, pull, triangles
+from bsprefine.operators import arrays, baselines, pull, triangles
 from bsprefine.operators.full import run_delta, run_full, run_threshold
 from bsprefine.operators.baselines import differential
 from bsprefine.operators.refine import hybrid, refine, refine_threshold
@@ -333,3 +335,46 @@ def test_undirected_triangles_over_cells(spark, monkeypatch, cell):
     assert triangles.undirected(literal(spark, [(1, 2)]).where("src > 5")).collect()[0].triangles == 0
     monkeypatch.setattr(triangles, "PATHS", 7)
     assert triangles.closed(*(np.array(x) for x in zip(*sorted(pairs)))) == want
+
+
+def test_array_form_equals_columns(spark, monkeypatch):
+    """Restart, refinement, a second refinement and going on from old results: every iteration and the edges worked on, in
+    many cells; with deletions, a new vertex, one without edges and vertices without inputs."""
+    import random
+
+    monkeypatch.setattr(arrays, "CELL_EDGES", 5)
+    draw = random.Random(11)
+    pairs = sorted({(draw.randrange(0, 90, 3), draw.randrange(0, 90, 3)) for _ in range(150)})
+    edges = literal(spark, [(a, b, draw.randrange(1, 10**6)) for a, b in pairs if a != b] + [(200, 3, 77)]).cache()
+    seeded = lambda df: df.withColumn("seed", F.when(F.col("id") % 4 == 1, F.expr("cast(id % 3 as int)")))
+    graph = Graph(edges, seeded(Graph.of(edges).vertices.unionByName(spark.range(1).select(F.lit(500).cast("bigint").alias("id")))))
+    change = Batch(literal(spark, [(3, 700, 9), (700, 6, 5), (500, 9, 123456)]), edges.where("src % 4 = 0"))
+    change.attributes = seeded(change.added.select(F.explode(F.array("src", "dst")).alias("id")).distinct())
+    more = Batch(literal(spark, [(501, 9, 12)]), edges.where("src % 4 = 2 and dst % 2 = 0"))
+    found = []
+    for program in (A.label(3), replace(A.label(3), arrays=None)):
+        old = run_full(graph, program, 4)
+        new = refine(old, change).compact()
+        found.append([old, new, refine(new, more), baselines.run_naive(old, change, 2)])
+    assert found[0][0].laid.count > 10 and found[1][0].laid is None
+    for mine, truth in zip(*found):
+        assert equal(mine, truth) and mine.state(0).exceptAll(truth.state(0).select(*mine.state(0).columns)).isEmpty()
+        assert {tuple(r) for r in mine.edges_processed().collect()} == {tuple(r) for r in truth.edges_processed().collect()}
+    assert "Exchange" not in found[0][0].state(1)._jdf.queryExecution().toString()
+
+
+def test_sums_of_a_cell_across_chunks(monkeypatch):
+    """A target whose edges lie in several chunks, a target without edges, and edges that are left out."""
+    monkeypatch.setattr(arrays, "CHUNK", 3)
+    to, w = np.array([4, 4, 4, 4, 4, 5, 7, 7], np.int32), np.arange(1, 9)
+    row = {"i": np.arange(8, dtype=np.int32), "j": to, "w": w, "come": np.zeros(8, np.int8)}
+    cell = pa.RecordBatch.from_pydict({x: pa.array([v.tobytes()], pa.binary()) for x, v in row.items()})
+    sums, n = arrays._sums(cell, 0, 4, 5, ("g",), lambda i, w, _: (None, {"g": w * 10}, np.ones(len(i), np.int64)))
+    assert sums["g"].tolist() == [150, 60, 0, 150, 0] and n.tolist() == [5, 1, 0, 2, 0]
+
+    def odd(i, w, _):
+        kept = np.flatnonzero(w % 2)
+        return kept, {"g": w[kept]}, np.ones(len(kept), np.int64)
+
+    sums, n = arrays._sums(cell, 0, 4, 5, ("g",), odd)
+    assert sums["g"].tolist() == [9, 0, 0, 7, 0] and n.tolist() == [3, 0, 0, 1, 0]
