@@ -378,3 +378,19 @@ def test_sums_of_a_cell_across_chunks(monkeypatch):
 
     sums, n = arrays._sums(cell, 0, 4, 5, ("g",), odd)
     assert sums["g"].tolist() == [9, 0, 0, 7, 0] and n.tolist() == [3, 0, 0, 1, 0]
+
+
+def test_wide_buckets_meet_once(spark, tmp_path, monkeypatch):
+    """Where buckets hold more pairs than there are, all vectors meet once, with the edges that their buckets give."""
+    import random
+
+    draw = random.Random(4)
+    rows = [(i, [float(np.float32(draw.gauss(0, 1))) for _ in range(4)]) for i in range(60)]
+    spark.createDataFrame(rows, "vec_id bigint, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    edges = lambda **more: sorted(tuple(r) for r in sources.similar_edges_lsh(spark, str(tmp_path), **more).collect())
+    narrow = dict(tables=2, bucket=0.25)
+    once, few = edges(tables=2), edges(**narrow)
+    asked = []
+    monkeypatch.setattr(sources, "_all_compared", lambda vectors, count, threshold: asked.append(count) or sources._compared(vectors, threshold))
+    assert once == edges(tables=2) and few == edges(**narrow) and 0 < len(few) < len(once)
+    assert asked == [60]  # of the two, the wide ones only
