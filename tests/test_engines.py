@@ -352,11 +352,14 @@ def test_array_form_equals_columns(spark, monkeypatch):
     change.attributes = seeded(change.added.select(F.explode(F.array("src", "dst")).alias("id")).distinct())
     more = Batch(literal(spark, [(501, 9, 12)]), edges.where("src % 4 = 2 and dst % 2 = 0"))
     found = []
+    laid = []
+    monkeypatch.setattr(arrays, "lay", lambda edges, ids, store, name, lay=arrays.lay: laid.append(name) or lay(edges, ids, store, name))
     for program in (A.label(3), replace(A.label(3), arrays=None)):
         old = run_full(graph, program, 4)
         new = refine(old, change).compact()
         found.append([old, new, refine(new, more), baselines.run_naive(old, change, 2)])
-    assert found[0][0].laid.count > 10 and found[1][0].laid is None
+    assert graph.laid.count > 10
+    assert laid == ["cells", "cells-changed", "cells", "cells-changed", "cells"]  # a graph once, for all runs on it
     for mine, truth in zip(*found):
         assert equal(mine, truth) and mine.state(0).exceptAll(truth.state(0).select(*mine.state(0).columns)).isEmpty()
         assert {tuple(r) for r in mine.edges_processed().collect()} == {tuple(r) for r in truth.edges_processed().collect()}
