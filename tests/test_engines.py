@@ -366,6 +366,17 @@ def test_array_form_equals_columns(spark, monkeypatch):
     assert "Exchange" not in found[0][0].state(1)._jdf.queryExecution().toString()
 
 
+def test_edges_are_packed_before_they_are_shuffled():
+    """A row for each cell that has edges, with all of them in their order, whether keys are short or long."""
+    j, count, n = np.array([7, 0, 9, 7, 1], np.int32), 5, 10
+    parts = [{"i": np.arange(3, dtype=np.int32), "j": j[:3], "w": np.arange(3), "come": np.ones(3, np.int8)}, {"i": np.arange(3, 5, dtype=np.int32), "j": j[3:], "w": np.arange(3, 5), "come": np.zeros(2, np.int8)}]
+    rows = arrays._by_cell(parts, count, n).to_pylist()
+    read = {r["cell"]: [np.frombuffer(r[x], kind).tolist() for x, kind in arrays.PACKED.items()] for r in rows}
+    assert read == {0: [[1, 4], [0, 1], [1, 4], [1, 0]], 3: [[0, 3], [7, 7], [0, 3], [1, 0]], 4: [[2], [9], [2], [1]]}
+    for most in (9, 1 << 20):
+        assert arrays._order(j, most).tolist() == [1, 4, 0, 3, 2]
+
+
 def test_sums_of_a_cell_across_chunks(monkeypatch):
     """A target whose edges lie in several chunks, a target without edges, and edges that are left out."""
     monkeypatch.setattr(arrays, "CHUNK", 3)
