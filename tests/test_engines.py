@@ -4,6 +4,7 @@ import math
 from dataclasses import replace
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
@@ -377,6 +378,37 @@ def test_edges_are_packed_before_they_are_shuffled():
         assert arrays._order(j, most).tolist() == [1, 4, 0, 3, 2]
 
 
+def test_packed_edges_equal_rows(spark, tmp_path, monkeypatch):
+    """Edges, vertices, degrees, halves and batches of packed edges are those of rows, and so is a run on them; ids below
+    0 too, and an id whose place is beyond 64 bits is refused."""
+    import random
+
+    from bsprefine import packed, workloads
+
+    draw = random.Random(9)
+    pairs = sorted({tuple(sorted((draw.randrange(-40, 400), draw.randrange(-40, 400)))) for _ in range(6000)})
+    some = pd.DataFrame([(a, b, draw.randrange(1, 10**6)) for a, b in pairs if a != b], columns=["src", "dst", "w"])
+    rows = sources.both_ways(spark.createDataFrame(some)).cache()
+    cut = packed.both_ways(spark.createDataFrame(pd.concat([packed.pack(some[:1000]), packed.pack(some[1000:])]), packed.KIND))
+    same = lambda a, b: sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect()))
+    assert same(packed.rows(cut), rows) and packed.count(cut) == rows.count() == 2 * len(some)
+    assert same(packed.endpoints(cut), workloads.endpoints(rows)) and same(packed.out_degree(cut), rows.groupBy("src").count())
+    seeds = lambda ids: ids.withColumn("seed", F.when(F.col("id") % 5 == 0, F.expr("cast(pmod(id, 3) as int)")))
+    for thin, side in ((1, None), (3, None), (1, "hi"), (1, "lo")):
+        graph, batch = workloads.packed_graph_and_batch(cut, seeds, thin=thin, side=side)
+        own, change = workloads.graph_and_batch(rows, seeds, thin=thin)
+        if side:
+            change = Batch(workloads.degree_batch(rows, side), rows.where("false"))
+        assert batch.added.count() and same(graph.edges, own.edges) and same(graph.vertices, own.vertices)
+        assert same(batch.added, change.added) and same(batch.deleted, change.deleted) and same(batch.attributes, seeds(workloads.endpoints(change.added)))
+    monkeypatch.setattr(arrays, "HELD", 500)
+    graph, batch = workloads.packed_graph_and_batch(cut, seeds)
+    own, change = workloads.graph_and_batch(rows, seeds)
+    assert equal(refine(run_full(graph, A.label(3), 3), batch), refine(run_full(own, replace(A.label(3), arrays=None), 3), change))
+    with pytest.raises(OverflowError):
+        workloads._residue(np.array([1 << 60]), np.array([1]), 7919, 104729, 1000)
+
+
 def test_sums_of_a_cell_across_chunks(monkeypatch):
     """A target whose edges lie in several chunks, a target without edges, and edges that are left out."""
     monkeypatch.setattr(arrays, "CHUNK", 3)
