@@ -378,6 +378,19 @@ def test_edges_are_packed_before_they_are_shuffled():
         assert arrays._order(j, most).tolist() == [1, 4, 0, 3, 2]
 
 
+@pytest.mark.parametrize("hi, top", [(5, 9), (1 << 17, 9), (5, 1 << 40), (1 << 17, 1 << 40)])
+def test_narrow_cells_keep_their_edges(hi, top):
+    """Targets and weights that fit fewer bytes and such that don't, without signs."""
+    cell = {"i": np.arange(4, dtype=np.int32), "j": np.array([3, 3, 4, hi - 1], np.int32), "w": np.array([-1, 2, 3, top])}
+    narrow = arrays._narrow(cell, 3, hi)
+    assert narrow["j"].itemsize == (2 if hi == 5 else 4) and narrow["w"].itemsize == (4 if top == 9 else 8)
+    row = pa.RecordBatch.from_pydict({x: pa.array([narrow[x].tobytes() if x in narrow else b""], pa.binary()) for x in arrays.PACKED})
+    sums, n = arrays._sums(row, 0, 3, hi - 3, ("g",), lambda i, w, _: (None, {"g": w * 10}, None))
+    want = np.zeros(hi - 3, np.int64)
+    np.add.at(want, cell["j"] - 3, cell["w"] * 10)
+    assert (sums["g"] == want).all() and n.sum() == 4
+
+
 def test_packed_edges_equal_rows(spark, tmp_path, monkeypatch):
     """Edges, vertices, degrees, halves and batches of packed edges are those of rows, and so is a run on them; ids below
     0 too, and an id whose place is beyond 64 bits is refused."""
