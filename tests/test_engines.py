@@ -422,6 +422,73 @@ def test_packed_edges_equal_rows(spark, tmp_path, monkeypatch):
         workloads._residue(np.array([1 << 60]), np.array([1]), 7919, 104729, 1000)
 
 
+def test_layouts_follow_batches(spark, monkeypatch):
+    """Cells that take in batch after batch give what a restart on rows gives, with new vertices between, before and after the
+    old ones, and an edge that comes back; edges are laid out anew where cells would grow too large."""
+    import random
+
+    monkeypatch.setattr(arrays, "CELL_EDGES", 9)
+    draw = random.Random(5)
+    pairs = sorted({(draw.randrange(6, 90, 3), draw.randrange(6, 90, 3)) for _ in range(150)})
+    edges = literal(spark, [(a, b, draw.randrange(1, 10**6)) for a, b in pairs if a != b]).cache()
+    seeded = lambda df: df.withColumn("seed", F.when(F.col("id") % 4 == 1, F.expr("cast(id % 3 as int)")))
+    changes = [
+        Batch(literal(spark, [(3, 9, 7), (9, 31, 1 << 40), (700, 6, 5), (6, 700, 4)]), edges.where("src % 4 = 0")),
+        Batch(edges.where("src % 8 = 0").withColumn("w", F.lit(3).cast("bigint")), edges.where("src % 4 = 2 and dst % 2 = 0")),
+        Batch(literal(spark, [(1000 + a, b, 1) for a in range(40) for b in range(1000, 1040) if 1000 + a != b]), edges.where("false")),
+    ]
+    laid = []
+    monkeypatch.setattr(arrays, "lay", lambda edges, ids, store, name, lay=arrays.lay: laid.append(name) or lay(edges, ids, store, name))
+    graph = Graph(edges, seeded(Graph.of(edges).vertices))
+    mine, rows = run_full(graph, A.label(3), 3), Graph(graph.edges, graph.vertices)
+    for change in changes:
+        change.attributes = seeded(change.added.select(F.explode(F.array("src", "dst")).alias("id")).distinct())
+        graph, rows = graph.advance(change), rows.apply(change)
+        mine, truth = refine(mine, change), run_full(rows, replace(A.label(3), arrays=None), 3)
+        assert mine.graph is graph and equal(mine, truth) and equal(run_full(graph, A.label(3), 3), truth)
+    assert laid == ["cells", "cells-changed", "cells-changed", "cells-changed", "cells"]
+
+
+def _label_values(edges, ids, seed, c, t):
+    for _ in range(t):
+        g = np.zeros((len(ids), 10))
+        for a, b, w in edges:
+            g[ids[b]] += np.floor(c[ids[a]] * w * 1e6)
+        total = g.sum(1)[:, None]
+        c = np.where(seed[:, None] >= 0, seed[:, None] == np.arange(10), np.where(total > 0, g / np.where(total > 0, total, 1), 0.1))
+    return c
+
+
+def test_naive_error_takes_all_ten_batches(spark, monkeypatch):
+    """Wrong vertices after each of ten batches, which bring all edges of the other half, against loops."""
+    from bsprefine import queries
+
+    d, t = "/root/testdata/sf0.001", 2
+    monkeypatch.setattr(queries, "T", t)
+    found = {(r.engine, r.batch, r.threshold): r.wrong for r in queries.naive_error(spark, d).collect()}
+    pairs = [tuple(r) for r in sources.similar_edges(spark, d).collect()]
+    edges = sorted(pairs + [(b, a, w) for a, b, w in pairs])
+    seeds = {r.vec_id: r.label for r in sources.table(spark, d, "embeddings").collect() if r.vec_id % 5 == 0}
+    place, drawn = (lambda a, b: (a * 7919 + b * 104729) % 1000), (lambda a, b: (a * 97 + b * 89) % 1000)
+    there, named, want, c = [e for e in edges if place(*e[:2]) < 500], set(), {}, None
+    for b in range(-1, 10):
+        if b >= 0:
+            there = [e for e in there if not (place(*e[:2]) < 500 and drawn(*e[:2]) // 5 == b)] + [e for e in edges if place(*e[:2]) // 50 == 10 + b]
+        old, named = sorted(named), named | {x for e in there for x in e[:2]}
+        ids = {x: k for k, x in enumerate(sorted(named))}
+        seed = np.array([seeds.get(x, -1) for x in ids])
+        first = np.where(seed[:, None] >= 0, seed[:, None] == np.arange(10), 0.1)
+        start = first.copy()
+        for k, x in enumerate(old):
+            start[ids[x]] = c[k]
+        c, truth = _label_values(there, ids, seed, start, t), _label_values(there, ids, seed, first, t)
+        error = (np.abs(c - truth) / np.maximum(np.abs(truth), 1e-12)).max(1)
+        if b >= 0:
+            want |= {("naive_reuse", b, x): int((error >= x).sum()) for x in (0.01, 0.1)} | {("refine", b, x): 0 for x in (0.01, 0.1)}
+    assert len(there) + sum(place(*e[:2]) < 500 and drawn(*e[:2]) < 50 for e in edges) == len(edges)
+    assert found == want
+
+
 def test_sums_of_a_cell_across_chunks(monkeypatch):
     """A target whose edges lie in several chunks, a target without edges, and edges that are left out."""
     monkeypatch.setattr(arrays, "CHUNK", 3)
